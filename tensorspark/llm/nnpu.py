@@ -6,9 +6,10 @@ classifier with the class-prior-corrected risk
     R(g) = prior * R_P(+1) + max(0, R_U(-1) - prior * R_P(-1)):
 
 where the second part falls below zero, its gradient is reversed, so the
-classifier can't drive it down by overfitting the positives. Inputs are presence
-of words and word beginnings (hashed), after a choice of the features that are
-much more frequent in P than in U.
+classifier can't drive it down by overfitting the positives. Inputs are words, and
+word beginnings shared by at least 1, 2, 4 or 8 different words of the text
+(hashed), after a choice of those that are much more frequent in P than in U, and
+the text's length class.
 """
 
 from __future__ import annotations
@@ -24,30 +25,38 @@ from pyspark.sql import functions as F
 from .base import held_out, row_groups, texts_of
 
 _TOKEN = re.compile(r"[^\W\d_]+")
-BITS = 20
-STEMS = (4, 5, 6)
+BITS = 19
+STEMS = (3, 4, 5, 6, 7)
+LEVELS = (1, 2, 4, 8)
+LENGTHS = 12
+SIZE = (len(LEVELS) << BITS) + LENGTHS
 
 
 class Features:
-    """Hashed ids of a text's distinct words and of their beginnings; remembers words."""
+    """Feature ids of a text; remembers words. With `only`, other ids than those are left out early."""
 
-    def __init__(self, memo: int = 200_000):
+    def __init__(self, only: np.ndarray | None = None, memo: int = 250_000):
         self.memo, self.of = memo, {}
+        self.only = None if only is None else set((only[only < SIZE - LENGTHS] % (1 << BITS)).tolist())
 
     def word(self, w: str) -> tuple[int, ...]:
         mask = (1 << BITS) - 1
-        return tuple({zlib.crc32(f"={w}".encode()) & mask, *(zlib.crc32(f"{n}{w[:n]}".encode()) & mask for n in STEMS if len(w) >= n)})
+        ids = {zlib.crc32(f"={w}".encode()) & mask, *(zlib.crc32(f"{n}{w[:n]}".encode()) & mask for n in STEMS if len(w) >= n)}
+        return tuple(ids if self.only is None else ids & self.only)
 
     def __call__(self, text: str) -> np.ndarray:
-        out: set[int] = set()
-        for w in set(_TOKEN.findall(text.lower())):
+        base: list[int] = []
+        words = set(_TOKEN.findall(text.lower()))
+        for w in words:
             got = self.of.get(w)
             if got is None:
                 if len(self.of) >= self.memo:
                     self.of.clear()
                 got = self.of[w] = self.word(w)
-            out.update(got)
-        return np.fromiter(out, np.int64, len(out))
+            base += got
+        ids, times = np.unique(np.array(base, np.int64), return_counts=True)
+        length = SIZE - LENGTHS + min(LENGTHS - 1, len(words).bit_length())
+        return np.concatenate([*(ids[times >= n] + (k << BITS) for k, n in enumerate(LEVELS)), [length]])
 
 
 def pu_risk_gradient(z_p: np.ndarray, z_u: np.ndarray, prior: float, beta: float = 0.0) -> tuple[float, np.ndarray, np.ndarray]:
@@ -70,40 +79,40 @@ class PUClassifier:
         self.ids, self.weights, self.bias = ids[order], weights[order], bias
 
     @classmethod
-    def fit(cls, positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, keep: int = 4096, ratio: float = 3.0, epochs: int = 400, rate: float = 0.1, decay: float = 1e-3) -> PUClassifier:
-        size = 1 << BITS
-        df_p, df_u = np.zeros(size), np.zeros(size)
-        for rows, df in ((positive, df_p), (unlabelled, df_u)):
-            for x in rows:
-                df[x] += 1
+    def fit(cls, positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, keep: int = 2048, ratio: float = 3.0, epochs: int = 300, rate: float = 0.05, decay: float = 1e-3) -> PUClassifier:
         n_p, n_u = max(len(positive), 1), max(len(unlabelled), 1)
+        df_p, df_u = (np.bincount(np.concatenate(rows) if rows else np.zeros(0, np.int64), minlength=SIZE) for rows in (positive, unlabelled))
         # U holds the prior's share of positives, so a feature of positives alone has ratio 1 / prior.
         lift = (df_p / n_p) / np.maximum(df_u / n_u, 0.5 / n_u)
         least = max(2, 0.005 * n_p)
         good = np.flatnonzero((df_p >= least) & (lift >= min(ratio, 0.6 / max(prior, 1e-6))))
+        good = good[good < SIZE - LENGTHS]
         gain = (df_p / n_p - df_u / n_u)[good]
-        good = np.sort(good[np.argsort(-gain, kind="stable")[:keep]])
+        good = good[np.argsort(-gain, kind="stable")[:keep]]
         if not len(good) or not len(positive):
             return cls(np.zeros(0, np.int64), np.zeros(0), -2.0)
-
-        def matrix(rows):
-            out = np.zeros((len(rows), len(good)), np.float32)
-            for i, x in enumerate(rows):
-                at = np.searchsorted(good, x)
-                at[at == len(good)] = 0
-                out[i, at[good[at] == x]] = 1
-            return out
-
-        a, b = matrix(positive), matrix(unlabelled)
-        w, bias = np.full(len(good), 0.5), -2.0
+        good = np.sort(np.concatenate([good, np.arange(SIZE - LENGTHS, SIZE)]))
+        floor = np.where(good < SIZE - LENGTHS, 0.0, -np.inf)  # lengths may speak against
+
+        def sparse(rows):
+            flat, owner = np.concatenate(rows) if rows else np.zeros(0, np.int64), np.repeat(np.arange(len(rows)), [len(x) for x in rows])
+            at = np.searchsorted(good, flat)
+            at[at == len(good)] = 0
+            hit = good[at] == flat
+            return owner[hit], at[hit]
+
+        (row_p, col_p), (row_u, col_u) = sparse(positive), sparse(unlabelled)
+        z = lambda row, col, n: np.bincount(row, w[col], n) + bias
+        w, bias = np.where(np.isinf(floor), 0.0, 0.3), -2.0
         m, v, mb, vb = np.zeros_like(w), np.zeros_like(w), 0.0, 0.0
         for t in range(1, epochs + 1):
-            _, gp, gu = pu_risk_gradient(a @ w + bias, b @ w + bias, prior)
-            g, gb = gp @ a + gu @ b + decay * w / len(good), gp.sum() + gu.sum()
+            _, gp, gu = pu_risk_gradient(z(row_p, col_p, len(positive)), z(row_u, col_u, len(unlabelled)), prior)
+            g = np.bincount(col_p, gp[row_p], len(w)) + np.bincount(col_u, gu[row_u], len(w)) + decay * w / len(w)
+            gb = gp.sum() + gu.sum()
             m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
             mb, vb = 0.9 * mb + 0.1 * gb, 0.999 * vb + 0.001 * gb * gb
             c1, c2 = 1 - 0.9**t, 1 - 0.999**t
-            w = np.maximum(w - rate * (m / c1) / (np.sqrt(v / c2) + 1e-8), 0)
+            w = np.maximum(w - rate * (m / c1) / (np.sqrt(v / c2) + 1e-8), floor)
             bias -= rate * (mb / c1) / (np.sqrt(vb / c2) + 1e-8)
         return cls(good, w, float(bias))
 
@@ -155,7 +164,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, model:
     model = model or train(docs, labels)
 
     def run(frames):
-        get = Features()
+        get = Features(only=model.ids)
         for pdf in row_groups(frames):
             score = [model.score(get(t)) for t in texts_of(pdf)]
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "held_out": pdf["held_out"], "score": score, "predicted": [int(s >= threshold) for s in score]})
