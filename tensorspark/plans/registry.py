@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+from pyspark.sql import DataFrame, SparkSession
 
+from . import experiments, relational
 
-def queries():
-    return {}
+flagship = experiments.flagship
 
 
-def oracle_sql():
-    return {}
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return experiments.QUERIES | relational.QUERIES
+
+
+def oracle_sql() -> dict[str, str]:
+    return experiments.SQL | relational.SQL
