@@ -70,6 +70,7 @@ def repeated_runs(docs: DataFrame, unit: str = "sentence", min_words: int = 25)
     """
     units = stored(units_of(docs, unit), "units")
     first = units.groupBy("h1", "h2").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("times")).filter("times > 1")
+    first = stored(first, "firsts")  # read anew, so that the join may split a digest with very many units
     hits = units.join(first, ["h1", "h2"]).filter("again or doc_id > keep_id")
     hits = hits.groupBy("doc_id", "n", "start", "end", "words").agg(F.min("keep_id").alias("keep_id"))
     run = F.col("n") - F.row_number().over(Window.partitionBy("doc_id").orderBy("n", "start"))
