@@ -1,4 +1,109 @@
-"""Relational operators around the methods."""
+"""Relational operators that the methods lean on, one named query each.
 
-QUERIES: dict = {}
-SQL: dict = {}
+A query is one SQL text where engines agree on it, else a pair.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..functions.sqlfn import register
+from ..operators.tensor import slice_profile
+from ..sources.catalog import register_tables, tensor, tensor_sql
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+SQL: dict[str, str] = {}
+
+
+def both(name: str, spark_sql: str, other: str | None = None) -> None:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        register_tables(spark, sf_dir)
+        register(spark)
+        return spark.sql(spark_sql)
+
+    QUERIES[name], SQL[name] = run, other or spark_sql
+
+
+def on_tensor(name: str, source: str, spark_sql: str, other: str | None = None, profile: bool = False) -> None:
+    """SQL over the tensor's view t, or its slice profile p."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        t = tensor(spark, sf_dir, source)
+        df = slice_profile(t) if profile else t.nz
+        view = "p" if profile else "t"
+        df.createOrReplaceTempView(f"{source}_{view}")
+        register(spark)
+        return spark.sql(spark_sql.replace(f"FROM {view}", f"FROM {source}_{view}").replace(f"JOIN {view} ", f"JOIN {source}_{view} "))
+
+    more = ", p AS (SELECT mode, idx, count(*) AS nnz FROM (SELECT 1 AS mode, i1 AS idx FROM t UNION ALL SELECT 2, i2 FROM t UNION ALL SELECT 3, i3 FROM t) GROUP BY mode, idx)" if profile else ""
+    QUERIES[name], SQL[name] = run, f"WITH {tensor_sql(source)}{more} {other or spark_sql}"
+
+
+both("r1_sel_subtensor_eq", "SELECT l_orderkey, l_partkey, l_quantity FROM lineitem WHERE l_returnflag = 'R' AND l_linestatus = 'F'")
+both("r2_sel_subtensor_range", "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderdate BETWEEN TIMESTAMP '1996-01-01 00:00:00' AND TIMESTAMP '1996-06-30 00:00:00'")
+both("r3_sel_in_like_null", "SELECT p_partkey, p_brand FROM part WHERE p_size IN (1, 5, 9, 20) AND p_brand LIKE 'Brand%' AND p_type IS NOT NULL")
+both("r4_proj_case_cast", "SELECT l_orderkey, l_linenumber, CASE WHEN l_quantity > 25 THEN 'big' WHEN l_quantity > 10 THEN 'mid' ELSE 'small' END AS bucket, CAST(l_quantity AS int) AS q FROM lineitem")
+both("r5_val_binary_log_center", "SELECT l_orderkey, l_partkey, CAST(sign(l_quantity) AS double) AS s, round(ln(1 + l_quantity), 6) AS lg, round(l_quantity - (SELECT avg(l_quantity) FROM lineitem), 6) AS centred FROM lineitem")
+both("r6_drop_zero_null", "SELECT event_id, round(value * 100) AS cents FROM events WHERE value <> 0 AND value IS NOT NULL")
+for _hint, _name in (("SHUFFLE_HASH(f)", "r7_join_hash_gather"), ("MERGE(f)", "r8_join_smj_gather"), ("BROADCAST(f)", "r9_join_bcast_gather")):
+    _q = "SELECT {h} t.i1, CAST(sum(x * u) AS double) AS y FROM t JOIN (SELECT DISTINCT i2 AS j, CAST(1 + (i2 * 3 + 10) % 7 AS double) AS u FROM t) f ON t.i2 = f.j GROUP BY t.i1"
+    QUERIES[_name] = lambda s, d, h=_hint: (tensor(s, d, "ratings3").nz.createOrReplaceTempView("ratings3_g"), s.sql(_q.format(h=f"/*+ {h} */").replace("FROM t", "FROM ratings3_g t")))[1]
+    SQL[_name] = f"WITH {tensor_sql('ratings3')} {_q.format(h='')}"
+both("r12_join_semi_slices", "SELECT l_orderkey, l_partkey FROM lineitem LEFT SEMI JOIN (SELECT p_partkey FROM part WHERE p_size < 10) q ON l_partkey = p_partkey", "SELECT l_orderkey, l_partkey FROM lineitem SEMI JOIN (SELECT p_partkey FROM part WHERE p_size < 10) q ON l_partkey = p_partkey")
+both("r13_join_anti_ghost", "SELECT c_custkey FROM customer LEFT ANTI JOIN orders ON c_custkey = o_custkey", "SELECT c_custkey FROM customer ANTI JOIN orders ON c_custkey = o_custkey")
+both("r10_join_left_zero_fill", "SELECT c_custkey, CAST(coalesce(n, 0) AS bigint) AS n FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) q ON c_custkey = o_custkey")
+both("r11_join_full_merge", "SELECT coalesce(a.k, b.k) AS k, coalesce(a.n, 0) + coalesce(b.n, 0) AS n FROM (SELECT o_custkey AS k, count(*) AS n FROM orders WHERE o_orderstatus = 'F' GROUP BY o_custkey) a FULL OUTER JOIN (SELECT o_custkey AS k, count(*) AS n FROM orders WHERE o_orderstatus = 'O' GROUP BY o_custkey) b ON a.k = b.k")
+both("r14_join_cross_kron", "SELECT r_regionkey * 25 + n_nationkey AS col, concat(r_name, '/', n_name) AS pair FROM region CROSS JOIN nation")
+on_tensor("r15_join_theta_blocks", "triples3", "SELECT mode, idx, b FROM p JOIN (SELECT 0 AS lo, 100 AS hi, 'light' AS b UNION ALL SELECT 100, 1000, 'mid' UNION ALL SELECT 1000, 100000000, 'heavy') q ON nnz >= lo AND nnz < hi", profile=True)
+both("r18_join_interval_events", "SELECT a.event_id AS later, b.event_id AS earlier FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL '1' HOUR")
+on_tensor("r19_join_self_cooccur", "market3", "SELECT DISTINCT a.i1 AS a, b.i1 AS b FROM t a JOIN t b ON a.i2 = b.i2 AND a.i3 = b.i3 WHERE a.i1 < b.i1 AND a.x > 100 AND b.x > 100")
+both("r21_join_star_market", "SELECT r_name, p_brand, sum(l_quantity) AS q FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN part ON l_partkey = p_partkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name, p_brand")
+on_tensor("r22_agg_hash_sum", "ratings3", "SELECT i1, sum(x) AS s, count(*) AS n FROM t GROUP BY i1")
+on_tensor("r24_agg_count_distinct", "ratings3", "SELECT count(DISTINCT i1) AS d1, count(DISTINCT i2) AS d2, count(DISTINCT i3) AS d3 FROM t")
+on_tensor("r26_agg_percentiles", "ratings3", "SELECT mode, percentile(nnz, 0.5) AS med, percentile(nnz, 0.9) AS p90 FROM p GROUP BY mode", "SELECT mode, quantile_cont(nnz, 0.5) AS med, quantile_cont(nnz, 0.9) AS p90 FROM p GROUP BY mode", profile=True)
+on_tensor("r27_agg_max_by", "ratings3", "SELECT mode, max(nnz) AS heaviest, max_by(idx, struct(nnz, idx)) AS idx FROM p GROUP BY mode", "SELECT mode, max(nnz) AS heaviest, max_by(idx, {'a': nnz, 'b': idx}) AS idx FROM p GROUP BY mode", profile=True)
+on_tensor("r28_agg_moments", "ratings3", "SELECT mode, round(stddev_pop(nnz), 6) AS sd, round(var_pop(nnz), 6) AS vr FROM p GROUP BY mode", profile=True)
+on_tensor("r29_agg_bool_certificate", "triples3", "SELECT mode, bool_and(nnz > 0) AS all_used, bool_or(nnz > 1000) AS any_heavy FROM p GROUP BY mode", profile=True)
+QUERIES["r30_agg_pivot"] = lambda s, d: s.read.parquet(f"{d}/lineitem.parquet").groupBy("l_suppkey").pivot("l_returnflag", ["A", "N", "R"]).agg(F.sum("l_quantity")).na.fill(0.0)
+SQL["r30_agg_pivot"] = "SELECT l_suppkey, coalesce(sum(l_quantity) FILTER (l_returnflag = 'A'), 0) AS A, coalesce(sum(l_quantity) FILTER (l_returnflag = 'N'), 0) AS N, coalesce(sum(l_quantity) FILTER (l_returnflag = 'R'), 0) AS R FROM lineitem GROUP BY l_suppkey"
+QUERIES["r31_agg_unpivot"] = lambda s, d: s.read.parquet(f"{d}/customer.parquet").select("c_custkey", F.col("c_nationkey").cast("double").alias("nation"), F.col("c_acctbal").alias("balance")).unpivot("c_custkey", ["nation", "balance"], "name", "v")
+SQL["r31_agg_unpivot"] = "SELECT c_custkey, 'nation' AS name, CAST(c_nationkey AS double) AS v FROM customer UNION ALL SELECT c_custkey, 'balance', c_acctbal FROM customer"
+on_tensor("r32_agg_grouping_sets", "market3", "SELECT i1, i2, i3, sum(x) AS s, count(*) AS n FROM t GROUP BY GROUPING SETS ((i1), (i2), (i3))")
+on_tensor("r33_agg_cube", "market3", "SELECT i1, i3, sum(x) AS s FROM t GROUP BY CUBE (i1, i3)")
+on_tensor("r34_agg_rollup", "market3", "SELECT i3, i1, sum(x) AS s FROM t GROUP BY ROLLUP (i3, i1)")
+on_tensor("r35_agg_having", "ratings3", "SELECT i1, count(*) AS n FROM t GROUP BY i1 HAVING count(*) >= 40")
+both("r36_agg_filter_clause", "SELECT l_suppkey, sum(l_quantity) FILTER (WHERE l_returnflag = 'R') AS returned, count(*) AS n FROM lineitem GROUP BY l_suppkey")
+on_tensor("r37_win_running_block", "triples3", "SELECT mode, idx, CAST(coalesce(sum(nnz) OVER (PARTITION BY mode ORDER BY idx ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS bigint) AS b FROM p", profile=True)
+on_tensor("r38_win_rank_family", "triples3", "SELECT mode, idx, CAST(row_number() OVER (PARTITION BY mode ORDER BY nnz DESC, idx) AS bigint) AS rn, CAST(rank() OVER (PARTITION BY mode ORDER BY nnz DESC) AS bigint) AS rk, CAST(dense_rank() OVER (PARTITION BY mode ORDER BY nnz DESC) AS bigint) AS dr FROM p", profile=True)
+on_tensor("r39_win_ntile", "triples3", "SELECT mode, idx, CAST(ntile(8) OVER (PARTITION BY mode ORDER BY nnz DESC, idx) AS bigint) AS tile FROM p", profile=True)
+on_tensor("r40_win_percent_cume", "triples3", "SELECT mode, idx, round(percent_rank() OVER (PARTITION BY mode ORDER BY nnz), 9) AS pr, round(cume_dist() OVER (PARTITION BY mode ORDER BY nnz), 9) AS cd FROM p", profile=True)
+both("r41_win_lag", "SELECT m, n, n - lag(n) OVER (ORDER BY m) AS gain FROM (SELECT CAST(year(o_orderdate) * 12 + month(o_orderdate) AS bigint) AS m, count(*) AS n FROM orders GROUP BY 1) q")
+both("r42_win_range_moving", "SELECT d, n, CAST(sum(n) OVER (ORDER BY d RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS bigint) AS week FROM (SELECT datediff(CAST(ts AS date), DATE '2024-01-01') AS d, count(*) AS n FROM events GROUP BY 1) q", "SELECT CAST(d AS int) AS d, n, CAST(sum(n) OVER (ORDER BY d RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS bigint) AS week FROM (SELECT date_diff('day', DATE '2024-01-01', CAST(ts AS date)) AS d, count(*) AS n FROM events GROUP BY 1) q")
+both("r43_win_first_last", "SELECT DISTINCT user_id, first_value(event_id) OVER w AS f, last_value(event_id) OVER w AS l FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+on_tensor("r46_topk_slices", "ratings3", "SELECT mode, idx, nnz FROM p ORDER BY nnz DESC, mode, idx LIMIT 20", profile=True)
+on_tensor("r48_limit_offset", "ratings3", "SELECT i1, i2, i3, x FROM t ORDER BY i1, i2, i3 LIMIT 50 OFFSET 100")
+both("r49_set_union_all", "SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' UNION ALL SELECT o_custkey FROM orders WHERE o_orderstatus = 'O'")
+both("r50_set_union_distinct", "SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' UNION SELECT o_custkey FROM orders WHERE o_orderstatus = 'O'")
+both("r51_set_intersect", "SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' INTERSECT SELECT o_custkey FROM orders WHERE o_orderstatus = 'O'")
+both("r52_set_except", "SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' EXCEPT SELECT o_custkey FROM orders WHERE o_orderstatus = 'P'")
+both("r53_set_except_all", "SELECT l_partkey FROM lineitem WHERE l_returnflag = 'R' EXCEPT ALL SELECT l_partkey FROM lineitem WHERE l_returnflag = 'A'")
+on_tensor("r54_sub_scalar", "ratings3", "SELECT i1, i2, i3, x FROM t WHERE x > (SELECT 2 * avg(x) FROM t)")
+both("r55_sub_exists", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 200000)")
+both("r56_sub_correlated_max", "SELECT l_orderkey, l_partkey, l_quantity FROM lineitem a WHERE l_quantity = (SELECT max(l_quantity) FROM lineitem b WHERE b.l_orderkey = a.l_orderkey)")
+both("r57_cte_recursive", "WITH RECURSIVE r(n, v) AS (SELECT 1, CAST(1 AS bigint) UNION ALL SELECT n + 1, (v * 48271) % 2147483647 FROM r WHERE n < 20) SELECT n, v FROM r")
+both("r58_fn_string_tokens", "SELECT doc_id, size(split(text, '\\\\n')) AS n_lines, length(text) AS n, substring(lower(text), 1, 20) AS head FROM documents", "SELECT doc_id, CAST(len(string_split(text, chr(10))) AS int) AS n_lines, CAST(length(text) AS int) AS n, substring(lower(text), 1, 20) AS head FROM documents")
+both("r59_fn_url_host", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host FROM pages")
+both("r60_fn_dates", "SELECT o_orderkey, CAST(year(o_orderdate) AS bigint) AS y, CAST(month(o_orderdate) AS bigint) AS m, CAST(CAST(date_trunc('month', o_orderdate) AS date) AS string) AS first FROM orders")
+both("r61_fn_math", "SELECT l_orderkey, l_linenumber, floor(l_extendedprice) AS fl, round(sqrt(l_quantity), 6) AS sq, greatest(l_discount, l_tax) AS g, abs(l_discount - l_tax) AS a FROM lineitem", "SELECT l_orderkey, l_linenumber, CAST(floor(l_extendedprice) AS bigint) AS fl, round(sqrt(l_quantity), 6) AS sq, greatest(l_discount, l_tax) AS g, abs(l_discount - l_tax) AS a FROM lineitem")
+both("r62_fn_arrays", "SELECT vec_id, size(filter(embedding, v -> v > 0)) AS pos, round(aggregate(transform(embedding, v -> CAST(v AS double) * v), 0d, (a, v) -> a + v), 4) AS norm2 FROM embeddings", "SELECT vec_id, CAST(len(list_filter(embedding, lambda v: v > 0)) AS int) AS pos, round(list_sum(list_transform(embedding, lambda v: CAST(v AS double) * v)), 4) AS norm2 FROM embeddings")
+both("r65_fn_json", "SELECT event_id, CAST(get_json_object(props, '$.k') AS int) AS k FROM events", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS int) AS k FROM events")
+both("r66_fn_decimal_exact", "SELECT l_suppkey, CAST(CAST(sum(CAST(l_extendedprice AS decimal(18, 2))) AS decimal(28, 2)) AS string) AS revenue FROM lineitem GROUP BY l_suppkey", "SELECT l_suppkey, CAST(CAST(sum(CAST(l_extendedprice AS decimal(18, 2))) AS decimal(28, 2)) AS string) AS revenue FROM lineitem GROUP BY l_suppkey")
+both("r67_fn_md5", "SELECT c_custkey, md5(c_name) AS h FROM customer")
+both("f1_vec_hadamard", "SELECT n_nationkey, vec_hadamard(array(1d, 2d, double(n_nationkey)), array(3d, 4d, 5d)) AS v FROM nation", "SELECT n_nationkey, [3.0::double, 8.0::double, 5.0 * n_nationkey::double] AS v FROM nation")
+both("f2_vec_dot", "SELECT n_nationkey, vec_dot(array(1d, double(n_nationkey)), array(3d, 2d)) AS v FROM nation", "SELECT n_nationkey, 3.0::double + 2 * n_nationkey::double AS v FROM nation")
+both("f3_vec_axpy", "SELECT n_nationkey, vec_dot(vec_axpy(2d, array(1d, double(n_nationkey)), array(3d, 2d)), array(1d, 1d)) AS v FROM nation", "SELECT n_nationkey, 7.0::double + 2 * n_nationkey::double AS v FROM nation")
+both("f4_vec_norm2", "SELECT n_nationkey, vec_norm2(vec_scale(3d, array(1d, double(n_nationkey)))) AS v FROM nation", "SELECT n_nationkey, 9.0::double + 9 * n_nationkey::double * n_nationkey AS v FROM nation")
+both("f7_portable_hash", "SELECT c_custkey, portable_hash(c_custkey, 7L) AS h FROM customer", "SELECT c_custkey, (48271 * ((48271 * ((8 + c_custkey) % 2147483647)) % 2147483647)) % 2147483647 AS h FROM customer")
