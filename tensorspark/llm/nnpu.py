@@ -125,7 +125,7 @@ class PUClassifier:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def train(docs: DataFrame, labels: DataFrame, max_positive: int = 8000, max_unlabelled: int = 12000) -> PUClassifier:
+def train(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, max_unlabelled: int = 5000) -> PUClassifier:
     """Fits on at most max_positive confirmed toxic texts and max_unlabelled others.
 
     The bounds are of the fit alone; rows are taken by the smallest hash of their
@@ -147,12 +147,12 @@ def train(docs: DataFrame, labels: DataFrame, max_positive: int = 8000, max_unla
     def featured(frames):
         get = Features()
         for pdf in row_groups(frames):
-            yield pd.DataFrame({"pos": pdf["pos"], "x": [get(t) for t in texts_of(pdf)]})
+            yield pd.DataFrame({"pos": pdf["pos"], "x": [get(t).astype("<i4").tobytes() for t in texts_of(pdf)]})
 
     # At most max_positive + max_unlabelled ids: broadcast and collected under that bound.
-    got = own.join(F.broadcast(chosen), "doc_id").mapInPandas(featured, "pos int, x array<long>").toPandas()
-    pos = [np.asarray(x, np.int64) for x in got.loc[got["pos"] == 1, "x"]]
-    other = [np.asarray(x, np.int64) for x in got.loc[got["pos"] == 0, "x"]]
+    got = own.join(F.broadcast(chosen), "doc_id").mapInPandas(featured, "pos int, x binary").toPandas()
+    pos = [np.frombuffer(x, "<i4") for x in got.loc[got["pos"] == 1, "x"]]
+    other = [np.frombuffer(x, "<i4") for x in got.loc[got["pos"] == 0, "x"]]
     return PUClassifier.fit(pos, other, float(prior))
 
 
