@@ -9,6 +9,7 @@ cosine is the prediction.
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
@@ -143,9 +144,11 @@ def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFr
     profiles = profiles or learn(docs)
 
     @F.pandas_udf("string")
-    def predicted(texts: pd.Series) -> pd.Series:
+    def predicted(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         space = Space(**profiles.space)
-        return texts.map(lambda t: profiles.predict(space, t or "")[0] if isinstance(t, str) else "und")
+        for texts in batches:
+            yield texts.map(lambda t: profiles.predict(space, t)[0] if isinstance(t, str) else "und")
 
-    got = docs.withColumn("__lang_pred", predicted("text")).filter("__lang_pred <> 'und'")
+    # not deterministic for the optimizer, so that it is evaluated once for filter and column
+    got = docs.withColumn("__lang_pred", predicted.asNondeterministic()("text")).filter("__lang_pred <> 'und'")
     return got.withColumn("lang", F.coalesce("lang", "__lang_pred")).select(*docs.columns)
