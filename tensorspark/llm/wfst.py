@@ -23,6 +23,7 @@ holds after a word character. Chunks repeat, so paths are remembered.
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterator
 from functools import cache
 
@@ -67,7 +68,7 @@ def _fields(raw: bytes) -> Iterator[tuple[int, object]]:
 class Transducer:
     """pieces: (text, score, type) by id."""
 
-    def __init__(self, pieces: list[tuple[str, float, int]], merge: bool, dummy_prefix: bool = True, collapse: bool = False, memo: int = 400_000):
+    def __init__(self, pieces: list[tuple[str, float, int]], merge: bool, dummy_prefix: bool = True, collapse: bool = False, memo: int = 600_000):
         self.pieces, self.merge, self.dummy_prefix, self.collapse, self.memo_size = pieces, merge, dummy_prefix, collapse, memo
         self.unknown = next((i for i, p in enumerate(pieces) if p[2] == _UNKNOWN), 0)
         self.byte_ids = {int(p[0][1:-1], 16): i for i, p in enumerate(pieces) if p[2] == _BYTE}
@@ -83,6 +84,10 @@ class Transducer:
             if p[2] in (_CONTROL, _UNKNOWN):
                 self.out[i] = ""
         self.bytes_of = {i: b for b, i in self.byte_ids.items()}
+        #: Byte pieces that are part of a longer character; the others are characters of their own.
+        self.high = np.zeros(len(pieces), bool)
+        for i, b in self.bytes_of.items():
+            self.out[i], self.high[i] = chr(b), b >= 128
         known = set("".join(self.ids))
         crossing = any(re.search(f"[^{MARK}]{MARK}", p) for p in self.ids)
         stop = re.escape("".join(c for c in "\n\t\r" if c not in known))
@@ -95,9 +100,10 @@ class Transducer:
         else:
             self.chunks = re.compile(f"{word}{MARK}*[^{MARK}]+|{MARK}+")
         self.unknown_cost = 10 - min((p[1] for p in pieces if p[2] == _NORMAL), default=0.0)
-        self.best: dict[str, tuple[int, ...]] = {}
+        self.best: dict[str, bytes] = {}
         self.pairs: dict[int, dict[int, bool]] = {}
         self.n_pairs = 0
+        self.halves: dict[str, tuple[str, str]] = {}
 
     @classmethod
     def load(cls, path: str) -> Transducer:
@@ -130,19 +136,51 @@ class Transducer:
         return tuple(self.byte_ids[b] for b in ch.encode("utf-8", "surrogatepass")) if len(self.byte_ids) == 256 else (self.unknown,)
 
     # bigram acceptor
-    def _stays(self, a: int, b: int) -> bool:
-        """Whether merging the characters of piece a and piece b gives the two again (b < 0: a alone)."""
-        left = self.pieces[a][0]
-        parts = list(left + (self.pieces[b][0] if b >= 0 else ""))
+    def _merged(self, text: str) -> list[str]:
+        """What merging leaves of a piece's characters; the last merge of a whole piece is noted in `halves`."""
+        parts, halves = list(text), ("", "")
         while True:
             found = [(-self.pieces[self.ids[m]][1], i) for i in range(len(parts) - 1) if (m := parts[i] + parts[i + 1]) in self.ids]
             if not found:
-                return parts == ([left, self.pieces[b][0]] if b >= 0 else [left])
+                if parts == [text]:
+                    self.halves[text] = halves
+                return parts
             i = min(found)[1]
-            parts[i : i + 2] = [parts[i] + parts[i + 1]]
-            # a merge across the border settles it
-            if b >= 0 and len("".join(parts[:i])) < len(left) < len("".join(parts[: i + 1])):
+            halves = (parts[i], parts[i + 1])
+            parts[i : i + 2] = ["".join(halves)]
+
+    def _whole(self, text: str) -> bool:
+        return text in self.halves or self._merged(text) == [text]
+
+    def _stays(self, a: int, b: int) -> bool:
+        """Whether merging the characters of pieces a and b gives the two again (a < 0: of b alone).
+
+        The latest merges of both are undone one by one; each time, a merge across
+        the border must come later than the merge just undone. Of equal merges the
+        one further left comes first.
+        """
+        right = self.pieces[b][0]
+        if not self._whole(right):
+            return False
+        if a < 0:
+            return True
+        left = self.pieces[a][0]
+        if not self._whole(left):
+            return False
+        when = lambda t: -self.pieces[self.ids[t]][1] if len(t) > 1 else float("-inf")
+        before, equal_too = float("inf"), False
+        while True:
+            across = self.ids.get(left + right)
+            if across is not None and (-self.pieces[across][1] < before or equal_too and -self.pieces[across][1] == before):
                 return False
+            if len(left) == len(right) == 1:
+                return True
+            if when(left) > when(right):
+                before, equal_too = when(left), False
+                left = self.halves[left][1] if self._whole(left) else left[-1]
+            else:
+                before, equal_too = when(right), True
+                right = self.halves[right][0] if self._whole(right) else right[0]
 
     def follows(self, a: int, b: int) -> bool:
         """Whether the acceptor has an arc from piece a (-1: a chunk's start or a byte) to piece b."""
@@ -153,40 +191,48 @@ class Transducer:
         got = self.pairs.setdefault(a, {})[b] = self._stays(b, -1) if a < 0 else self._stays(a, b)
         return got
 
+    def _arcs(self, chunk: str, at: int) -> list[tuple[int, int]]:
+        """(piece, end) of the arcs that leave a place, longest last; piece -1 is the byte fallback."""
+        node, out, j, n = self.trie, [], at, len(chunk)
+        while j < n:
+            node = node.get(chunk[j])
+            if node is None:
+                break
+            j += 1
+            i = node.get("")
+            if i is not None:
+                out.append((i, j))
+        if not out or out[0][1] != at + 1:
+            out.insert(0, (-1, at + 1))
+        return out
+
     def _merge_path(self, chunk: str) -> tuple[int, ...]:
-        """The shortest path where the acceptor leaves one path to each prefix: what is reached is settled."""
-        n, trie, pairs = len(chunk), self.trie, self.pairs
-        last: list[int | None] = [-1] + [None] * n
-        came: list[int] = [0] * (n + 1)
-        raw: dict[int, tuple[int, ...]] = {}
-        for at in range(n):
-            a = last[at]
-            if a is None:
-                continue
-            row = pairs.get(a)
-            node, j = trie, at
-            while j < n:
-                node = node.get(chunk[j])
-                if node is None:
-                    break
-                j += 1
-                i = node.get("")
-                if i is None or last[j] is not None:
+        """The path where the acceptor leaves one to each prefix: depth first, long pieces first; a place left is never entered again."""
+        n, pairs, entered = len(chunk), self.pairs, {0}
+        at, last, arcs = 0, -1, self._arcs(chunk, 0)
+        path: list[tuple[int, int, list]] = []
+        while at < n:
+            row = pairs.get(last)
+            while arcs:
+                i, j = arcs.pop()
+                if j in entered:
                     continue
-                ok = row.get(i) if row is not None else None
+                ok = i < 0 or (row.get(i) if row is not None else None)
                 if ok is None:
-                    ok = self.follows(a, i)
-                    row = pairs[a]
+                    ok = self.follows(last, i)
+                    row = pairs[last]
                 if ok:
-                    last[j], came[j] = i, at
-            if chunk[at] not in trie or "" not in trie[chunk[at]]:
-                raw[at + 1] = self.fallback(chunk[at])
-                last[at + 1], came[at + 1] = -1, at
-        path, at = [], n
-        while at:
-            path.append(raw[at] if at in raw else (last[at],))
-            at = came[at]
-        return tuple(i for out in reversed(path) for i in out)
+                    entered.add(j)
+                    path.append((at, last, arcs))
+                    at, last = j, i
+                    arcs = self._arcs(chunk, j) if j < n else []
+                    break
+            else:
+                at, last, arcs = path.pop()
+        out: list[int] = []
+        for (start, _, _), i in zip(path, [p[1] for p in path[1:]] + [last]):
+            out += (i,) if i >= 0 else self.fallback(chunk[start])
+        return tuple(out)
 
     def shortest(self, chunk: str) -> tuple[int, ...]:
         """The ids along the shortest path of the chunk's lattice. Ties go to the path found first."""
@@ -212,35 +258,36 @@ class Transducer:
             path.append(out)
         return tuple(i for out in reversed(path) for i in out)
 
-    def encode(self, text: str) -> list[int]:
-        out: list[int] = []
-        best = self.best
-        for chunk in self.chunks.findall(self.normalise(text)):
-            ids = best.get(chunk)
-            if ids is None:
-                ids = self.shortest(chunk)
-                if len(chunk) <= 64:
-                    if len(best) >= self.memo_size:
-                        best.clear()
-                    best[chunk] = ids
-            out += ids
-        return out
-
-    def decode(self, ids) -> str:
+    def encode(self, text: str) -> np.ndarray:
+        best, chunks = self.best, self.chunks.findall(self.normalise(text))
+        new = set(chunks).difference(best)
+        if len(best) + len(new) > self.memo_size:
+            best.clear()
+            new = set(chunks)
+        for chunk in new:
+            best[chunk] = array("i", self.shortest(chunk)).tobytes()
+        ids = np.frombuffer(b"".join(map(best.__getitem__, chunks)), np.int32)
+        for chunk in new:
+            if len(chunk) > 64:  # not worth the memory
+                del best[chunk]
+        return ids
+
+    def decode(self, ids: np.ndarray) -> str:
         """The inverse machine: pieces to text, runs of byte pieces to UTF-8, without the dummy prefix."""
-        out, pending, bytes_of, text_of = [], bytearray(), self.bytes_of, self.out
-        for i in ids:
-            b = bytes_of.get(i)
-            if b is not None:
-                pending.append(b)
-                continue
-            if pending:
-                out.append(pending.decode("utf-8", "replace"))
-                pending.clear()
-            out.append(text_of[i])
-        if pending:
-            out.append(pending.decode("utf-8", "replace"))
-        text = "".join(out)
+        ids = np.asarray(ids)
+        if self.high[ids].any():
+            out, pending = [], bytearray()
+            for i in ids.tolist():
+                if self.high[i]:
+                    pending.append(self.bytes_of[i])
+                    continue
+                if pending:
+                    out.append(pending.decode("utf-8", "replace"))
+                    pending.clear()
+                out.append(self.out[i])
+            text = "".join([*out, pending.decode("utf-8", "replace")])
+        else:
+            text = "".join(map(self.out.__getitem__, ids.tolist()))
         return text[1:] if self.dummy_prefix and text[:1] == " " else text
 
 
@@ -261,8 +308,8 @@ def encode(docs: DataFrame, model: str) -> DataFrame:
         machine = compiled(model)
         for pdf in row_groups(frames, 256):
             texts = texts_of(pdf)
-            ids = [np.array(machine.encode(t), dtype=np.int32) for t in texts]
-            same = [machine.decode(x.tolist()) == (re.sub(" +", " ", t).strip(" ") if machine.collapse else t) for x, t in zip(ids, texts)]
+            ids = [machine.encode(t) for t in texts]
+            same = [machine.decode(x) == (re.sub(" +", " ", t).strip(" ") if machine.collapse else t) for x, t in zip(ids, texts)]
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "ids": ids, "n_ids": [len(x) for x in ids], "ids_crc32": [crc_of_ids(x) for x in ids], "decoded_equal": same})
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, ids array<int>, n_ids long, ids_crc32 long, decoded_equal boolean")
@@ -274,6 +321,6 @@ def decode(encoded: DataFrame, model: str, column: str = "ids") -> DataFrame:
     @F.pandas_udf("string")
     def run(ids: pd.Series) -> pd.Series:
         machine = compiled(model)
-        return ids.map(lambda x: None if x is None else machine.decode(list(x)))
+        return ids.map(lambda x: None if x is None else machine.decode(np.asarray(x, np.int32)))
 
     return encoded.withColumn("text", run(F.col(column)))
