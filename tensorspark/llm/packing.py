@@ -10,8 +10,10 @@ into runs whose lengths are powers of two, which need no padding.
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Callable, Iterator
 from functools import cache
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -25,29 +27,24 @@ _RESULT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long
 
 
 class WordTokenizer:
-    """A tokenizer whose rules don't reach across ASCII white space: words are remembered."""
+    """A tokenizer whose rules don't reach across ASCII white space: words are remembered as bytes of ids."""
 
-    def __init__(self, path: str, memo: int = 250_000):
+    def __init__(self, path: str, memo: int = 500_000):
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.memo, self.of = Tokenizer.from_file(path), memo, {}
+        self.tokenizer, self.memo, self.of = Tokenizer.from_file(path), memo, {"": b""}
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        split = [t.replace("\t", " ").replace("\n", " ").replace("\r", " ").replace("\x0b", " ").replace("\x0c", " ").split(" ") for t in texts]
-        new = list({w for words in split for w in words if w and w not in self.of})
-        if len(self.of) + len(new) > self.memo:
-            self.of.clear()
-            new = list({w for words in split for w in words if w})
+        for blank in "\t\n\r\x0b\x0c":
+            texts = [t.replace(blank, " ") for t in texts]
+        split = [t.split(" ") for t in texts]
+        if len(self.of) > self.memo:
+            self.of = {"": b""}
+        of = self.of
+        new = list(set(chain.from_iterable(split)).difference(of))
         for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False)):
-            self.of[w] = e.ids
-        out = []
-        for words in split:
-            ids: list[int] = []
-            for w in words:
-                if w:
-                    ids += self.of[w]
-            out.append(np.array(ids, np.uint32))
-        return out
+            of[w] = array("I", e.ids).tobytes()
+        return [np.frombuffer(b"".join(map(of.__getitem__, words)), np.uint32) for words in split]
 
 
 @cache
