@@ -10,6 +10,7 @@ into runs whose lengths are powers of two, which need no padding.
 
 from __future__ import annotations
 
+import os
 from array import array
 from collections.abc import Callable, Iterator
 from functools import cache
@@ -30,6 +31,8 @@ class WordTokenizer:
     """A tokenizer whose rules don't reach across ASCII white space: words are remembered as bytes of ids."""
 
     def __init__(self, path: str, memo: int = 500_000):
+        # the library's own threads cost more than they give for short words, and the core is the task's
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer, self.memo, self.of = Tokenizer.from_file(path), memo, {"": b""}
