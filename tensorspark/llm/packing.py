@@ -10,7 +10,9 @@ into runs whose lengths are powers of two, which need no padding.
 
 from __future__ import annotations
 
+import json
 import os
+import re
 from array import array
 from collections.abc import Callable, Iterator
 from functools import cache
@@ -27,15 +29,53 @@ from .base import crc_of_ids, row_groups, texts_of
 _RESULT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long, padded_to long"
 
 
+#: How the given tokenizer normalises and parts its input.
+_NORMALIZERS = ["NFC", "Replace", "Lowercase"]
+_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: The same parts among lower-case Latin-1 characters, which normalisation leaves alone.
+_LETTERS, _NUMBERS, _BLANKS = "a-zªµºß-öø-ÿ", "0-9²³¹¼-¾", "\\x20\\x09-\\x0D\\x85\\xA0"
+_PARTS = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTERS}]+|[{_NUMBERS}]|[^{_BLANKS}{_LETTERS}{_NUMBERS}]+")
+
+
 class WordTokenizer:
-    """A tokenizer whose rules don't reach across ASCII white space: words are remembered as bytes of ids."""
+    """A tokenizer whose rules don't reach across ASCII white space: words are remembered as bytes of ids.
+
+    Where its rules are the known ones, a new Latin-1 word is first cut into the parts
+    that are tokenized apart anyway. Far fewer of these differ, as case and
+    punctuation no longer make new ones. Other words go to the library whole.
+    """
 
     def __init__(self, path: str, memo: int = 500_000):
         # the library's own threads cost more than they give for short words, and the core is the task's
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.memo, self.of = Tokenizer.from_file(path), memo, {"": b""}
+        self.tokenizer, self.memo, self.of, self.of_part = Tokenizer.from_file(path), memo, {"": b""}, {}
+        rules = json.loads(self.tokenizer.to_str())
+        steps = [n["type"] for n in (rules["normalizer"] or {}).get("normalizers", ())]
+        first = ((rules["pre_tokenizer"] or {}).get("pretokenizers") or [{}])[0]
+        self.cuts = steps == _NORMALIZERS and first.get("pattern") == {"Regex": _SPLIT}
+        self.marks = [t["content"] for t in rules["added_tokens"]]
+
+    def _learn(self, into: dict[str, bytes], new: list[str]) -> None:
+        for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False)):
+            into[w] = array("I", e.ids).tobytes()
+
+    def _cut(self, words: list[str]) -> list[str]:
+        """Learns the words that can be cut into parts and returns the others."""
+        rest, cut = [], []
+        for w in words:
+            if (w.isascii() or max(w) < "\u0100") and not ("<" in w and any(m in w for m in self.marks)):
+                cut.append((w, _PARTS.findall(w.lower())))
+            else:
+                rest.append(w)
+        if len(self.of_part) > self.memo:
+            self.of_part = {}
+        self._learn(self.of_part, list(set(chain.from_iterable(p for _, p in cut)).difference(self.of_part)))
+        part = self.of_part.__getitem__
+        for w, parts in cut:
+            self.of[w] = part(parts[0]) if len(parts) == 1 else b"".join(map(part, parts))
+        return rest
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         for blank in "\t\n\r\x0b\x0c":
@@ -43,11 +83,10 @@ class WordTokenizer:
         split = [t.split(" ") for t in texts]
         if len(self.of) > self.memo:
             self.of = {"": b""}
-        of = self.of
-        new = list(set(chain.from_iterable(split)).difference(of))
-        for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False)):
-            of[w] = array("I", e.ids).tobytes()
-        return [np.frombuffer(b"".join(map(of.__getitem__, words)), np.uint32) for words in split]
+        new = list(set(chain.from_iterable(split)).difference(self.of))
+        self._learn(self.of, self._cut(new) if self.cuts else new)
+        of = self.of.__getitem__
+        return [np.frombuffer(b"".join(map(of, words)), np.uint32) for words in split]
 
 
 @cache
