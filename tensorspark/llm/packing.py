@@ -54,13 +54,32 @@ class WordTokenizer:
         rules = json.loads(self.tokenizer.to_str())
         steps = [n["type"] for n in (rules["normalizer"] or {}).get("normalizers", ())]
         first = ((rules["pre_tokenizer"] or {}).get("pretokenizers") or [{}])[0]
-        self.cuts = steps == _NORMALIZERS and first.get("pattern") == {"Regex": _SPLIT}
+        self.suffix = rules["model"].get("end_of_word_suffix")
+        self.cuts = bool(self.suffix) and steps == _NORMALIZERS and first.get("pattern") == {"Regex": _SPLIT}
         self.marks = [t["content"] for t in rules["added_tokens"]]
+        vocab = self.tokenizer.get_vocab()
+        self.last = np.zeros(max(vocab.values(), default=0) + 1, bool)
+        if self.cuts:
+            self.last[[i for piece, i in vocab.items() if piece.endswith(self.suffix)]] = True
 
     def _learn(self, into: dict[str, bytes], new: list[str]) -> None:
         for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False)):
             into[w] = array("I", e.ids).tobytes()
 
+    def _learn_parts(self, new: list[str], together: int = 128) -> None:
+        """Many parts in one call, parted by blanks; the last id of each part has the suffix."""
+        runs = [new[i : i + together] for i in range(0, len(new), together)]
+        for run, e in zip(runs, self.tokenizer.encode_batch_fast([" ".join(run) for run in runs], add_special_tokens=False)):
+            ids = np.array(e.ids, np.uint32)
+            ends = ((np.flatnonzero(self.last[ids]) + 1) * 4).tolist()
+            if len(ends) != len(run):
+                self._learn(self.of_part, run)
+                continue
+            packed, at = ids.tobytes(), 0
+            for part, to in zip(run, ends):
+                self.of_part[part] = packed[at:to]
+                at = to
+
     def _cut(self, words: list[str]) -> list[str]:
         """Learns the words that can be cut into parts and returns the others."""
         rest, cut = [], []
@@ -71,7 +90,7 @@ class WordTokenizer:
                 rest.append(w)
         if len(self.of_part) > self.memo:
             self.of_part = {}
-        self._learn(self.of_part, list(set(chain.from_iterable(p for _, p in cut)).difference(self.of_part)))
+        self._learn_parts(list(set(chain.from_iterable(p for _, p in cut)).difference(self.of_part)))
         part = self.of_part.__getitem__
         for w, parts in cut:
             self.of[w] = part(parts[0]) if len(parts) == 1 else b"".join(map(part, parts))
