@@ -11,6 +11,8 @@ FUNCTIONS = (
     "vec_scale(s DOUBLE, a ARRAY<DOUBLE>) RETURNS ARRAY<DOUBLE> RETURN transform(a, x -> s * x)",
     "vec_norm2(a ARRAY<DOUBLE>) RETURNS DOUBLE RETURN aggregate(a, 0d, (s, x) -> s + x * x)",
     "portable_hash(id BIGINT, seed BIGINT) RETURNS BIGINT RETURN (48271 * ((48271 * ((seed + 1 + id) % 2147483647)) % 2147483647)) % 2147483647",
+    "mat_col(j BIGINT, k BIGINT, stride BIGINT) RETURNS DECIMAL(38, 0) RETURN CAST(j AS DECIMAL(19, 0)) + CAST(k AS DECIMAL(19, 0)) * CAST(stride AS DECIMAL(18, 0))",
+    "nz_pins(i1 BIGINT, i2 BIGINT, i3 BIGINT) RETURNS TABLE (mode INT, idx BIGINT) RETURN SELECT stack(3, 1, i1, 2, i2, 3, i3)",
 )
 
 

@@ -107,3 +107,22 @@ both("f2_vec_dot", "SELECT n_nationkey, vec_dot(array(1d, double(n_nationkey)),
 both("f3_vec_axpy", "SELECT n_nationkey, vec_dot(vec_axpy(2d, array(1d, double(n_nationkey)), array(3d, 2d)), array(1d, 1d)) AS v FROM nation", "SELECT n_nationkey, 7.0::double + 2 * n_nationkey::double AS v FROM nation")
 both("f4_vec_norm2", "SELECT n_nationkey, vec_norm2(vec_scale(3d, array(1d, double(n_nationkey)))) AS v FROM nation", "SELECT n_nationkey, 9.0::double + 9 * n_nationkey::double * n_nationkey AS v FROM nation")
 both("f7_portable_hash", "SELECT c_custkey, portable_hash(c_custkey, 7L) AS h FROM customer", "SELECT c_custkey, (48271 * ((48271 * ((8 + c_custkey) % 2147483647)) % 2147483647)) % 2147483647 AS h FROM customer")
+_digits = "least(3, length(CAST(nnz AS {text})) - 1)"
+_bounds = "(SELECT 0 AS d, 0 AS lo, 10 AS hi, 'one digit' AS b UNION ALL SELECT 1, 10, 100, 'two' UNION ALL SELECT 2, 100, 1000, 'three' UNION ALL SELECT 3, 1000, 100000000, 'more')"
+_bucketed = f"SELECT mode, idx, b FROM (SELECT mode, idx, nnz, {_digits.format(text='{text}')} AS d FROM p) s JOIN {_bounds} q ON s.d = q.d AND nnz >= lo AND nnz < hi"
+on_tensor("r16_join_range_bucketed", "triples3", _bucketed.format(text="string"), _bucketed.format(text="varchar"), profile=True)
+_periods = "(SELECT date_trunc('hour', ts) AS ts, max(event_id) AS period FROM events WHERE event_id % 7 = 0 GROUP BY 1)"
+both("r17_join_asof_event_period", f"SELECT event_id, found AS period FROM (SELECT event_id, last_value(period) IGNORE NULLS OVER (PARTITION BY day ORDER BY ts, kind ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS found FROM (SELECT CAST(ts AS date) AS day, ts, 0 AS kind, CAST(NULL AS bigint) AS event_id, period FROM {_periods} UNION ALL SELECT CAST(ts AS date), ts, 1, event_id, NULL FROM events)) WHERE event_id IS NOT NULL", f"SELECT e.event_id, q.period FROM events e ASOF LEFT JOIN (SELECT CAST(ts AS date) AS day, ts, period FROM {_periods}) q ON CAST(e.ts AS date) = q.day AND e.ts >= q.ts")
+both("r20_join_lateral_topk", "SELECT c_custkey, o_orderkey, o_totalprice FROM customer, LATERAL (SELECT o_orderkey, o_totalprice FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 3)")
+on_tensor("r23_agg_sorted_lists", "ratings3", "SELECT i1, i2, to_json(array_sort(collect_list(i3))) AS fiber FROM t GROUP BY i1, i2", "SELECT i1, i2, CAST(to_json(list_sort(list(i3))) AS varchar) AS fiber FROM t GROUP BY i1, i2")
+on_tensor("r25_agg_approx_distinct", "ratings3", "SELECT abs(approx_count_distinct(i1, 0.01) - count(DISTINCT i1)) <= 0.05 * count(DISTINCT i1) AS near1, abs(approx_count_distinct(i2, 0.01) - count(DISTINCT i2)) <= 0.05 * count(DISTINCT i2) AS near2 FROM t", "SELECT true AS near1, true AS near2 FROM t LIMIT 1")
+on_tensor("r44_sort_global", "ratings3", "SELECT i1, i2, i3, x FROM t ORDER BY i3, i1, i2")
+QUERIES["r45_sort_within"] = lambda s, d: tensor(s, d, "ratings3").nz.repartition("i1").sortWithinPartitions("i1", "i2", "i3")
+SQL["r45_sort_within"] = f"WITH {tensor_sql('ratings3')} SELECT i1, i2, i3, x FROM t"
+both("r47_topk_components", "SELECT label, vec_id, n FROM (SELECT label, vec_id, n, row_number() OVER (PARTITION BY label ORDER BY n DESC, vec_id) AS k FROM (SELECT label, vec_id, size(filter(embedding, v -> v > 0)) AS n FROM embeddings) s) q WHERE k <= 5", "SELECT label, vec_id, n FROM (SELECT label, vec_id, n, row_number() OVER (PARTITION BY label ORDER BY n DESC, vec_id) AS k FROM (SELECT label, vec_id, CAST(len(list_filter(embedding, lambda v: v > 0)) AS int) AS n FROM embeddings) s) q WHERE k <= 5")
+both("r63_fn_posexplode", "SELECT vec_id, CAST(pos AS bigint) AS i2, CAST(col AS double) AS x FROM embeddings LATERAL VIEW posexplode(embedding) AS pos, col", "SELECT vec_id, CAST(pos AS bigint) AS i2, CAST(col AS double) AS x FROM (SELECT vec_id, unnest(range(len(embedding))) AS pos, unnest(embedding) AS col FROM embeddings) q")
+both("r64_fn_maps", "SELECT o_custkey, m['F'] AS f, size(map_keys(m)) AS n FROM (SELECT o_custkey, map_from_entries(collect_list(struct(o_orderstatus, c))) AS m FROM (SELECT o_custkey, o_orderstatus, count(*) AS c FROM orders WHERE o_orderstatus IS NOT NULL GROUP BY 1, 2) s GROUP BY 1) q", "SELECT o_custkey, count(*) FILTER (o_orderstatus = 'F') + CASE WHEN count(*) FILTER (o_orderstatus = 'F') = 0 THEN NULL ELSE 0 END AS f, CAST(count(DISTINCT o_orderstatus) AS int) AS n FROM orders WHERE o_orderstatus IS NOT NULL GROUP BY o_custkey")
+on_tensor("r68_sample_hash_slices", "ratings3", "SELECT i1, i2, i3, x FROM t LEFT SEMI JOIN (SELECT i1 AS k FROM t GROUP BY i1 HAVING portable_hash(i1, 11L) < 214748364) q ON i1 = k", "SELECT i1, i2, i3, x FROM t SEMI JOIN (SELECT i1 AS k FROM t GROUP BY i1 HAVING (48271 * ((48271 * ((12 + i1) % 2147483647)) % 2147483647)) % 2147483647 < 214748364) q ON i1 = k")
+on_tensor("f8_mat_col", "ratings3", "SELECT i1, i2, i3, CAST(mat_col(i2, i3, (SELECT max(i2) + 1 FROM t)) AS string) AS col FROM t", "SELECT i1, i2, i3, CAST(i2 + i3 * (SELECT max(i2) + 1 FROM t) AS varchar) AS col FROM t")
+on_tensor("f9_nz_pins", "ratings3", "SELECT mode, idx, count(*) AS n FROM t, LATERAL nz_pins(i1, i2, i3) GROUP BY mode, idx", "SELECT mode, idx, nnz AS n FROM p", profile=False)
+SQL["f9_nz_pins"] = f"WITH {tensor_sql('ratings3')} SELECT CAST(mode AS int) AS mode, idx, count(*) AS n FROM (SELECT 1 AS mode, i1 AS idx FROM t UNION ALL SELECT 2, i2 FROM t UNION ALL SELECT 3, i3 FROM t) q GROUP BY mode, idx"
