@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ..functions.sqlfn import register
 from ..operators.tensor import slice_profile
 from ..sources.catalog import register_tables, tensor, tensor_sql
+from ..streaming import growth
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -126,3 +127,16 @@ on_tensor("r68_sample_hash_slices", "ratings3", "SELECT i1, i2, i3, x FROM t LEF
 on_tensor("f8_mat_col", "ratings3", "SELECT i1, i2, i3, CAST(mat_col(i2, i3, (SELECT max(i2) + 1 FROM t)) AS string) AS col FROM t", "SELECT i1, i2, i3, CAST(i2 + i3 * (SELECT max(i2) + 1 FROM t) AS varchar) AS col FROM t")
 on_tensor("f9_nz_pins", "ratings3", "SELECT mode, idx, count(*) AS n FROM t, LATERAL nz_pins(i1, i2, i3) GROUP BY mode, idx", "SELECT mode, idx, nnz AS n FROM p", profile=False)
 SQL["f9_nz_pins"] = f"WITH {tensor_sql('ratings3')} SELECT CAST(mode AS int) AS mode, idx, count(*) AS n FROM (SELECT 1 AS mode, i1 AS idx FROM t UNION ALL SELECT 2, i2 FROM t UNION ALL SELECT 3, i3 FROM t) q GROUP BY mode, idx"
+
+
+def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.read.schema(growth.EVENTS).parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+# the windows of streaming.growth over the bounded table; a test holds the daily stream to its batch result
+QUERIES["s1_daily_cells"] = lambda s, d: growth.daily(_events(s, d)).withColumn("day", F.col("day").cast("string"))
+SQL["s1_daily_cells"] = "SELECT user_id, event_type, CAST(CAST(ts AS date) AS varchar) AS day, sum(round(value * 100)) AS cents FROM events WHERE ts IS NOT NULL GROUP BY ALL"
+QUERIES["s2_sliding_windows"] = lambda s, d: growth.sliding(_events(s, d)).withColumn("start", F.to_date("start").cast("string"))
+SQL["s2_sliding_windows"] = "SELECT user_id, CAST(CAST(ts AS date) - CAST(k AS int) AS varchar) AS start, count(*) AS n FROM events, range(7) r(k) WHERE ts IS NOT NULL GROUP BY ALL"
+QUERIES["s3_user_sessions"] = lambda s, d: growth.sessions(_events(s, d)).withColumn("start", F.unix_micros("start"))
+SQL["s3_user_sessions"] = "SELECT user_id, min(epoch_us(ts)) AS start, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WHERE ts IS NOT NULL) a) b GROUP BY user_id, g"
