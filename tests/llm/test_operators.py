@@ -277,3 +277,19 @@ def test_pipeline_keeps_each_group_once(spark):
     got = corpus_pipeline.run(spark, SF).toPandas()
     assert got["doc_id"].nunique() > 100 and (got.groupby("doc_id")["length"].sum() == got.groupby("doc_id")["doc_tokens"].first()).all()
     assert isinstance(got, pd.DataFrame) and corpus_pipeline.ORACLE_SQL is None
+
+
+def test_cut_words_give_the_ids_of_the_library():
+    import random
+
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    ours, library, rng = packing.WordTokenizer(path, memo=2000), Tokenizer.from_file(path), random.Random(3)
+    assert ours.cuts
+    alphabet = [chr(i) for i in range(1, 384)] + list("'''sstdmlrev aAbB09.,İẞH̱ﬁｋ한ㄱ ")
+    texts = ["a<|endoftext|>B", "it's DON'T''s we'll'LL", "²³x½", "a\xa0b\x85c\x1cd\x1f", ""]
+    texts += ["".join(rng.choices(alphabet, k=rng.randint(0, 60))) for _ in range(4000)]
+    for i in range(0, len(texts), 200):
+        want = library.encode_batch_fast(texts[i : i + 200], add_special_tokens=False)
+        assert [g.tolist() for g in ours.encode(texts[i : i + 200])] == [w.ids for w in want]
