@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import reduce
@@ -11,6 +10,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.store import Cut
 from .algebra import apply_rows, gram, gram_product, normalize, pinv, rank_of, test_factor
 from .kernel import all_mode_kernels, gathered, mode_kernel
 from .tensor import SparseTensor, fro_norm2
@@ -63,21 +63,6 @@ class CPModel:
         return cls(lam, factors, shape)
 
 
-class Cut:
-    """Cuts a factor's lineage: a checkpoint in the shared folder, or one of this machine in local tests."""
-
-    def __init__(self, spark: SparkSession):
-        sc = spark.sparkContext
-        root = spark.conf.get("spark.checkpoint.dir", None)
-        if sc._jsc.sc().getCheckpointDir().isEmpty():
-            if not root and not sc.master.startswith("local["):
-                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-            sc.setCheckpointDir(root or tempfile.mkdtemp(prefix="tensorspark-"))
-
-    def __call__(self, df: DataFrame) -> DataFrame:
-        return df.checkpoint(eager=True)
-
-
 def init_factors(spark: SparkSession, shape: tuple[int, ...], rank: int, how: str = "hash", seed: int = 0, t: SparseTensor | None = None) -> dict[int, DataFrame]:
     """hash: portable whole numbers; random: uniform by a hash of row, column and seed; slice_sum: slice sums times hash."""
     out = {}

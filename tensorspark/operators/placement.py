@@ -29,6 +29,11 @@ class Placement:
         return self.owners.filter(F.col("mode") == mode).select("idx", "owner")
 
 
+def offline(p: Placement, cut) -> Placement:
+    """A placement as it is made once and reused: stored by cut, so that measures and kernels read it and don't make it again."""
+    return Placement(p.parts, p.grain, cut(p.owners), None if p.nz_parts is None else cut(p.nz_parts), p.method)
+
+
 def running_load(profile: DataFrame) -> DataFrame:
     """mode, idx, nnz, before: the load of smaller indices of the mode. Buckets of indices are summed first, so that no task sorts a whole long mode."""
     b = profile.withColumn("bucket", F.expr(f"idx div {BUCKET}"))

@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 
 #: Keys of one mode that are ranked in a single sorted task; more are ranked by ranges.
 SMALL_DICTIONARY = 200_000
+#: A dictionary is broadcast while its keys, at the longest key's length, stay below this.
+BROADCAST_BYTES = 64 << 20
 
 
 @dataclass
@@ -43,15 +45,15 @@ class SparseTensor:
         return SparseTensor(nz, self.order, self._shape, self.dictionaries)
 
 
-def build_tensor(df: DataFrame, columns: list[str], value: str, agg: str = "sum", on_null: str = "drop") -> SparseTensor:
-    """One row per coordinate; values of one coordinate are merged by agg (sum, max, min, mean)."""
+def build_tensor(df: DataFrame, columns: list[str], value: str, agg: str | None = "sum", on_null: str = "drop") -> SparseTensor:
+    """One row per coordinate; values of one coordinate are merged by agg (sum, max, min, mean; None: there are none to merge)."""
     ids = [f"i{m}" for m in range(1, len(columns) + 1)]
     src = df.select(*(F.col(c).cast("long").alias(i) for c, i in zip(columns, ids)), F.col(value).cast("double").alias("x"))
     if on_null == "drop":
         src = src.dropna()
     else:
         src = src.withColumn("x", F.when(reduce(lambda a, b: a | b, (F.col(c).isNull() for c in [*ids, "x"])), F.raise_error(F.lit("null in a coordinate or value"))).otherwise(F.col("x")))
-    return SparseTensor(src.groupBy(*ids).agg(getattr(F, agg)("x").alias("x")), len(ids))
+    return SparseTensor(src.groupBy(*ids).agg(getattr(F, agg)("x").alias("x")) if agg else src, len(ids))
 
 
 def dictionary(df: DataFrame, column: str, small: int = SMALL_DICTIONARY) -> DataFrame:
@@ -80,9 +82,23 @@ def dictionary(df: DataFrame, column: str, small: int = SMALL_DICTIONARY) -> Dat
     return placed.withColumn("p", part).join(F.broadcast(starts), "p").select("key", (local + F.col("before")).cast("long").alias("idx"))
 
 
+def dictionary_bytes(df: DataFrame, columns: list[str]) -> list[float]:
+    """An upper estimate of each column's dictionary in memory, for all columns in one scan: distinct keys by their longest."""
+    if not columns:
+        return []
+    kinds = dict(df.dtypes)
+    width = lambda c: F.coalesce(F.max(F.octet_length(c)), F.lit(0)) if kinds[c] in ("string", "binary") else F.lit(16)
+    row = df.agg(*(F.approx_count_distinct(c).alias(f"n{k}") for k, c in enumerate(columns)), *(width(c).alias(f"w{k}") for k, c in enumerate(columns))).first()
+    return [1.2 * row[f"n{k}"] * (row[f"w{k}"] + 32) for k in range(len(columns))]
+
+
 def encode(df: DataFrame, columns: list[str], how: str = "dense", small: int = SMALL_DICTIONARY) -> tuple[DataFrame, dict[int, DataFrame]]:
-    """Adds <column>_id; gives the dictionaries (key, idx) by 1-based mode. how: dense, identity, hash."""
+    """Adds <column>_id; gives the dictionaries (key, idx) by 1-based mode. how: dense, identity, hash.
+
+    Short dictionaries, by a count of their keys, are broadcast, so that no mode shuffles all rows.
+    """
     out, dictionaries = df, {}
+    size = dictionary_bytes(df, columns if how == "dense" else [])
     for m, c in enumerate(columns, 1):
         if how == "identity":
             out = out.withColumn(f"{c}_id", F.col(c).cast("long"))
@@ -90,7 +106,8 @@ def encode(df: DataFrame, columns: list[str], how: str = "dense", small: int = S
             out = out.withColumn(f"{c}_id", F.abs(F.xxhash64(c) % F.lit(2**40)))
         else:
             d = dictionaries[m] = dictionary(df, c, small)
-            out = out.join(d.select(F.col("key").alias(c), F.col("idx").alias(f"{c}_id")), c)
+            ids = d.select(F.col("key").alias(c), F.col("idx").alias(f"{c}_id"))
+            out = out.join(F.broadcast(ids) if size[m - 1] <= BROADCAST_BYTES else ids, c)
     return out, dictionaries
 
 

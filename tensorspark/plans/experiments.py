@@ -16,6 +16,7 @@ from ..operators import kernel as K
 from ..operators import placement as P
 from ..operators import tensor as T
 from ..sources.catalog import DIALECT, TENSORS, tensor, tensor_sql, toy3
+from ..sources.store import Cut
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -46,7 +47,7 @@ def rows_cte(n: int, src: str = "t", keep: str = "x") -> str:
 # A: construction and structure
 for _name in (*TENSORS, *DIALECT):
     _ids = ", ".join(f"i{m}" for m in range(1, order_of(_name) + 1))
-    add(f"a1_build_{_name}", lambda s, d, n=_name: tensor(s, d, n).nz, with_t(_name, f"SELECT {_ids}, x FROM t"))
+    add(f"a1_build_{_name}", lambda s, d, n=_name: tensor(s, d, n, keep=False).nz, with_t(_name, f"SELECT {_ids}, x FROM t"))
     _dims = ", ".join(f"max(i{m}) + 1 AS dim{m}" for m in range(1, order_of(_name) + 1))
     _cells = " * ".join(f"CAST(max(i{m}) + 1 AS double)" for m in range(1, order_of(_name) + 1))
     add(f"a4_stats_{_name}", lambda s, d, n=_name: T.tensor_stats(tensor(s, d, n)), with_t(_name, f"SELECT count(*) AS nnz, {_dims}, {order_of(_name)} AS tensor_order, count(*) / ({_cells}) AS density FROM t"))
@@ -239,7 +240,7 @@ _METHODS: dict[str, tuple[Callable[..., P.Placement], Callable[[int], str], Call
 def _on(name: str, method: str, measure: Callable[[T.SparseTensor, P.Placement], DataFrame]) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
         t = tensor(s, d, name)
-        return measure(t, _METHODS[method][0](t, PARTS))
+        return measure(t, P.offline(_METHODS[method][0](t, PARTS), Cut(s).table))
 
     return run
 
@@ -273,7 +274,7 @@ for _method, (_place, _own, _touch) in _METHODS.items():
     _copies = "count(*)" if _method.startswith("fine") else "CAST(sum(len(list_distinct([w1, w2, w3]))) AS bigint)"
     add(f"m12_replication_{_method}", _on("words3", _method, P.replication), with_t("words3", f"SELECT count(*) AS nnz, {_copies} AS copies, 3 * count(*) AS matricized_copies FROM {'tp' if _method.startswith('fine') else 'wo'}", f"{_own(3)}, {_touch(3)}"))
     for _m in (1, 2, 3):
-        add(f"k_placed_{_method}_ratings3_mode{_m}", lambda s, d, f=_place, m=_m: P.placed_kernel(t := tensor(s, d, "ratings3"), f(t, 4), _test_factors(s, t), m), _kernel_sql("ratings3", _m))
+        add(f"k_placed_{_method}_ratings3_mode{_m}", lambda s, d, f=_place, m=_m: P.placed_kernel(t := tensor(s, d, "ratings3"), P.offline(f(t, 4), Cut(s).table), _test_factors(s, t), m), _kernel_sql("ratings3", _m))
 add("p_parts_fine_random", lambda s, d: P.place_random(tensor(s, d, "ratings3"), PARTS).nz_parts, with_t("ratings3", "SELECT i1, i2, i3, part FROM tp", _touched_fine(3)))
 add("m8_dual_fine_random", _on("words3", "fine_random", P.check_dual), with_t("words3", "SELECT CAST((SELECT sum(lam - 1) FROM (SELECT count(*) AS lam FROM tc GROUP BY mode, idx)) AS bigint) AS cut, (SELECT count(*) FROM o ANTI JOIN tc ON o.mode = tc.mode AND o.idx = tc.idx AND o.owner = tc.part) AS outside, (SELECT count(*) FROM ro) AS expand, (SELECT count(*) FROM ro) AS fold", f"{_OWN_RANDOM(3)}, {_touched_fine(3)}, {_ROUTES}"))
 add("m10_ops", lambda s, d: P.op_count(tensor(s, d, "ratings3")), with_t("ratings3", "SELECT nnz, fibers, 6 * nnz AS coordinate_ops, 3 * (nnz + fibers) AS columnwise_ops FROM (SELECT (SELECT count(*) FROM t) AS nnz, ((SELECT count(*) FROM (SELECT DISTINCT i2, i3 FROM t)) + (SELECT count(*) FROM (SELECT DISTINCT i1, i3 FROM t)) + (SELECT count(*) FROM (SELECT DISTINCT i1, i2 FROM t))) / 3 AS fibers)"))
@@ -326,8 +327,7 @@ add("w11_worked_example", _toy_sizes, "SELECT CAST(9 AS bigint) AS n_vertices, C
 def _hyper(s: SparkSession, d: str) -> DataFrame:
     """The fine hypergraph placement of words: complete, balanced, and with less volume than a random one."""
     t = tensor(s, d, "words3")
-    cut = D.Cut(s)
-    t = t.with_nz(cut(t.nz))
+    cut = Cut(s)
     p, q = H.place_fine_hyper(t, PARTS, rounds=1, cut=cut), P.place_random(t, PARTS)
     vol = [P.routes(t, x).count() for x in (p, q)]
     load = P.comp_load(t, p).filter("mode = 1").agg(F.max("load").alias("m"), F.sum("load").alias("n")).first()
@@ -341,8 +341,7 @@ add("p7_fine_hyper_certificate", _hyper, with_t("words3", f"SELECT (SELECT count
 def _coarse_hyper(single: bool) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
         t = tensor(s, d, "triples3")
-        cut = D.Cut(s)
-        t = t.with_nz(cut(t.nz))
+        cut = Cut(s)
         p = H.place_coarse_hyper(t, PARTS, single=single, rounds=1, cut=cut)
         return s.createDataFrame([(p.owners.count(), P.routes(t, p).count() <= P.routes(t, P.place_block(t, PARTS)).count())], "n_rows long, not_worse boolean")
 
@@ -390,9 +389,8 @@ add("m17_fit_rank1", lambda s, d: s.createDataFrame([(round(float(D.als_fit(tens
 
 def _als_configs(s: SparkSession, d: str) -> DataFrame:
     """Two sweeps of rank 4 under every method configuration: the same fit."""
-    cut = D.Cut(s)
+    cut = Cut(s)
     t = tensor(s, d, "market3")
-    t = T.SparseTensor(cut(t.nz), 3, t.shape)
     base = D.als_fit(t, 4, 2, None).history[-1][1]
     rows = []
     for name, place in (("coarse_block", P.place_block), ("fine_random", P.place_random)):

@@ -6,9 +6,13 @@ value x. Ids are the 0-based ranks of the sorted keys.
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..operators.tensor import SparseTensor, build_tensor, encode
+from .store import Cut
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 _SALES = "lineitem JOIN orders ON l_orderkey = o_orderkey"
@@ -58,18 +62,23 @@ def register_tables(spark: SparkSession, sf_dir: str, names=TABLES) -> None:
 
 
 def raw(spark: SparkSession, sf_dir: str, name: str) -> tuple[int, DataFrame]:
-    register_tables(spark, sf_dir)
     order, _, query = (TENSORS.get(name) or DIALECT[name])[:3]
+    register_tables(spark, sf_dir, [n for n in TABLES if re.search(rf"\b{n}\b", query)])
     return order, spark.sql(query)
 
 
-def tensor(spark: SparkSession, sf_dir: str, name: str) -> SparseTensor:
+def tensor(spark: SparkSession, sf_dir: str, name: str, keep: bool = True) -> SparseTensor:
+    """A named tensor. Keys and values are merged before they get ids, and stored once, as each mode's dictionary reads them again.
+
+    keep: the nonzeros are stored too, for methods that read them more than once.
+    """
     order, df = raw(spark, sf_dir, name)
-    keys = [f"k{m}" for m in range(1, order + 1)]
-    ids, dictionaries = encode(df.dropna(subset=[*keys, "x"]), keys)
-    t = build_tensor(ids, [f"{k}_id" for k in keys], "x")
+    keys, cut = [f"k{m}" for m in range(1, order + 1)], Cut(spark)
+    merged = cut.table(df.dropna(subset=[*keys, "x"]).groupBy(*keys).agg(F.sum(F.col("x").cast("double")).alias("x")))
+    ids, dictionaries = encode(merged, keys)
+    t = build_tensor(ids, [f"{k}_id" for k in keys], "x", agg=None)
     t.dictionaries = dictionaries
-    return t
+    return t.with_nz(cut.table(t.nz)) if keep else t
 
 
 def toy3(spark: SparkSession) -> SparseTensor:

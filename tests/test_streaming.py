@@ -11,7 +11,7 @@ def test_daily_windows_equal_the_batch_result(spark, tmp_path):
 
 
 def test_a_replayed_batch_changes_nothing(spark):
-    from tensorspark.operators.fit import Cut
+    from tensorspark.sources.store import Cut
     from tensorspark.sources.catalog import toy3
 
     Cut(spark)
