@@ -56,15 +56,20 @@ def gram_table(u: DataFrame) -> DataFrame:
     """r, s, g for r <= s, in one aggregate."""
     n = rank_of(u)
     pairs = [(r, s) for r in range(n) for s in range(r, n)]
-    one = u.agg(*(F.sum(F.col(f"u{r}") * F.col(f"u{s}")).alias(f"g{r}_{s}") for r, s in pairs))
-    return one.selectExpr(f"stack({len(pairs)}, {', '.join(f'{r}, {s}, g{r}_{s}' for r, s in pairs)}) as (r, s, g)")
+    return _gram_row(u, pairs).selectExpr(f"stack({len(pairs)}, {', '.join(f'{r}, {s}, g{r}_{s}' for r, s in pairs)}) as (r, s, g)")
+
+
+def _gram_row(u: DataFrame, pairs: list[tuple[int, int]]) -> DataFrame:
+    # As text: the plans of many short columns are then made in one call.
+    return u.groupBy().agg(*(F.expr(f"sum(u{r} * u{s}) as g{r}_{s}") for r, s in pairs))
 
 
 def gram(u: DataFrame) -> np.ndarray:
     n = rank_of(u)
     out = np.zeros((n, n))
-    for row in gram_table(u).collect():
-        out[row["r"], row["s"]] = out[row["s"], row["r"]] = row["g"] or 0.0
+    pairs = [(r, s) for r in range(n) for s in range(r, n)]
+    for (r, s), g in zip(pairs, _gram_row(u, pairs).first()):
+        out[r, s] = out[s, r] = g or 0.0
     return out
 
 
@@ -76,11 +81,16 @@ def pinv(v: np.ndarray, rcond: float = 1e-12) -> np.ndarray:
     return np.linalg.pinv(v, rcond=rcond, hermitian=True)
 
 
+def number(x: float) -> str:
+    """A double as SQL text; the shortest text that reads back as the same double."""
+    x = float(x)
+    return f"({x!r}D)" if np.isfinite(x) else f"double('{x}')"
+
+
 def apply_rows(m: DataFrame, right: np.ndarray) -> DataFrame:
     """Each row times an R x R matrix, whose entries become literals."""
     n = len(right)
-    cols = [reduce(lambda a, b: a + b, (F.col(f"u{r}") * float(right[r, s]) for r in range(n))).alias(f"u{s}") for s in range(n)]
-    return m.select("idx", *cols)
+    return m.selectExpr("idx", *(" + ".join(f"u{r} * {number(right[r, s])}" for r in range(n)) + f" as u{s}" for s in range(n)))
 
 
 def column_norms(u: DataFrame, norm: str = "l2") -> np.ndarray:
@@ -93,4 +103,4 @@ def column_norms(u: DataFrame, norm: str = "l2") -> np.ndarray:
 
 def normalize(u: DataFrame, norms: np.ndarray) -> DataFrame:
     """Columns divided by their norms; a zero column stays zero."""
-    return u.select("idx", *((F.col(f"u{r}") / (float(x) if x else 1.0)).alias(f"u{r}") for r, x in enumerate(norms)))
+    return u.selectExpr("idx", *(f"u{r} / {number(x if x else 1.0)} as u{r}" for r, x in enumerate(norms)))

@@ -131,8 +131,8 @@ def als_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float | None =
                 scale = np.sqrt(np.diag(g)) if norm == "l2" else np.ones(rank)
                 safe = np.where(scale > 0, scale, 1.0)
                 factors[m], grams[m], lambdas = normalize(raw, safe), g / np.outer(safe, safe), scale if norm == "l2" else np.ones(rank)
-            both = kern.join(raw.select("idx", *(F.col(f"u{r}").alias(f"w{r}") for r in range(rank))), "idx")
-            inner = float(both.agg(F.sum(reduce(lambda a, b: a + b, (F.col(f"u{r}") * F.col(f"w{r}") for r in range(rank))))).first()[0] or 0.0)
+            both = kern.join(raw.selectExpr("idx", *(f"u{r} as w{r}" for r in range(rank))), "idx")
+            inner = float(both.agg(F.expr("sum(" + " + ".join(f"u{r} * w{r}" for r in range(rank)) + ")")).first()[0] or 0.0)
             now = fit_value(norm2, inner, model_norm2(lambdas, grams))
             history.append((sweep, float(now), float(now - last) if last is not None else float("nan")))
             if tol is not None and last is not None and now - last < tol:

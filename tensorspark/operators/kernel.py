@@ -25,9 +25,9 @@ def gathered(nz: DataFrame, factors: dict[int, DataFrame], modes: list[int], hin
     rank = rank_of(next(iter(factors.values())))
     out = nz
     for m in modes:
-        f = factors[m].select(F.col("idx").alias(f"i{m}"), *(F.col(f"u{r}").alias(f"f{m}_{r}") for r in range(rank)))
+        f = factors[m].selectExpr(f"idx as i{m}", *(f"u{r} as f{m}_{r}" for r in range(rank)))
         out = out.join(f.hint(hint) if hint else f, f"i{m}")
-    return out, [reduce(lambda a, b: a * b, (F.col(f"f{m}_{r}") for m in modes), F.col("x")) for r in range(rank)]
+    return out, [F.expr(" * ".join(["x", *(f"f{m}_{r}" for m in modes)])) for r in range(rank)]
 
 
 def choose(t: SparseTensor, mode: int, rank: int, nnz: int | None = None, fibers: int | None = None) -> str:
