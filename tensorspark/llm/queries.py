@@ -58,7 +58,7 @@ def op8_forest_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_repeated_units(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return repeats.repeated_runs(table(spark, sf_dir, "documents"))
+    return repeats.repeated_parts(table(spark, sf_dir, "documents"))
 
 
 def op10_disclosure_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

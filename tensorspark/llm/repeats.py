@@ -1,9 +1,15 @@
-"""Substring deduplication by hashing lines, paragraphs or sentences of lines.
+"""Substring deduplication by hashing lines, paragraphs, sentences of lines and word windows.
 
 Units are normalised and hashed (128 bits); digests are grouped over all documents;
 a digest's first document, by doc_id, keeps it, and every later unit with that
 digest is a repeat, in its own document as well. Neighbouring repeats make a
-run with the original offsets; runs of enough words are removed.
+run with the original offsets. Every repeated line, paragraph and window of WINDOW
+words counts, however short the line; repeated sentences count from 25 words a run.
+
+Windows start at every word. Each one selects the least of its hashed GRAM-word
+parts, by its content alone, so equal windows select equal parts. Neighbouring
+windows with one selected part are hashed as one span first; only where a part has
+several spans are the windows of each span's first place hashed one by one.
 """
 
 from __future__ import annotations
@@ -18,8 +24,10 @@ from pyspark.sql import functions as F
 
 from .base import row_groups, stored, texts_of
 
+WINDOW, GRAM = 50, 16
+LINE, PARAGRAPH, SENTENCE, SPAN = 1, 2, 4, 8
 #: Where a unit ends. A passage put into a line still has whole sentences of its own.
-UNITS = {"line": re.compile(r"[^\n]+"), "paragraph": re.compile(r"(?s)(?:(?!\n[\x20\t]*\n).)+"), "sentence": re.compile(r"[^\n.!?]*(?:[.!?]+(?![\s.!?])[^\n.!?]*)*[.!?]*")}
+UNITS = {"line": re.compile(r"[^\n]+"), "paragraph": re.compile(r"[^\n]+(?:\n(?![\x20\t]*\n)[^\n]+)*"), "sentence": re.compile(r"[^\n.!?]*(?:[.!?]+(?![\s.!?])[^\n.!?]*)*[.!?]*")}
 
 
 def split_units(text: str, unit: str) -> list[tuple[int, int]]:
@@ -78,6 +86,197 @@ def repeated_runs(docs: DataFrame, unit: str = "sentence", min_words: int = 25)
     return out.filter(F.col("n_words") >= min_words).select("doc_id", F.col("start").cast("long").alias("start"), F.col("end").cast("long").alias("end"), "n_units", "n_words", "keep_id")
 
 
+class _WordHashes(dict):
+    def __missing__(self, word: str) -> int:
+        if len(self) >= 200_000:
+            self.clear()
+        self[word] = h = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
+_SPACES = np.array([chr(i).isspace() for i in range(0x3001)])
+
+
+def word_offsets(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends in code points of the words that str.split() gives."""
+    points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
+    inside = np.zeros(len(points) + 2, np.int8)
+    inside[1:-1] = ~_SPACES[np.minimum(points, 0x3000)] | (points > 0x3000)
+    edge = np.diff(inside)
+    return np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+
+
+def _mix(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(31))
+
+
+def _rolled(h: np.ndarray, n: int, base: int) -> np.ndarray:
+    """A polynomial of every n hashes in a row, from those of powers of two."""
+    out, done, size, now = None, 0, 1, h
+    while True:
+        times = np.uint64(pow(base, size, 1 << 64))
+        if n & size:
+            out = now if out is None else out[: len(now) - done] * times + now[done:] if done < len(now) else h[:0]
+            done += size
+        if 2 * size > n:
+            return out[: max(0, len(h) - n + 1)]
+        now = now[:-size] * times + now[size:]
+        size *= 2
+
+
+def window_hashes(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """128 bits for the WINDOW words from each word on, in two halves."""
+    return _mix(_rolled(h, WINDOW, 0x9E3779B97F4A7C17)), _mix(_rolled(_mix(h), WINDOW, 0xD1342543DE82EF97))
+
+
+def _selected(grams: np.ndarray) -> np.ndarray:
+    """For each window the place of its least part, the leftmost of equal ones."""
+    wide = WINDOW - GRAM + 1
+    key = (grams & ~np.uint64((1 << 28) - 1)) | np.arange(len(grams), dtype=np.uint64)
+    size = 1
+    least = key
+    while 2 * size <= wide:
+        least = np.minimum(least[:-size], least[size:])
+        size *= 2
+    rest = wide - size
+    least = np.minimum(least[: len(least) - rest], least[rest:])
+    return (least & np.uint64((1 << 28) - 1)).astype(np.int64)
+
+
+def spans_of(words: list[np.ndarray]) -> pd.DataFrame:
+    """doc (place in the list), w0, w1, a, h1, h2: windows in a row that select one part, for hashed words of documents."""
+    length = np.array([len(w) for w in words], np.int64)
+    h = np.concatenate([*words, np.zeros(0, np.uint64)])
+    if len(h) < WINDOW:
+        return pd.DataFrame({k: np.zeros(0, np.int64) for k in ("doc", "w0", "w1", "a", "h1", "h2")})
+    doc, begin = np.repeat(np.arange(len(words)), length), np.repeat(np.cumsum(length) - length, length)
+    at = np.flatnonzero(np.arange(len(h)) - begin + WINDOW <= length[doc])
+    grams = _mix(_rolled(h, GRAM, 0x2545F4914F6CDD1D))
+    part = _selected(grams)[at]
+    cut = np.flatnonzero(np.diff(part, prepend=-1) != 0)
+    first, last = at[cut], at[np.append(cut[1:], len(at))[: len(cut)] - 1]
+    g1, g2 = window_hashes(h)
+    wide = (last - first).astype(np.uint64)
+    h1, h2 = (_mix(g[first] + _mix(g[last] + wide)) for g in (g1, g2))
+    out = {"doc": doc[first], "w0": first - begin[first], "w1": last - begin[first] + WINDOW}
+    return pd.DataFrame(out | {"a": grams[part[cut]].view(np.int64), "h1": h1.view(np.int64), "h2": h2.view(np.int64)})
+
+
+_PARTS = "doc_id long, kinds int, again int, n int, w0 int, w1 int, start int, end int, a long, h1 long, h2 long"
+
+
+def parts_of(docs: DataFrame) -> DataFrame:
+    """All units and spans of windows: kinds and again (kinds in which it was seen before in the document) are sums of LINE to SPAN, n is a sentence's place, w0 and w1 count words."""
+
+    def run(frames):
+        memo = _WordHashes()
+        for pdf in row_groups(frames, 128):
+            ids, units, hashed, offsets = pdf["doc_id"].to_numpy(), [], [], []
+            digests = bytearray()
+            for doc, text in enumerate(texts_of(pdf)):
+                words = text.lower().split()
+                hashed.append(np.fromiter(map(memo.__getitem__, words), np.uint64, len(words)))
+                offsets.append(word_offsets(text))
+                kinds: dict[tuple[int, int], list[int]] = {}
+                for kind, unit in ((LINE, "line"), (PARAGRAPH, "paragraph"), (SENTENCE, "sentence")):
+                    for n, span in enumerate(split_units(text, unit)):
+                        k = kinds.setdefault(span, [0, -1])
+                        k[0] += kind
+                        k[1] = n if kind == SENTENCE else k[1]
+                seen: dict[bytes, int] = {}
+                spans = sorted(kinds)
+                w0, w1 = (np.searchsorted(offsets[-1][0], [x[i] for x in spans]) for i in (0, 1))
+                for (a, b), i, j in zip(spans, w0.tolist(), w1.tolist()):
+                    digest = xxhash.xxh3_128_digest(" ".join(words[i:j]))
+                    kind, n = kinds[a, b]
+                    before = seen.get(digest, 0)
+                    units.append((doc, kind, before & kind, n, i, j, a, b, 0))
+                    seen[digest] = before | kind
+                    digests += digest
+            out = pd.DataFrame(units, columns=["doc", "kinds", "again", "n", "w0", "w1", "start", "end", "a"], dtype="int64")
+            h = np.frombuffer(bytes(digests), "<i8").reshape(-1, 2)
+            out["h1"], out["h2"] = h[:, 0], h[:, 1]
+            spans = spans_of(hashed)
+            if len(spans):
+                begin = np.cumsum([0, *(len(x) for x in hashed)])[spans["doc"]]
+                starts, ends = (np.concatenate([x[i] for x in offsets]) for i in (0, 1))
+                spans["start"], spans["end"] = starts[begin + spans["w0"]], ends[begin + spans["w1"] - 1]
+                spans["kinds"], spans["n"] = SPAN, -1
+                spans["again"] = np.where(spans.duplicated(["doc", "h1", "h2"]), SPAN, 0)
+                out = pd.concat([out, spans])
+            out.insert(0, "doc_id", ids[out["doc"].to_numpy(np.int64)])
+            yield out[[c.split()[0] for c in _PARTS.split(", ")]]
+
+    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
+    return src.mapInPandas(run, _PARTS)
+
+
+def _windows_at(docs: DataFrame, places: DataFrame) -> DataFrame:
+    """doc_id, w0, start, end, h1, h2 of every window in the spans (doc_id, w0, w1)."""
+
+    def run(frames):
+        memo = _WordHashes()
+        for pdf in row_groups(frames, 128):
+            got = []
+            for doc, text, spans in zip(pdf["doc_id"].tolist(), texts_of(pdf), pdf["spans"].tolist()):
+                words = text.lower().split()
+                h = np.fromiter(map(memo.__getitem__, words), np.uint64, len(words))
+                if len(h) < WINDOW:
+                    continue
+                at = np.unique(np.concatenate([np.arange(x["w0"], x["w1"] - WINDOW + 1) for x in spans]))
+                at = at[at + WINDOW <= len(h)]
+                g1, g2 = window_hashes(h)
+                starts, ends = word_offsets(text)
+                got.append(pd.DataFrame({"doc_id": doc, "w0": at, "start": starts[at], "end": ends[at + WINDOW - 1], "h1": g1[at].view(np.int64), "h2": g2[at].view(np.int64)}))
+            if got:
+                yield pd.concat(got)
+
+    by_doc = places.groupBy("doc_id").agg(F.collect_list(F.struct("w0", "w1")).alias("spans"))
+    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
+    return src.join(by_doc, "doc_id").mapInPandas(run, "doc_id long, w0 int, start int, end int, h1 long, h2 long")
+
+
+def repeated_parts(docs: DataFrame, min_words: int = 25) -> DataFrame:
+    """One row per removed run: doc_id, start, end, n_units, n_words, keep_id.
+
+    A run is made of all repeated lines, paragraphs and windows that overlap or
+    follow each other, and of repeated sentences with min_words words together.
+    n_units counts what it was made of; the rest is as in repeated_runs.
+    """
+    parts = stored(parts_of(docs), "parts")
+    kinds = {"line": LINE, "paragraph": PARAGRAPH, "sentence": SENTENCE, "span": SPAN}
+    has = lambda c, k: F.col(c).bitwiseAND(k) != 0
+    first = parts.groupBy("h1", "h2").agg(*(F.min(F.when(has("kinds", k), F.col("doc_id"))).alias(name) for name, k in kinds.items()), F.count("*").alias("times"))
+    first = stored(first.filter("times > 1").drop("times"), "firsts")  # read anew, so that the join may split a digest with very many units
+    hits = parts.join(first, ["h1", "h2"])
+    keeps = [F.when(has("kinds", k) & (has("again", k) | (F.col("doc_id") > F.col(name))), F.col(name)) for name, k in kinds.items()]
+    whole = F.least(keeps[0], keeps[1], keeps[3])
+    hits = stored(hits.select("doc_id", "n", "w0", "w1", "start", "end", whole.alias("keep_id"), keeps[2].alias("sentence")).filter("keep_id is not null or sentence is not null"), "hits")
+
+    said = hits.filter("sentence is not null").groupBy("doc_id", "n", "w0", "w1", "start", "end").agg(F.min("sentence").alias("keep_id"))
+    run = F.col("n") - F.row_number().over(Window.partitionBy("doc_id").orderBy("n", "start"))
+    said = said.withColumn("run", run).withColumn("size", F.col("w1") - F.col("w0")).groupBy("doc_id", "run").agg(F.min("w0").alias("w0"), F.max("w1").alias("w1"), F.min("start").alias("start"), F.max("end").alias("end"), F.sum("size").alias("words"), F.min("keep_id").alias("keep_id"))
+
+    heads = parts.filter(has("kinds", SPAN)).groupBy("a", "h1", "h2").agg(F.min(F.struct("doc_id", "w0", "w1")).alias("place"))
+    heads = stored(heads.select("a", "place.*"), "heads")
+    several = heads.groupBy("a").count().filter("count > 1").select("a")
+    windows = stored(_windows_at(docs, heads.join(several, "a", "left_semi").select("doc_id", "w0", "w1")), "windows")
+    least = windows.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "w0")).alias("place"), F.count("*").alias("times")).filter("times > 1")
+    later = windows.join(stored(least.select("h1", "h2", "place"), "first-windows"), ["h1", "h2"]).filter(F.struct("doc_id", "w0") != F.col("place"))
+    later = later.select("doc_id", "w0", (F.col("w0") + WINDOW).alias("w1"), "start", "end", F.col("place.doc_id").alias("keep_id"))
+
+    columns = ["doc_id", "w0", "w1", "start", "end", "keep_id"]
+    marks = hits.filter("keep_id is not null").select(*columns).unionByName(said.filter(F.col("words") >= min_words).select(*columns)).unionByName(later.select(*columns))
+    marks = marks.groupBy("doc_id", "w0", "w1", "start", "end").agg(F.min("keep_id").alias("keep_id"))
+    order = Window.partitionBy("doc_id").orderBy("w0", "w1", "start", "end")
+    reached = F.max("w1").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    marks = marks.withColumn("fresh", F.when(F.col("w0") <= reached, 0).otherwise(1)).withColumn("run", F.sum("fresh").over(order))
+    out = marks.groupBy("doc_id", "run").agg(F.min("start").cast("long").alias("start"), F.max("end").cast("long").alias("end"), F.count("*").alias("n_units"), (F.max("w1") - F.min("w0")).cast("long").alias("n_words"), F.min("keep_id").alias("keep_id"))
+    return out.drop("run")
+
+
 def remove_runs(docs: DataFrame, runs: DataFrame) -> DataFrame:
     """Documents with the runs cut out of text and a column removed: array of (start, end) in the original."""
     cuts = runs.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("__cuts"))

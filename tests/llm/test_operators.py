@@ -241,6 +241,42 @@ def test_op9_cuts_keep_offsets(spark):
     assert out[1]["removed"] is None and "Thirteen" not in out[2]["text"] and "Bye now" in out[2]["text"]
 
 
+def repeated_words(texts, size):
+    """Per document, the words of later copies of whole lines and paragraphs and of every window of so many words."""
+    seen, out = {"line": set(), "paragraph": set(), "window": set()}, {}
+    for doc in sorted(texts):
+        words = [(m.group().lower(), *m.span()) for m in re.finditer(r"\S+", texts[doc])]
+        out[doc], mine = set(), []
+        units = [("window", words[i : i + size]) for i in range(len(words) - size + 1)]
+        units += [(u, [w for w in words if a <= w[1] < b]) for u in ("line", "paragraph") for a, b in repeats.split_units(texts[doc], u)]
+        for kind, unit in units:
+            body = " ".join(w[0] for w in unit)
+            if body in seen[kind]:
+                out[doc] |= {w[1] for w in unit}
+            seen[kind].add(body)
+    return out
+
+
+def test_op9_every_line_and_every_passage(spark, docs, texts, odd, empty):
+    rng = np.random.default_rng(9)
+    prose = lambda n: " ".join(rng.choice([f"w{i}" for i in range(300)], n))
+    passage = prose(51)
+    made = {10**6 + k: f"Menu {k % 3}\n{prose(40)} {passage} {prose(int(rng.integers(0, 60)))}\nMenu {k % 3}\n\n{prose(9)}" for k in range(30)}
+    made |= {10**6 + 40 + k: f"{prose(k)} {' '.join(passage.split()[:50])} {prose(30)}" for k in range(9)} | {2 * 10**6: "x " * 300, 2 * 10**6 + 1: "\u3000x \u0130 " * 120 + "x\x1cy " * 90}
+    some = {k: texts[k] for k in sorted(texts)} | made
+    df = spark.createDataFrame(list(some.items()), "doc_id long, text string")
+    rows = repeats.repeated_parts(df, min_words=10**9).collect()
+    got = {k: set() for k in some}
+    for r in rows:
+        inside = {r["start"] + m.start() for m in re.finditer(r"\S+", some[r["doc_id"]][r["start"] : r["end"]])}
+        assert len(inside) == r["n_words"] and not got[r["doc_id"]] & inside
+        got[r["doc_id"]] |= inside
+    assert got == repeated_words(some, repeats.WINDOW) and got[10**6 + 29]
+    runs = {(r["doc_id"], x) for r in repeats.repeated_runs(df).collect() for x in range(r["start"], r["end"])}
+    assert runs <= {(r["doc_id"], x) for r in repeats.repeated_parts(df).collect() for x in range(r["start"], r["end"])}
+    assert repeats.repeated_parts(odd).count() >= 0 and repeats.repeated_parts(empty).count() == 0
+
+
 SPANS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
