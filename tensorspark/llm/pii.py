@@ -4,8 +4,8 @@ Matches of the patterns are the protected entities. Over the whole corpus, how
 often a term stands near entities of a kind is set against how often it stands
 anywhere: the share of its occurrences near one is the probability with which it
 discloses the entity, and the logarithm of that share over the base rate is its
-pointwise mutual information. A term above both thresholds is generalised where it
-stands near an entity.
+pointwise mutual information. A term above both thresholds is generalised wherever
+it stands, in documents without an entity as well.
 """
 
 from __future__ import annotations
@@ -99,22 +99,35 @@ _NEAR = "array<struct<kind: string, term: string, start: int, end: int>>"
 
 
 def entities(docs: DataFrame, reach: int) -> DataFrame:
-    """doc_id, counts, base_spans, base_sha256 and the terms near each entity, for every row."""
+    """near, the terms near each entity, for every row that has some."""
 
     def run(frames):
         for pdf in row_groups(frames):
             rows = []
             for t in texts_of(pdf):
                 spans = base_spans(t)
-                text = joined(spans)
-                near = [dict(zip(("kind", "term", "start", "end"), x)) for x in nearby(t, spans, reach)] if spans else None
-                rows.append((*(sum(s[0] == k for s in spans) for k in KINDS), text, hashlib.sha256(text.encode()).hexdigest(), near or None))
-            out = pd.DataFrame(rows, columns=[*(f"n_{k}" for k in KINDS), "base_spans", "base_sha256", "near"])
-            out.insert(0, "doc_id", pdf["doc_id"].to_numpy())
-            yield out
-
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return src.mapInPandas(run, f"doc_id long, {', '.join(f'n_{k} long' for k in KINDS)}, base_spans string, base_sha256 string, near {_NEAR}")
+                near = nearby(t, spans, reach) if spans else None
+                if near:
+                    rows.append(([dict(zip(("kind", "term", "start", "end"), x)) for x in near],))
+            yield pd.DataFrame(rows, columns=["near"])
+
+    return docs.select("text").mapInPandas(run, f"near {_NEAR}")
+
+
+def term_spans(text: str, base: list[tuple[str, int, int]], terms) -> list[tuple[str, int, int]]:
+    """All occurrences of the terms outside the base matches, by start."""
+    if not terms or not any(w.lower() in terms for w in set(_TERM.findall(text))):
+        return []
+    taken, at, out = sorted((a, b) for _, a, b in base), 0, []
+    reached = 0  # the furthest end of the base matches that start before the term does
+    for m in _TERM.finditer(text):
+        a, b = m.span()
+        while at < len(taken) and taken[at][0] < b:
+            reached = max(reached, taken[at][1])
+            at += 1
+        if reached <= a and m.group().lower() in terms:
+            out.append(("term", a, b))
+    return out
 
 
 def disclosure(docs: DataFrame, found: DataFrame, support: int = 5, share: float = 0.5, bits: float = 3.0) -> DataFrame:
@@ -133,23 +146,59 @@ def disclosure(docs: DataFrame, found: DataFrame, support: int = 5, share: float
     return scored.filter((F.col("p_disclose") >= share) & (F.col("pmi") >= bits)).select("kind", "term", "near", "occurs", "p_disclose", "pmi")
 
 
-def personal_data(docs: DataFrame, reach: int = 6, support: int = 5, share: float = 0.5, bits: float = 3.0) -> DataFrame:
-    """One row per document: doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_term.
+#: Terms that are sent to every task: of at most reach * 32 characters each, so 15 MB at most by default.
+BROADCAST_TERMS = 20_000
+
+
+def with_terms(docs: DataFrame, flagged: DataFrame, most: int = BROADCAST_TERMS) -> tuple[DataFrame, frozenset[str]]:
+    """docs with __terms, the flagged terms of each text, and the ones that hold for all rows; one of both is empty.
 
-    spans holds the base matches by kind, then the disclosing terms (kind term), each
-    by start. A null text counts as empty: no spans, an empty string, the digest of
-    an empty string. Repeated rows are counted each and get the same spans.
+    Beyond `most` terms the distinct terms of each text are joined with the flagged
+    ones, by the text's digest, as ids may be missing or repeated.
     """
+    terms = [r["term"] for r in flagged.limit(most + 1).collect()]
+    if len(terms) <= most:
+        return docs.withColumn("__terms", F.lit(None).cast("array<string>")), frozenset(terms)
+
+    def run(frames):
+        for pdf in row_groups(frames):
+            rows = [(k, w) for k, t in zip(pdf["__key"].tolist(), texts_of(pdf)) for w in {w.lower() for w in _TERM.findall(t)}]
+            yield pd.DataFrame(rows, columns=["__key", "term"])
+
+    keyed = docs.withColumn("__key", F.sha2(F.col("text").cast("binary"), 256))
+    said = keyed.filter("text is not null").select("__key", "text").mapInPandas(run, "__key string, term string").join(flagged, "term", "left_semi")
+    said = stored(said.groupBy("__key").agg(F.collect_set("term").alias("__terms")), "terms")
+    return keyed.join(said, "__key", "left").drop("__key"), frozenset()
+
+
+def flagged_terms(docs: DataFrame, reach: int, support: int, share: float, bits: float) -> DataFrame:
     found = stored(entities(docs, reach), "entities")
-    flagged = disclosure(docs, found, support, share, bits).select("kind", "term")
-    hits = found.filter("near is not null").select("doc_id", F.inline("near")).join(flagged, ["kind", "term"])
-    by_doc = hits.groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("start", "end"))).alias("terms"))
-    counts = ["doc_id", *(f"n_{k}" for k in KINDS), "base_sha256"]
-    plain = found.filter("near is null").select(*counts, F.col("base_spans").alias("spans"), F.lit(0).cast("long").alias("n_term"))
-    rich = found.filter("near is not null").join(by_doc, "doc_id", "left")
-    text = F.array_join(F.transform("terms", lambda t: F.concat(F.lit("term:"), t["start"].cast("string"), F.lit(":"), t["end"].cast("string"))), ",")
-    rich = rich.select(*counts, F.when(F.col("terms").isNull(), F.col("base_spans")).otherwise(F.concat_ws(",", "base_spans", text)).alias("spans"), F.coalesce(F.size("terms"), F.lit(0)).cast("long").alias("n_term"))
-    return plain.unionByName(rich.withColumn("n_term", F.greatest("n_term", F.lit(0).cast("long"))))
+    return stored(disclosure(docs, found, support, share, bits).select("term").distinct(), "flagged")
+
+
+def personal_data(docs: DataFrame, reach: int = 6, support: int = 5, share: float = 0.5, bits: float = 3.0, most: int = BROADCAST_TERMS) -> DataFrame:
+    """One row per document: doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_term.
+
+    spans holds the base matches by kind, then all occurrences of disclosing terms
+    (kind term), each by start. A null text counts as empty: no spans, an empty
+    string, the digest of an empty string. Repeated rows are counted each and get
+    the same spans.
+    """
+    src, everywhere = with_terms(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), flagged_terms(docs, reach, support, share, bits), most)
+
+    def run(frames):
+        for pdf in row_groups(frames):
+            rows = []
+            for t, own in zip(texts_of(pdf), pdf["__terms"].tolist()):
+                base = base_spans(t)
+                terms = term_spans(t, base, everywhere if own is None else frozenset(own))
+                text = joined(base)
+                rows.append((*(sum(x[0] == k for x in base) for k in KINDS), hashlib.sha256(text.encode()).hexdigest(), joined([*base, *terms]), len(terms)))
+            out = pd.DataFrame(rows, columns=[*(f"n_{k}" for k in KINDS), "base_sha256", "spans", "n_term"])
+            out.insert(0, "doc_id", pdf["doc_id"].to_numpy())
+            yield out
+
+    return src.mapInPandas(run, f"doc_id long, {', '.join(f'n_{k} long' for k in KINDS)}, base_sha256 string, spans string, n_term long")
 
 
 def replace_spans(text: str, spans: str, names: dict[str, str] | None = None) -> str:

@@ -307,6 +307,19 @@ def test_op10_disclosing_terms(spark, odd, empty):
     assert pii.personal_data(odd).count() == len(ODD) and pii.personal_data(empty).count() == 0 and pii.sanitise(odd).columns == odd.columns
 
 
+def test_op10_terms_are_marked_wherever_they_stand(spark):
+    rows = [(i, f"Please ask Zanzibar at agent{i}@mail.example.com about the ordinary weather today") for i in range(12)]
+    rows += [(100 + i, "ordinary weather today about the please ask things " * 3) for i in range(200)]
+    rows += [(400, "zanzibar told things, ZANZIBAR. Zanzibars do not"), (401, f"agent1@mail.example.com {'ordinary things ' * 40}Zanzibar"), (402, "write to zanzibar@mail.example.com")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r for r in pii.personal_data(df).collect()}
+    assert got[400]["spans"] == "term:0:8,term:22:30" and got[400]["n_term"] == 2 and got[400]["n_email"] == 0
+    at = rows[-2][1].index("Zanzibar")
+    assert got[401]["spans"].endswith(f",term:{at}:{at + 8}") and got[402]["n_term"] == 0
+    assert {r["doc_id"]: r for r in pii.personal_data(df, most=0).collect()} == got
+    assert "zanzibar" not in {r["doc_id"]: r["text"] for r in pii.sanitise(df).collect()}[400].lower().replace("zanzibars", "")
+
+
 def test_pipeline_keeps_each_group_once(spark):
     import corpus_pipeline
 
