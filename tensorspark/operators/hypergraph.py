@@ -161,40 +161,38 @@ def refine(t: SparseTensor, parts_of: DataFrame, parts: int, eps: float = 0.05,
     return best
 
 
-def assign_rows_exact(lists: pd.DataFrame, parts: int, eps: float) -> pd.DataFrame:
-    """One mode's rows (idx, parts): by falling connectivity to the least loaded of their parts, unless it is overloaded, else to the least loaded of all."""
-    load = np.zeros(parts, int)
-    limit = (1 + eps) * len(lists) / parts
-    owner = {}
-    order = sorted(range(len(lists)), key=lambda k: (-len(lists["parts"].iloc[k]), lists["idx"].iloc[k]))
-    for k in order:
-        here = sorted(lists["parts"].iloc[k])
-        p = min(here, key=lambda q: (load[q], q))
-        if load[p] + 1 > max(limit, 1):
-            p = int(np.argmin(load))
-        load[p] += 1
-        owner[lists["idx"].iloc[k]] = p
-    return pd.DataFrame({"idx": list(owner), "owner": list(owner.values())})
-
-
-#: Rows of one mode that the exact assignment may take into one task.
-EXACT_ROWS = 2_000_000
-
-
-def assign_rows(t: SparseTensor, nz_parts: DataFrame, parts: int, eps: float = 0.05, how: str = "auto") -> DataFrame:
-    """mode, idx, owner. exact: a greedy pass for each mode in one task; waves: hashed choice in the connectivity set."""
+def take_part(load: np.ndarray, here: list[int], limit: float) -> int:
+    """The least loaded of a row's parts, unless it is overloaded, else the least loaded of all; its load grows."""
+    p = min(here, key=lambda q: (load[q], q))
+    if load[p] + 1 > max(limit, 1):
+        p = int(np.argmin(load))
+    load[p] += 1
+    return p
+
+
+def assign_rows(t: SparseTensor, nz_parts: DataFrame, parts: int, eps: float = 0.05, how: str = "greedy") -> DataFrame:
+    """mode, idx, owner. greedy (also exact): a mode's rows by falling connectivity; waves: hashed choice in the connectivity set.
+
+    The greedy pass reads the rows of a mode sorted, in batches, and holds only the
+    parts' loads, so it is the same for all sizes; each mode takes one task.
+    """
+    if how not in ("greedy", "auto", "exact", "waves"):
+        raise ValueError(how)
     rows = ", ".join(f"{m}, i{m}" for m in t.modes)
     sets = nz_parts.selectExpr("part", f"stack({t.order}, {rows}) as (mode, idx)").groupBy("mode", "idx").agg(F.array_sort(F.collect_set("part")).alias("parts"))
-    if how == "auto":
-        how = "exact" if max(t.shape) <= EXACT_ROWS else "waves"
     if how == "waves":
         pick = F.element_at("parts", (lcg(F.col("mode"), F.col("idx")) % F.size("parts") + 1).cast("int"))
         return sets.select("mode", "idx", pick.cast("int").alias("owner"))
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        return assign_rows_exact(pdf, parts, eps).assign(mode=pdf["mode"].iloc[0])[["mode", "idx", "owner"]]
+    def run(frames):
+        loads: dict[int, np.ndarray] = {}
+        for pdf in frames:
+            owner = [take_part(loads.setdefault(m, np.zeros(parts, int)), here.tolist(), (1 + eps) * n / parts) for m, here, n in zip(pdf["mode"], pdf["parts"], pdf["n"])]
+            yield pd.DataFrame({"mode": pdf["mode"], "idx": pdf["idx"], "owner": owner})
 
-    return sets.groupBy("mode").applyInPandas(run, "mode int, idx long, owner int")
+    n = sets.groupBy("mode").agg(F.count("*").alias("n"))  # a row for each mode
+    dealt = sets.join(F.broadcast(n), "mode").repartition(t.order, "mode").sortWithinPartitions("mode", F.size("parts").desc(), "idx")
+    return dealt.mapInPandas(run, "mode int, idx long, owner int")
 
 
 def place_fine_hyper(t: SparseTensor, parts: int, eps: float = 0.05, rounds: int = 2, cut=None) -> Placement:

@@ -362,6 +362,18 @@ def _waves(s: SparkSession, d: str) -> DataFrame:
 
 add("p10_rows_in_connectivity", _waves, with_t("triples3", "SELECT CAST(sum(lam - 1) AS bigint) AS cut, CAST(0 AS bigint) AS outside, CAST(sum(lam - 1) AS bigint) AS expand FROM (SELECT count(*) AS lam FROM tc GROUP BY mode, idx)", _touched_fine(3)))
 
+
+def _greedy(s: SparkSession, d: str) -> DataFrame:
+    """Greedy row assignment on a random placement: every row has an owner, and no part more rows of a mode than the limit or the ceiling of the mean."""
+    t = tensor(s, d, "triples3")
+    load = H.assign_rows(t, P.place_random(t, PARTS).nz_parts, PARTS, eps=0.05).groupBy("mode", "owner").agg(F.count("*").alias("n"))
+    got = load.groupBy("mode").agg(F.sum("n").alias("n_rows"), F.max("n").alias("most"))
+    most = F.greatest(F.floor(F.col("n_rows") * 1.05 / PARTS), F.ceil(F.col("n_rows") / PARTS))
+    return got.select("mode", "n_rows", (F.col("most") <= most).alias("balanced"))
+
+
+add("p10_greedy_rows", _greedy, with_t("triples3", f"SELECT mode, count(*) AS n_rows, true AS balanced FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)})) GROUP BY mode"))
+
 # D: fits. One sweep of rank one from test factors, in closed form.
 _u = lambda m, i: A.test_value_sql(m, 0, i)
 _ALS1 = (

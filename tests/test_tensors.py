@@ -112,6 +112,29 @@ def test_rows_go_to_parts_that_hold_their_nonzeros(case):
     assert got["outside"] == 0 and got["cut"] == got["fold"] == got["expand"]
 
 
+def test_rows_are_assigned_greedily_at_any_size(spark, case, monkeypatch):
+    _, t, _, _ = case
+    monkeypatch.setattr(H, "EXACT_ROWS", 0, raising=False)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 3)
+    try:
+        nz = P.place_random(t, 3).nz_parts
+        got = {(r["mode"], r["idx"]): r["owner"] for r in H.assign_rows(t, nz, 3).collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    rows, want = nz.collect(), {}
+    for m in t.modes:
+        sets = {}
+        for r in rows:
+            sets.setdefault(r[f"i{m}"], set()).add(r["part"])
+        load = [0, 0, 0]
+        for i in sorted(sets, key=lambda i: (-len(sets[i]), i)):
+            p = min(sorted(sets[i]), key=lambda q: load[q])
+            p = load.index(min(load)) if load[p] + 1 > max(1.05 * len(sets) / 3, 1) else p
+            load[p] += 1
+            want[m, i] = p
+    assert got == want
+
+
 def test_partitioner_keeps_all_and_is_not_worse(case):
     _, t, _, _ = case
     p = H.place_fine_hyper(t, 3, rounds=1)
