@@ -215,24 +215,23 @@ def replace_spans(text: str, spans: str, names: dict[str, str] | None = None) ->
     return "".join([*out, text[at:]])
 
 
-def sanitise(docs: DataFrame, broadcast_rows: int = 200_000, **options) -> DataFrame:
+def sanitise(docs: DataFrame, reach: int = 6, support: int = 5, share: float = 0.5, bits: float = 3.0, most: int = BROADCAST_TERMS) -> DataFrame:
     """Documents with personal data and disclosing terms generalised in text; n_chars follows; all their columns.
 
-    The changed documents' spans are broadcast where they are few, by count, and
-    joined by shuffle beyond that.
+    Texts are changed in the pass that finds the spans, whatever their doc_id.
     """
-    spans = stored(personal_data(docs, **options).filter("spans <> ''").select("doc_id", F.col("spans").alias("__spans")).dropDuplicates(["doc_id"]), "spans")
+    src, everywhere = with_terms(docs, flagged_terms(docs, reach, support, share, bits), most)
 
     @F.pandas_udf("string")
-    def replaced(text: pd.Series, found: pd.Series) -> pd.Series:
-        return pd.Series([t if s is None or t is None else replace_spans(t, s) for t, s in zip(text, found)], dtype=object)
-
-    small = spans.limit(broadcast_rows + 1).count() <= broadcast_rows
-    got = docs.join(F.broadcast(spans) if small else spans, "doc_id", "left")
-    hit = F.col("__spans").isNotNull()
-    new = {"text": F.when(hit, replaced("text", "__spans")).otherwise(F.col("text"))}
-    out = got.withColumn("__text", new["text"])
-    columns = [F.col("__text").alias("text") if c == "text" else F.when(hit, F.length("__text").cast("long")).otherwise(F.col("n_chars")).alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
-    return out.select(*columns)
-
-
+    def replaced(text: pd.Series, terms: pd.Series) -> pd.Series:
+        out = []
+        for t, own in zip(text, terms):
+            base = base_spans(t) if isinstance(t, str) else []
+            found = [*base, *term_spans(t, base, everywhere if own is None else frozenset(own))] if isinstance(t, str) else []
+            out.append(replace_spans(t, joined(found)) if found else None)
+        return pd.Series(out, dtype=object)
+
+    out = src.withColumn("__text", replaced("text", "__terms"))
+    hit = F.col("__text").isNotNull()
+    new = {"text": F.coalesce("__text", "text"), "n_chars": F.when(hit, F.length("__text").cast("long")).otherwise(F.col("n_chars")) if "n_chars" in docs.columns else None}
+    return out.select(*(new[c].alias(c) if c in new else F.col(c) for c in docs.columns))

@@ -320,6 +320,14 @@ def test_op10_terms_are_marked_wherever_they_stand(spark):
     assert "zanzibar" not in {r["doc_id"]: r["text"] for r in pii.sanitise(df).collect()}[400].lower().replace("zanzibars", "")
 
 
+def test_op10_rows_without_or_with_repeated_ids_are_sanitised(spark):
+    rows = [(None, "mail me@mail.example.com", 24), (5, "mail you@mail.example.com", 25), (5, "nothing here", 12), (6, None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, n_chars long")
+    want = {(None, "mail [EMAIL]", 12), (5, "mail [EMAIL]", 12), (5, "nothing here", 12), (6, None, None)}
+    for most in (pii.BROADCAST_TERMS, 0):
+        assert set(map(tuple, pii.sanitise(df, most=most).collect())) == want
+
+
 def test_pipeline_keeps_each_group_once(spark):
     import corpus_pipeline
 
