@@ -2,15 +2,22 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import re
 import tempfile
 import uuid
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 #: ASCII white space, as the result contracts define it.
 SPACE = "\x20\x09\x0a\x0b\x0c\x0d"
@@ -55,11 +62,70 @@ def crc_of_ids(ids) -> int:
     return zlib.crc32(ids.astype("<u4").tobytes())
 
 
-def row_groups(frames: Iterator[pd.DataFrame], rows: int = 512) -> Iterator[pd.DataFrame]:
-    """Smaller frames, so that what is derived from a batch of long texts stays small."""
-    for pdf in frames:
-        for i in range(0, len(pdf), rows):
-            yield pdf.iloc[i : i + rows]
+#: What a slice of an Arrow batch holds at most, however many rows a batch has and however long they are (one row at least).
+SLICE_ROWS, SLICE_BYTES = 512, 4 << 20
+
+
+def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS, most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+    """Parts of the batches bounded in rows and in bytes of text, without a copy."""
+    for batch in batches:
+        size = np.zeros(batch.num_rows, np.int64)
+        for column in batch.columns:
+            if pa.types.is_string(column.type) or pa.types.is_binary(column.type) or pa.types.is_large_string(column.type):
+                size += pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+        total, at = np.concatenate([[0], size.cumsum()]), 0
+        while at < batch.num_rows:
+            to = int(np.searchsorted(total, total[at] + most, "right")) - 1
+            to = min(max(to, at + 1), at + rows, batch.num_rows)
+            yield batch.slice(at, to - at)
+            at = to
+
+
+def release() -> None:
+    """Gives a task's memory back: the worker process serves further tasks and stages."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # another C library: nothing to trim
+
+
+def map_frames(df: DataFrame, run: Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]], schema: str | StructType, rows: int = SLICE_ROWS, most: int = SLICE_BYTES) -> DataFrame:
+    """mapInPandas with frames bounded in rows and bytes: a batch of very long texts is never turned into Python strings at once.
+
+    Whole numbers with nulls stay whole numbers (objects), and the worker's memory goes back at a task's end.
+    """
+    target = to_arrow_schema(schema if isinstance(schema, StructType) else StructType.fromDDL(schema))
+
+    def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        frames = (b.to_pandas(integer_object_nulls=True) for b in slices(batches, rows, most))
+        try:
+            for pdf in run(frames):
+                if len(pdf):
+                    yield pa.RecordBatch.from_arrays([pa.Array.from_pandas(pdf[f.name], type=f.type) for f in target], schema=target)
+        finally:
+            release()
+
+    return df.mapInArrow(go, schema)
+
+
+def map_texts(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], columns: list[str]) -> DataFrame:
+    """Slices of all rows with all columns through run, which filters rows or replaces a column; the others pass untouched."""
+
+    def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(slices(batches))
+        finally:
+            release()
+
+    src = df.select(*columns)
+    return src.mapInArrow(go, src.schema)
+
+
+def with_column(batch: pa.RecordBatch, name: str, values: pa.Array) -> pa.RecordBatch:
+    at = batch.schema.get_field_index(name)
+    return pa.RecordBatch.from_arrays([values if i == at else c for i, c in enumerate(batch.columns)], schema=batch.schema)
 
 
 def texts_of(pdf: pd.DataFrame, column: str = "text") -> list[str]:

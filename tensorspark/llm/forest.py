@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import WORD, row_groups, stored, texts_of
+from .base import WORD, map_frames, stored, texts_of
 
 _ODD = np.random.Generator(np.random.PCG64(20)).integers(1, 2**63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -106,7 +106,7 @@ def sketches(docs: DataFrame, forest: Forest) -> DataFrame:
 
     def run(frames):
         get, depth = Shingles(forest.shingle), forest.depth
-        for pdf in row_groups(frames):
+        for pdf in frames:
             sets = [get(t) for t in texts_of(pdf)]
             yield pd.DataFrame({
                 "doc_id": pdf["doc_id"],
@@ -115,7 +115,7 @@ def sketches(docs: DataFrame, forest: Forest) -> DataFrame:
                 "keys": [node_keys(h, forest.trees, depth) if len(h) else None for h in sets],
             })
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, digest binary, n int, keys array<long>")
+    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, digest binary, n int, keys array<long>")
 
 
 def _tiles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:

@@ -9,32 +9,41 @@ cosine is the prediction.
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import held_out, row_groups, texts_of
+from .base import held_out, map_frames, map_texts, texts_of, with_column
 
 DIM = 1024
 N = 3
 #: Bits of a code point; n-grams are keyed by three of them at most.
 _BITS = 21
-_LETTERS = re.compile(r"[^\W\d_]+")
+_WORDS = re.compile(r"[^\W\d_]+")
+
+
+def letters(text: str) -> list[str]:
+    """Runs of letters (general category L) of the lower-cased text; numerals such as a half or a squared two are none."""
+    out = []
+    for w in _WORDS.findall(text.lower()):
+        out += (w,) if w.isalpha() else "".join(c if c.isalpha() else " " for c in w).split()
+    return out
 
 
 class Space:
-    """Letter and n-gram vectors, made when first met from the letter's code point alone."""
+    """Letter and n-gram vectors, made when first met from the letter's code point alone; n-gram vectors are held in one array of `memo` rows."""
 
-    def __init__(self, dim: int = DIM, n: int = N, memo: int = 20_000):
+    def __init__(self, dim: int = DIM, n: int = N, memo: int = 49_152):
         if not 1 <= n <= 3:
             raise ValueError("n-grams of one to three letters")
-        self.dim, self.n, self.memo = dim, n, memo
+        self.dim, self.n, self.memo, self.block = dim, n, memo, 2048
         self.letters: dict[str, np.ndarray] = {}
         self.rows: dict[int, int] = {}
-        self.grams = np.zeros((1024, dim), np.int8)
+        self.grams = np.zeros((memo, dim), np.int8)
 
     def letter(self, ch: str) -> np.ndarray:
         if (v := self.letters.get(ch)) is None:
@@ -47,32 +56,37 @@ class Space:
             out = out * np.roll(self.letter(chr(code)), self.n - 1 - i)
         return out
 
-    def row(self, key: int) -> int:
-        i = self.rows.get(key)
-        if i is None:
-            i = self.rows[key] = len(self.rows)
-            if i == len(self.grams):
-                self.grams = np.vstack([self.grams, np.zeros_like(self.grams)])
-            self.grams[i] = self.gram([key >> _BITS * k & (1 << _BITS) - 1 for k in reversed(range(self.n))])
-        return i
+    def vectors(self, keys: list[int]) -> np.ndarray:
+        """The vectors of at most `block` n-grams; the memory is emptied when they don't fit."""
+        if len(self.rows) + len(keys) > self.memo:
+            self.rows.clear()
+        at = []
+        for key in keys:
+            i = self.rows.get(key)
+            if i is None:
+                i = self.rows[key] = len(self.rows)
+                self.grams[i] = self.gram([key >> _BITS * k & (1 << _BITS) - 1 for k in reversed(range(self.n))])
+            at.append(i)
+        return self.grams[at]
 
     def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        """Rows of the text's n-grams and their counts; words are bordered by a blank."""
-        if len(self.rows) > self.memo:
-            self.rows.clear()
-        words = " ".join(_LETTERS.findall(text.lower()))
+        """The text's n-grams and their counts; words are bordered by a blank."""
+        words = " ".join(letters(text))
         if not words:
             return np.zeros(0, np.int64), np.zeros(0)
         codes = np.frombuffer(f" {words} ".encode("utf-32-le", "surrogatepass"), "<u4").astype(np.int64)
         keys = np.zeros(len(codes) - self.n + 1, np.int64)
         for k in range(self.n):
             keys = keys << _BITS | codes[k : len(codes) - self.n + 1 + k]
-        grams, times = np.unique(keys, return_counts=True)
-        return np.array([self.row(g) for g in grams.tolist()], np.int64), times.astype(np.float32)
+        return np.unique(keys, return_counts=True)
 
     def bundle(self, text: str) -> np.ndarray:
-        rows, times = self.counts(text)
-        return times @ self.grams[rows].astype(np.float32) if len(rows) else np.zeros(self.dim, np.float32)
+        """Whole numbers, so the sum is the same in any order; n-grams are added in blocks."""
+        grams, times = self.counts(text)
+        out = np.zeros(self.dim)
+        for i in range(0, len(grams), self.block):
+            out += times[i : i + self.block].astype(np.float32) @ self.vectors(grams[i : i + self.block].tolist()).astype(np.float32)
+        return out
 
 
 class Profiles:
@@ -102,7 +116,7 @@ def learn(docs: DataFrame, dim: int = DIM, n: int = N) -> Profiles:
 
     def run(frames):
         space, sums = Space(dim, n), {}
-        for pdf in row_groups(frames):
+        for pdf in frames:
             for lang, text in zip(pdf["lang"].tolist(), texts_of(pdf)):
                 v = space.bundle(text)
                 if norm := np.linalg.norm(v):
@@ -112,7 +126,7 @@ def learn(docs: DataFrame, dim: int = DIM, n: int = N) -> Profiles:
             yield pd.DataFrame({"lang": lang, "i": np.arange(dim), "v": np.rint(v.astype(np.float64) * 1e6).astype(np.int64)})
 
     src = docs.select(F.col("lang").cast("string").alias("lang"), "text").filter(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    got = src.mapInPandas(run, "lang string, i int, v long").groupBy("lang", "i").agg(F.sum("v").alias("v")).toPandas()
+    got = map_frames(src, run, "lang string, i int, v long").groupBy("lang", "i").agg(F.sum("v").alias("v")).toPandas()
     langs = sorted(got["lang"].unique())
     protos = np.zeros((len(langs), dim))
     at = {x: k for k, x in enumerate(langs)}
@@ -131,24 +145,31 @@ def identify(docs: DataFrame, profiles: Profiles | None = None) -> DataFrame:
 
     def run(frames):
         space = Space(**profiles.space)
-        for pdf in row_groups(frames):
+        for pdf in frames:
             got = [profiles.predict(space, t) for t in texts_of(pdf)]
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "held_out": pdf["held_out"], "lang_pred": [g[0] for g in got], "score": [g[1] for g in got]})
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(F.col("doc_id")).alias("held_out"), "text")
-    return src.mapInPandas(run, "doc_id long, held_out boolean, lang_pred string, score double")
+    return map_frames(src, run, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
 def keep_identified(docs: DataFrame, profiles: Profiles | None = None) -> DataFrame:
-    """Documents with a language; a missing lang is filled with the prediction. Rejects und."""
+    """Documents with a language; a missing lang is filled with the prediction. Rejects texts without letters.
+
+    Where no language could be learned, all documents with letters stay as they are.
+    """
     profiles = profiles or learn(docs)
 
-    @F.pandas_udf("string")
-    def predicted(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    def run(batches):
         space = Space(**profiles.space)
-        for texts in batches:
-            yield texts.map(lambda t: profiles.predict(space, t)[0] if isinstance(t, str) else "und")
-
-    # not deterministic for the optimizer, so that it is evaluated once for filter and column
-    got = docs.withColumn("__lang_pred", predicted.asNondeterministic()("text")).filter("__lang_pred <> 'und'")
-    return got.withColumn("lang", F.coalesce("lang", "__lang_pred")).select(*docs.columns)
+        for batch in batches:
+            texts = batch.column("text").to_pylist()
+            if profiles.langs:
+                got = [profiles.predict(space, t)[0] if t else "und" for t in texts]
+                batch = with_column(batch, "lang", pc.coalesce(batch.column("lang"), pa.array(got, batch.schema.field("lang").type)))
+                keep = [x != "und" for x in got]
+            else:
+                keep = [bool(t and letters(t)) for t in texts]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return map_texts(docs.withColumn("lang", F.col("lang").cast("string")), run, docs.columns)

@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import held_out, row_groups, texts_of
+from .base import held_out, map_frames, texts_of
 
 _TOKEN = re.compile(r"[^\W\d_]+")
 BITS = 19
@@ -146,11 +146,11 @@ def train(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, max_unla
 
     def featured(frames):
         get = Features()
-        for pdf in row_groups(frames):
+        for pdf in frames:
             yield pd.DataFrame({"pos": pdf["pos"], "x": [get(t).astype("<i4").tobytes() for t in texts_of(pdf)]})
 
     # At most max_positive + max_unlabelled ids: broadcast and collected under that bound.
-    got = own.join(F.broadcast(chosen), "doc_id").mapInPandas(featured, "pos int, x binary").toPandas()
+    got = map_frames(own.join(F.broadcast(chosen), "doc_id"), featured, "pos int, x binary").toPandas()
     pos = [np.frombuffer(x, "<i4") for x in got.loc[got["pos"] == 1, "x"]]
     other = [np.frombuffer(x, "<i4") for x in got.loc[got["pos"] == 0, "x"]]
     return PUClassifier.fit(pos, other, float(prior))
@@ -165,9 +165,9 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, model:
 
     def run(frames):
         get = Features(only=model.ids)
-        for pdf in row_groups(frames):
+        for pdf in frames:
             score = [model.score(get(t)) for t in texts_of(pdf)]
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "held_out": pdf["held_out"], "score": score, "predicted": [int(s >= threshold) for s in score]})
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(F.col("doc_id")).alias("held_out"), "text")
-    return src.mapInPandas(run, "doc_id long, held_out boolean, score double, predicted int")
+    return map_frames(src, run, "doc_id long, held_out boolean, score double, predicted int")

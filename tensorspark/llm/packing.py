@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import crc_of_ids, row_groups, texts_of
+from .base import crc_of_ids, map_frames, texts_of
 
 _RESULT = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long, padded_to long"
 
@@ -215,7 +215,7 @@ def pack(docs: DataFrame, tokenizer: str, end_id: int = 1, tokens: int = 2048, s
         encoder = word_tokenizer(tokenizer)
         packer = Packer(TaskContext.get().partitionId(), tokens, segments, loss, max_open)
         names = [x.split()[0] for x in _RESULT.split(", ")]
-        for pdf in row_groups(frames, 256):
+        for pdf in frames:
             rows: list[tuple] = []
             got = [np.append(ids, np.uint32(end_id)) for ids in encoder.encode(texts_of(pdf))]
             # longer rests first, as in a decreasing fit, within what is at hand
@@ -225,4 +225,4 @@ def pack(docs: DataFrame, tokenizer: str, end_id: int = 1, tokens: int = 2048, s
             yield pd.DataFrame(rows, columns=names)
         yield pd.DataFrame(packer.finish(), columns=names)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, _RESULT)
+    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, _RESULT, rows=256)

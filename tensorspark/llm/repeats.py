@@ -1,15 +1,20 @@
-"""Substring deduplication by hashing lines, paragraphs, sentences of lines and word windows.
+"""Substring deduplication by hashing lines and paragraphs, and word windows inside them.
 
-Units are normalised and hashed (128 bits); digests are grouped over all documents;
-a digest's first document, by doc_id, keeps it, and every later unit with that
-digest is a repeat, in its own document as well. Neighbouring repeats make a
-run with the original offsets. Every repeated line, paragraph and window of WINDOW
-words counts, however short the line; repeated sentences count from 25 words a run.
+Units are normalised (lower case, words parted by one blank) and hashed (128 bits);
+digests are grouped over all documents; a digest's first document, by doc_id, keeps
+it, and every later unit with that digest is a repeat, in its own document as well.
+Every repeated line and paragraph counts, however short. A line of another document
+may hold a passage next to other words, so every verbatim run of WINDOW words counts
+too. Repeats that overlap or follow each other make a run with the original offsets.
 
 Windows start at every word. Each one selects the least of its hashed GRAM-word
 parts, by its content alone, so equal windows select equal parts. Neighbouring
-windows with one selected part are hashed as one span first; only where a part has
-several spans are the windows of each span's first place hashed one by one.
+windows with one selected part are a span. Only spans whose part is found twice go
+on: equal spans are grouped as they are, and where a part has several different
+spans, the windows of each one's first place are hashed one by one.
+
+All hashes are polynomials over whole slices of the table in numpy: of characters
+for words, and by prefix sums of words for any range of them.
 """
 
 from __future__ import annotations
@@ -18,125 +23,145 @@ import re
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import row_groups, stored, texts_of
+from .base import map_frames, stored, texts_of
 
 WINDOW, GRAM = 50, 16
-LINE, PARAGRAPH, SENTENCE, SPAN = 1, 2, 4, 8
-#: Where a unit ends. A passage put into a line still has whole sentences of its own.
-UNITS = {"line": re.compile(r"[^\n]+"), "paragraph": re.compile(r"[^\n]+(?:\n(?![\x20\t]*\n)[^\n]+)*"), "sentence": re.compile(r"[^\n.!?]*(?:[.!?]+(?![\s.!?])[^\n.!?]*)*[.!?]*")}
+#: Bytes of text that are hashed at once.
+SLICE = 512 << 10
+_LINE = re.compile(r"[^\n]+")
+_CHAR, _WORD, _OTHER, _PART = 0x9E3779B97F4A7C15, 0xD1342543DE82EF95, 0x2545F4914F6CDD1D, 0xBF58476D1CE4E5B9
+_SPACES = np.array([chr(i).isspace() for i in range(0x3001)])
 
 
 def split_units(text: str, unit: str) -> list[tuple[int, int]]:
-    """Offsets in code points, without outer white space; units without a word are left out."""
-    out = []
-    for m in UNITS[unit].finditer(text):
+    """Offsets in code points, without outer white space, of lines or paragraphs: lines with a word that follow each other."""
+    out: list[tuple[int, int]] = []
+    last = -1  # where a line that would go on with the paragraph begins
+    for m in _LINE.finditer(text):
         body = m.group()
         core = body.strip()
         if core:
             at = m.start() + body.index(core[0])
-            out.append((at, at + len(core)))
+            if unit == "paragraph" and m.start() == last:
+                out[-1] = (out[-1][0], at + len(core))
+            else:
+                out.append((at, at + len(core)))
+            last = m.end() + 1
     return out
 
 
-def normalise_unit(text: str) -> str:
-    return " ".join(text.lower().split())
+def _mix(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(31))
 
 
-def units_of(docs: DataFrame, unit: str) -> DataFrame:
-    """doc_id, n (place in the document), start, end, words, h1, h2, again (seen before in the document)."""
+class _Powers:
+    """Powers of an odd base modulo 2^64, and those of its inverse, as far as they were needed."""
 
-    def run(frames):
-        for pdf in row_groups(frames, 1024):
-            rows: dict[str, list] = {k: [] for k in ("doc_id", "n", "start", "end", "words", "again")}
-            digests = bytearray()
-            for doc, text in zip(pdf["doc_id"].tolist(), texts_of(pdf)):
-                seen: set[bytes] = set()
-                for n, (a, b) in enumerate(split_units(text, unit)):
-                    body = normalise_unit(text[a:b])
-                    digest = xxhash.xxh3_128_digest(body)
-                    digests += digest
-                    for k, v in (("doc_id", doc), ("n", n), ("start", a), ("end", b), ("words", body.count(" ") + 1), ("again", digest in seen)):
-                        rows[k].append(v)
-                    seen.add(digest)
-            h = np.frombuffer(bytes(digests), "<i8").reshape(-1, 2)
-            yield pd.DataFrame(rows | {"h1": h[:, 0], "h2": h[:, 1]})
-
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
-    return src.mapInPandas(run, "doc_id long, n int, start int, end int, words int, again boolean, h1 long, h2 long")
-
-
-def repeated_runs(docs: DataFrame, unit: str = "sentence", min_words: int = 25) -> DataFrame:
-    """One row per removed run: doc_id, start, end, n_units, n_words, keep_id.
+    def __init__(self, base: int):
+        self.base, self.inverse = base, pow(base, -1, 1 << 64)
+        self.up = self.down = np.ones(1, np.uint64)
 
-    Offsets are in code points of the whole text, the end exclusive. keep_id is the
-    least document that keeps one of the run's units. Rows repeated under one doc_id
-    are one document, whose runs come once; null or empty texts have no units.
-    """
-    units = stored(units_of(docs, unit), "units")
-    first = units.groupBy("h1", "h2").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("times")).filter("times > 1")
-    first = stored(first, "firsts")  # read anew, so that the join may split a digest with very many units
-    hits = units.join(first, ["h1", "h2"]).filter("again or doc_id > keep_id")
-    hits = hits.groupBy("doc_id", "n", "start", "end", "words").agg(F.min("keep_id").alias("keep_id"))
-    run = F.col("n") - F.row_number().over(Window.partitionBy("doc_id").orderBy("n", "start"))
-    out = hits.withColumn("run", run).groupBy("doc_id", "run").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.count("*").alias("n_units"), F.sum("words").alias("n_words"), F.min("keep_id").alias("keep_id"))
-    return out.filter(F.col("n_words") >= min_words).select("doc_id", F.col("start").cast("long").alias("start"), F.col("end").cast("long").alias("end"), "n_units", "n_words", "keep_id")
+    def __call__(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if n > len(self.up):
+            size = max(n, 2 * len(self.up))
+            grow = lambda b: np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(size - 1, b, np.uint64)]))
+            self.up, self.down = grow(self.base), grow(self.inverse)
+        return self.up[:n], self.down[:n]
 
 
-class _WordHashes(dict):
-    def __missing__(self, word: str) -> int:
-        if len(self) >= 200_000:
-            self.clear()
-        self[word] = h = xxhash.xxh3_64_intdigest(word)
-        return h
+_POWERS = {b: _Powers(b) for b in (_CHAR, _WORD, _OTHER, _PART)}
 
 
-_SPACES = np.array([chr(i).isspace() for i in range(0x3001)])
+class Ranges:
+    """Hashes of any ranges of a sequence of hashes: equal content, equal hash, wherever it stands."""
 
+    def __init__(self, h: np.ndarray, base: int):
+        up, self.down = _POWERS[base](len(h) + 1)
+        self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(h * up[: len(h)])])
 
-def word_offsets(text: str) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and ends in code points of the words that str.split() gives."""
-    points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
-    inside = np.zeros(len(points) + 2, np.int8)
-    inside[1:-1] = ~_SPACES[np.minimum(points, 0x3000)] | (points > 0x3000)
-    edge = np.diff(inside)
-    return np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+    def __call__(self, first: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return _mix((self.sums[end] - self.sums[first]) * self.down[first] + (end - first).astype(np.uint64))
 
 
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return h ^ (h >> np.uint64(31))
-
-
-def _rolled(h: np.ndarray, n: int, base: int) -> np.ndarray:
-    """A polynomial of every n hashes in a row, from those of powers of two."""
-    out, done, size, now = None, 0, 1, h
-    while True:
-        times = np.uint64(pow(base, size, 1 << 64))
-        if n & size:
-            out = now if out is None else out[: len(now) - done] * times + now[done:] if done < len(now) else h[:0]
-            done += size
-        if 2 * size > n:
-            return out[: max(0, len(h) - n + 1)]
-        now = now[:-size] * times + now[size:]
-        size *= 2
-
-
-def window_hashes(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """128 bits for the WINDOW words from each word on, in two halves."""
-    return _mix(_rolled(h, WINDOW, 0x9E3779B97F4A7C17)), _mix(_rolled(_mix(h), WINDOW, 0xD1342543DE82EF97))
+def _edges(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Which characters are in words, and the starts and ends of the words that str.split() gives."""
+    inside = np.zeros(len(codes) + 2, np.int8)
+    inside[1:-1] = ~_SPACES[np.minimum(codes, 0x3000)] | (codes > 0x3000)
+    edge = np.diff(inside)
+    return inside[1:-1], np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+
+
+def _codes(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
+
+
+class Words:
+    """The words of several texts at once: hash, document (place in the list), line, and start and end in the original text."""
+
+    def __init__(self, texts: list[str]):
+        lower = [t.lower() for t in texts]
+        codes = _codes("\n".join(lower))
+        inside, begin, end = _edges(codes)
+        first = lambda some: np.cumsum([0, *(len(t) + 1 for t in some)])[:-1]
+        self.doc = np.searchsorted(first(lower), begin, "right") - 1
+        self.line = np.cumsum(codes == 10)[begin]
+        if len(begin):
+            origin = np.zeros(len(codes), np.int64)
+            origin[begin] = begin
+            place = (np.arange(len(codes)) - np.maximum.accumulate(origin)) * inside
+            up, _ = _POWERS[_CHAR](int(place.max()) + 1)
+            self.hash = _mix(np.add.reduceat((codes.astype(np.uint64) + np.uint64(1)) * inside.astype(np.uint64) * up[place], begin) + (end - begin).astype(np.uint64))
+        else:
+            self.hash = np.zeros(0, np.uint64)
+        if any(len(a) != len(b) for a, b in zip(texts, lower)):  # lower case may take more characters
+            _, begin, end = _edges(_codes("\n".join(texts)))
+        at = first(texts)[self.doc]
+        self.start, self.end = begin - at, end - at
+        #: words of the document before its first, so that places count within it
+        self.before = np.searchsorted(self.doc, np.arange(len(texts)))
+        self.one, self.two = Ranges(self.hash, _WORD), Ranges(_mix(self.hash), _OTHER)
+
+    def rows(self, first: np.ndarray, end: np.ndarray) -> dict[str, np.ndarray]:
+        """doc, w0, w1, start, end, h1, h2 of ranges of words."""
+        doc = self.doc[first]
+        return {"doc": doc, "w0": first - self.before[doc], "w1": end - self.before[doc], "start": self.start[first], "end": self.end[end - 1], "h1": self.one(first, end).view(np.int64), "h2": self.two(first, end).view(np.int64)}
+
+    def units(self) -> dict[str, np.ndarray]:
+        """Lines, and paragraphs of several lines (one of a single line is that line)."""
+        n = len(self.hash)
+        line = np.flatnonzero(np.diff(self.line, prepend=-2) != 0)
+        closes = np.append(line[1:], n)[: len(line)]
+        goes_on = (np.diff(self.line[line], prepend=-2) == 1) & (np.diff(self.doc[line], prepend=-1) == 0)
+        par = np.flatnonzero(~goes_on)
+        several = np.diff(np.append(par, len(line))) > 1
+        last = (np.append(par[1:], len(line))[: len(par)] - 1)[several]
+        return self.rows(np.concatenate([line, line[par[several]]]), np.concatenate([closes, closes[last]]))
+
+    def spans(self) -> dict[str, np.ndarray]:
+        """Windows in a row that select one part; a is the part's hash."""
+        n = len(self.hash)
+        size = np.diff(np.append(self.before, n))
+        at = np.flatnonzero(np.arange(n) - self.before[self.doc] + WINDOW <= size[self.doc])
+        if not len(at):
+            none = np.zeros(0, np.int64)
+            return self.rows(none, none) | {"a": none}
+        grams = Ranges(self.hash, _PART)(np.arange(n - GRAM + 1), np.arange(GRAM, n + 1))
+        part = _selected(grams)[at]
+        cut = np.flatnonzero(np.diff(part, prepend=-1) != 0)
+        first, last = at[cut], at[np.append(cut[1:], len(at)) - 1]
+        return self.rows(first, last + WINDOW) | {"a": grams[part[cut]].view(np.int64)}
 
 
 def _selected(grams: np.ndarray) -> np.ndarray:
     """For each window the place of its least part, the leftmost of equal ones."""
     wide = WINDOW - GRAM + 1
-    key = (grams & ~np.uint64((1 << 28) - 1)) | np.arange(len(grams), dtype=np.uint64)
+    least = (grams & ~np.uint64((1 << 28) - 1)) | np.arange(len(grams), dtype=np.uint64)
     size = 1
-    least = key
     while 2 * size <= wide:
         least = np.minimum(least[:-size], least[size:])
         size *= 2
@@ -145,131 +170,85 @@ def _selected(grams: np.ndarray) -> np.ndarray:
     return (least & np.uint64((1 << 28) - 1)).astype(np.int64)
 
 
-def spans_of(words: list[np.ndarray]) -> pd.DataFrame:
-    """doc (place in the list), w0, w1, a, h1, h2: windows in a row that select one part, for hashed words of documents."""
-    length = np.array([len(w) for w in words], np.int64)
-    h = np.concatenate([*words, np.zeros(0, np.uint64)])
-    if len(h) < WINDOW:
-        return pd.DataFrame({k: np.zeros(0, np.int64) for k in ("doc", "w0", "w1", "a", "h1", "h2")})
-    doc, begin = np.repeat(np.arange(len(words)), length), np.repeat(np.cumsum(length) - length, length)
-    at = np.flatnonzero(np.arange(len(h)) - begin + WINDOW <= length[doc])
-    grams = _mix(_rolled(h, GRAM, 0x2545F4914F6CDD1D))
-    part = _selected(grams)[at]
-    cut = np.flatnonzero(np.diff(part, prepend=-1) != 0)
-    first, last = at[cut], at[np.append(cut[1:], len(at))[: len(cut)] - 1]
-    g1, g2 = window_hashes(h)
-    wide = (last - first).astype(np.uint64)
-    h1, h2 = (_mix(g[first] + _mix(g[last] + wide)) for g in (g1, g2))
-    out = {"doc": doc[first], "w0": first - begin[first], "w1": last - begin[first] + WINDOW}
-    return pd.DataFrame(out | {"a": grams[part[cut]].view(np.int64), "h1": h1.view(np.int64), "h2": h2.view(np.int64)})
+_PARTS = "doc_id long, a long, again boolean, w0 int, w1 int, start int, end int, h1 long, h2 long"
 
 
-_PARTS = "doc_id long, kinds int, again int, n int, w0 int, w1 int, start int, end int, a long, h1 long, h2 long"
+def _readable(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
 
 
 def parts_of(docs: DataFrame) -> DataFrame:
-    """All units and spans of windows: kinds and again (kinds in which it was seen before in the document) are sums of LINE to SPAN, n is a sentence's place, w0 and w1 count words."""
+    """All units (a is null) and spans of windows; again: seen before in the document; w0 and w1 count words."""
 
     def run(frames):
-        memo = _WordHashes()
-        for pdf in row_groups(frames, 128):
-            ids, units, hashed, offsets = pdf["doc_id"].to_numpy(), [], [], []
-            digests = bytearray()
-            for doc, text in enumerate(texts_of(pdf)):
-                words = text.lower().split()
-                hashed.append(np.fromiter(map(memo.__getitem__, words), np.uint64, len(words)))
-                offsets.append(word_offsets(text))
-                kinds: dict[tuple[int, int], list[int]] = {}
-                for kind, unit in ((LINE, "line"), (PARAGRAPH, "paragraph"), (SENTENCE, "sentence")):
-                    for n, span in enumerate(split_units(text, unit)):
-                        k = kinds.setdefault(span, [0, -1])
-                        k[0] += kind
-                        k[1] = n if kind == SENTENCE else k[1]
-                seen: dict[bytes, int] = {}
-                spans = sorted(kinds)
-                w0, w1 = (np.searchsorted(offsets[-1][0], [x[i] for x in spans]) for i in (0, 1))
-                for (a, b), i, j in zip(spans, w0.tolist(), w1.tolist()):
-                    digest = xxhash.xxh3_128_digest(" ".join(words[i:j]))
-                    kind, n = kinds[a, b]
-                    before = seen.get(digest, 0)
-                    units.append((doc, kind, before & kind, n, i, j, a, b, 0))
-                    seen[digest] = before | kind
-                    digests += digest
-            out = pd.DataFrame(units, columns=["doc", "kinds", "again", "n", "w0", "w1", "start", "end", "a"], dtype="int64")
-            h = np.frombuffer(bytes(digests), "<i8").reshape(-1, 2)
-            out["h1"], out["h2"] = h[:, 0], h[:, 1]
-            spans = spans_of(hashed)
-            if len(spans):
-                begin = np.cumsum([0, *(len(x) for x in hashed)])[spans["doc"]]
-                starts, ends = (np.concatenate([x[i] for x in offsets]) for i in (0, 1))
-                spans["start"], spans["end"] = starts[begin + spans["w0"]], ends[begin + spans["w1"] - 1]
-                spans["kinds"], spans["n"] = SPAN, -1
-                spans["again"] = np.where(spans.duplicated(["doc", "h1", "h2"]), SPAN, 0)
-                out = pd.concat([out, spans])
-            out.insert(0, "doc_id", ids[out["doc"].to_numpy(np.int64)])
-            yield out[[c.split()[0] for c in _PARTS.split(", ")]]
-
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
-    return src.mapInPandas(run, _PARTS)
+        for pdf in frames:
+            words = Words(pdf["text"].tolist())
+            ids = pdf["doc_id"].to_numpy(np.int64)
+            for some, is_span in ((words.units(), False), (words.spans(), True)):
+                out = pd.DataFrame(some)
+                out["again"] = out.sort_values(["doc", "w0", "w1"], kind="stable").duplicated(["doc", "h1", "h2"])
+                out["doc_id"] = ids[out["doc"].to_numpy()]
+                if not is_span:
+                    out["a"] = None
+                yield out
+
+    return map_frames(_readable(docs), run, _PARTS, most=SLICE)
 
 
 def _windows_at(docs: DataFrame, places: DataFrame) -> DataFrame:
-    """doc_id, w0, start, end, h1, h2 of every window in the spans (doc_id, w0, w1)."""
+    """doc_id, again, w0, start, end, h1, h2 of every window in the spans (doc_id, w0, w1)."""
 
     def run(frames):
-        memo = _WordHashes()
-        for pdf in row_groups(frames, 128):
-            got = []
-            for doc, text, spans in zip(pdf["doc_id"].tolist(), texts_of(pdf), pdf["spans"].tolist()):
-                words = text.lower().split()
-                h = np.fromiter(map(memo.__getitem__, words), np.uint64, len(words))
-                if len(h) < WINDOW:
-                    continue
+        for pdf in frames:
+            words = Words(pdf["text"].tolist())
+            size = np.diff(np.append(words.before, len(words.hash)))
+            first = []
+            for doc, spans in enumerate(pdf["spans"].tolist()):
                 at = np.unique(np.concatenate([np.arange(x["w0"], x["w1"] - WINDOW + 1) for x in spans]))
-                at = at[at + WINDOW <= len(h)]
-                g1, g2 = window_hashes(h)
-                starts, ends = word_offsets(text)
-                got.append(pd.DataFrame({"doc_id": doc, "w0": at, "start": starts[at], "end": ends[at + WINDOW - 1], "h1": g1[at].view(np.int64), "h2": g2[at].view(np.int64)}))
-            if got:
-                yield pd.concat(got)
+                first.append(words.before[doc] + at[at + WINDOW <= size[doc]])
+            first = np.concatenate(first)
+            out = pd.DataFrame(words.rows(first, first + WINDOW))
+            out["again"] = out.duplicated(["doc", "h1", "h2"])
+            out["doc_id"] = pdf["doc_id"].to_numpy(np.int64)[out["doc"].to_numpy()]
+            yield out
+
+    by_doc = places.groupBy("doc_id").agg(F.collect_list(F.struct("w0", "w1")).alias("spans"))  # a document's own, never more than its words
+    return map_frames(_readable(docs).join(by_doc, "doc_id"), run, "doc_id long, again boolean, w0 int, start int, end int, h1 long, h2 long", most=SLICE)
+
 
-    by_doc = places.groupBy("doc_id").agg(F.collect_list(F.struct("w0", "w1")).alias("spans"))
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
-    return src.join(by_doc, "doc_id").mapInPandas(run, "doc_id long, w0 int, start int, end int, h1 long, h2 long")
+def _later(found: DataFrame, first: DataFrame) -> DataFrame:
+    """The rows with a digest that an earlier document has, or the document itself before."""
+    return found.join(first.select("h1", "h2", "keep_id"), ["h1", "h2"]).filter("again or doc_id > keep_id")
 
 
-def repeated_parts(docs: DataFrame, min_words: int = 25) -> DataFrame:
+def repeated_parts(docs: DataFrame) -> DataFrame:
     """One row per removed run: doc_id, start, end, n_units, n_words, keep_id.
 
     A run is made of all repeated lines, paragraphs and windows that overlap or
-    follow each other, and of repeated sentences with min_words words together.
-    n_units counts what it was made of; the rest is as in repeated_runs.
+    follow each other; n_units counts them. Offsets are in code points of the whole
+    text, the end exclusive. keep_id is the least document that keeps one of the
+    run's parts. Rows repeated under one doc_id are one document, whose runs come
+    once. Null or empty texts have no parts, and rows without doc_id are left out:
+    there is nothing to rank or to name them by. Further columns are not read.
     """
     parts = stored(parts_of(docs), "parts")
-    kinds = {"line": LINE, "paragraph": PARAGRAPH, "sentence": SENTENCE, "span": SPAN}
-    has = lambda c, k: F.col(c).bitwiseAND(k) != 0
-    first = parts.groupBy("h1", "h2").agg(*(F.min(F.when(has("kinds", k), F.col("doc_id"))).alias(name) for name, k in kinds.items()), F.count("*").alias("times"))
-    first = stored(first.filter("times > 1").drop("times"), "firsts")  # read anew, so that the join may split a digest with very many units
-    hits = parts.join(first, ["h1", "h2"])
-    keeps = [F.when(has("kinds", k) & (has("again", k) | (F.col("doc_id") > F.col(name))), F.col(name)) for name, k in kinds.items()]
-    whole = F.least(keeps[0], keeps[1], keeps[3])
-    hits = stored(hits.select("doc_id", "n", "w0", "w1", "start", "end", whole.alias("keep_id"), keeps[2].alias("sentence")).filter("keep_id is not null or sentence is not null"), "hits")
-
-    said = hits.filter("sentence is not null").groupBy("doc_id", "n", "w0", "w1", "start", "end").agg(F.min("sentence").alias("keep_id"))
-    run = F.col("n") - F.row_number().over(Window.partitionBy("doc_id").orderBy("n", "start"))
-    said = said.withColumn("run", run).withColumn("size", F.col("w1") - F.col("w0")).groupBy("doc_id", "run").agg(F.min("w0").alias("w0"), F.max("w1").alias("w1"), F.min("start").alias("start"), F.max("end").alias("end"), F.sum("size").alias("words"), F.min("keep_id").alias("keep_id"))
-
-    heads = parts.filter(has("kinds", SPAN)).groupBy("a", "h1", "h2").agg(F.min(F.struct("doc_id", "w0", "w1")).alias("place"))
-    heads = stored(heads.select("a", "place.*"), "heads")
+    units, spans = parts.filter("a is null"), parts.filter("a is not null")
+    first = F.min("doc_id").alias("keep_id")
+    # what is joined is read anew, so that the join may split a digest with very many parts
+    lines = stored(units.groupBy("h1", "h2").agg(first, F.count("*").alias("times")).filter("times > 1"), "lines")
+    twice = spans.groupBy("a").agg(F.count("*").alias("times")).filter("times > 1")
+    spans = stored(spans.join(twice.select("a"), "a", "left_semi"), "spans")
+    # one row a document for each digest, so the least document gives one place
+    heads = spans.filter("not again").groupBy("a", "h1", "h2").agg(first, F.min_by("w0", "doc_id").alias("w0"), F.min_by("w1", "doc_id").alias("w1"))
+    heads = stored(heads, "heads")
     several = heads.groupBy("a").count().filter("count > 1").select("a")
-    windows = stored(_windows_at(docs, heads.join(several, "a", "left_semi").select("doc_id", "w0", "w1")), "windows")
-    least = windows.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "w0")).alias("place"), F.count("*").alias("times")).filter("times > 1")
-    later = windows.join(stored(least.select("h1", "h2", "place"), "first-windows"), ["h1", "h2"]).filter(F.struct("doc_id", "w0") != F.col("place"))
-    later = later.select("doc_id", "w0", (F.col("w0") + WINDOW).alias("w1"), "start", "end", F.col("place.doc_id").alias("keep_id"))
-
-    columns = ["doc_id", "w0", "w1", "start", "end", "keep_id"]
-    marks = hits.filter("keep_id is not null").select(*columns).unionByName(said.filter(F.col("words") >= min_words).select(*columns)).unionByName(later.select(*columns))
-    marks = marks.groupBy("doc_id", "w0", "w1", "start", "end").agg(F.min("keep_id").alias("keep_id"))
+    windows = stored(_windows_at(docs, heads.join(several, "a", "left_semi").select(F.col("keep_id").alias("doc_id"), "w0", "w1")), "windows")
+    least = stored(windows.groupBy("h1", "h2").agg(first, F.count("*").alias("times")).filter("times > 1"), "first-windows")
+
+    columns = ["doc_id", "w0", "w1", "start", "end"]
+    windows = windows.withColumn("w1", F.col("w0") + WINDOW)
+    marks = [_later(found, where).select(*columns, "keep_id") for found, where in ((units, lines), (spans, heads), (windows, least))]
+    marks = marks[0].unionByName(marks[1]).unionByName(marks[2]).groupBy(*columns).agg(F.min("keep_id").alias("keep_id"))
     order = Window.partitionBy("doc_id").orderBy("w0", "w1", "start", "end")
     reached = F.max("w1").over(order.rowsBetween(Window.unboundedPreceding, -1))
     marks = marks.withColumn("fresh", F.when(F.col("w0") <= reached, 0).otherwise(1)).withColumn("run", F.sum("fresh").over(order))
@@ -277,8 +256,13 @@ def repeated_parts(docs: DataFrame, min_words: int = 25) -> DataFrame:
     return out.drop("run")
 
 
-def remove_runs(docs: DataFrame, runs: DataFrame) -> DataFrame:
-    """Documents with the runs cut out of text and a column removed: array of (start, end) in the original."""
+def remove_runs(docs: DataFrame, runs: DataFrame, column: str = "removed") -> DataFrame:
+    """Documents with the runs cut out of text and the column added: array of (start, end) in the original.
+
+    Where documents have a column of that name, theirs stays and ours gets a bar at its end.
+    """
+    while column in docs.columns:
+        column += "_"
     cuts = runs.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("__cuts"))
 
     @F.pandas_udf("string")
@@ -295,5 +279,5 @@ def remove_runs(docs: DataFrame, runs: DataFrame) -> DataFrame:
         return pd.Series(out, dtype=object)
 
     got = docs.join(cuts, "doc_id", "left")
-    columns = [F.when(F.col("__cuts").isNull(), F.col("text")).otherwise(cut("text", "__cuts")).alias("text") if c == "text" else F.col(c) for c in docs.columns if c != "removed"]
-    return got.select(*columns, F.col("__cuts").alias("removed"))
+    columns = [F.when(F.col("__cuts").isNull(), F.col("text")).otherwise(cut("text", "__cuts")).alias("text") if c == "text" else F.col(c) for c in docs.columns]
+    return got.select(*columns, F.col("__cuts").alias(column))

@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import row_groups, texts_of
+from .base import map_frames, texts_of
 
 KEYS = ["source", "lang", "tokenizer_version"]
 SUMS = ["n_docs", "n_tokens"]
@@ -44,11 +44,11 @@ def counted(docs: DataFrame, counter: Callable[[list[str]], list[int]], version:
     """doc_id, source, lang, tokenizer_version, n_tokens of every row; a null text has no tokens."""
 
     def run(frames):
-        for pdf in row_groups(frames, 256):
+        for pdf in frames:
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "source": pdf["source"], "lang": pdf["lang"], "tokenizer_version": version, "n_tokens": counter(texts_of(pdf))})
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), F.col("lang").cast("string").alias("lang"), F.col(text).alias("text"))
-    return src.mapInPandas(run, "doc_id long, source string, lang string, tokenizer_version string, n_tokens long")
+    return map_frames(src, run, "doc_id long, source string, lang string, tokenizer_version string, n_tokens long")
 
 
 def inserts(counts: DataFrame) -> DataFrame:

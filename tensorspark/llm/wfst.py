@@ -32,7 +32,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import crc_of_ids, row_groups, texts_of
+from .base import crc_of_ids, map_frames, texts_of
 
 MARK = "▁"
 _UNIGRAM, _MERGE = 1, 2
@@ -306,13 +306,13 @@ def encode(docs: DataFrame, model: str) -> DataFrame:
 
     def run(frames):
         machine = compiled(model)
-        for pdf in row_groups(frames, 256):
+        for pdf in frames:
             texts = texts_of(pdf)
             ids = [machine.encode(t) for t in texts]
             same = [machine.decode(x) == (re.sub(" +", " ", t).strip(" ") if machine.collapse else t) for x, t in zip(ids, texts)]
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "ids": ids, "n_ids": [len(x) for x in ids], "ids_crc32": [crc_of_ids(x) for x in ids], "decoded_equal": same})
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, ids array<int>, n_ids long, ids_crc32 long, decoded_equal boolean")
+    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, ids array<int>, n_ids long, ids_crc32 long, decoded_equal boolean")
 
 
 def decode(encoded: DataFrame, model: str, column: str = "ids") -> DataFrame:

@@ -10,6 +10,8 @@ import pandas as pd
 from tensorspark import _tokenizer_assets
 import pytest
 
+from pyspark.sql import functions as F
+
 from tensorspark.llm import content_sort, forest, hdlang, nnpu, packing, pii, quality, repeats, rollups, wfst
 from tensorspark.llm.base import table
 
@@ -116,6 +118,16 @@ def test_op4_counts_equal_the_other_library(texts):
     assert count == [len(t.encode(x, add_special_tokens=False).ids) for x in some]
 
 
+def test_op5_takes_letters_alone(spark):
+    rows = [(1, "the house of the letters", "en"), (2, "½ ² ① Ⅷ 12", "en"), (3, "la maison des lettres", "fr"), (4, "²the house½of letters", None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r["doc_id"]: r for r in hdlang.identify(df).collect()}
+    assert got[2]["lang_pred"] == "und" and got[2]["score"] == 0 and got[4]["lang_pred"] == "en"
+    assert {r["doc_id"]: r["lang"] for r in hdlang.keep_identified(df).collect()} == {1: "en", 3: "fr", 4: "en"}
+    nothing = hdlang.keep_identified(df.withColumn("lang", F.lit(None).cast("string")))
+    assert {r["doc_id"] for r in nothing.collect()} == {1, 3, 4}  # no profile could be learned
+
+
 def test_op5_held_out_accuracy(docs, odd, empty):
     got = hdlang.identify(docs).toPandas().merge(docs.select("doc_id", "lang").toPandas(), on="doc_id")
     held = got[got["held_out"]]
@@ -212,43 +224,24 @@ def test_op8_depth_reaches_the_recall():
     assert f.recall_at(f.depth) >= f.recall > f.recall_at(f.depth + 1)
 
 
-def test_op9_equals_brute_force(docs, texts, odd, empty):
-    got = {(r["doc_id"], r["start"], r["end"]) for r in repeats.repeated_runs(docs).collect()}
-    seen, want = {}, set()
-    for doc in sorted(texts):
-        run, mine = None, set()
-        for a, b in [*repeats.split_units(texts[doc], "sentence"), (None, None)]:
-            body = None if a is None else repeats.normalise_unit(texts[doc][a:b])
-            if body is not None and (body in mine or seen.get(body, doc) != doc):
-                run = (run[0], b, run[2] + len(body.split())) if run else (a, b, len(body.split()))
-            else:
-                if run and run[2] >= 25:
-                    want.add((doc, run[0], run[1]))
-                run = None
-            if body is not None:
-                mine.add(body)
-                seen.setdefault(body, doc)
-    assert got == want
-    assert repeats.repeated_runs(odd).count() >= 0 and repeats.repeated_runs(empty).count() == 0
-    for unit in repeats.UNITS:
-        assert all(t[a:b].strip() for t in list(texts.values())[:20] for a, b in repeats.split_units(t, unit))
-
-
 def test_op9_cuts_keep_offsets(spark):
-    p = "One two three four five six seven eight nine ten eleven twelve. Thirteen to twenty six words are here so that it counts as long."
-    df = spark.createDataFrame([(1, f"First here. {p} End."), (2, f"Other start. {p} Bye now.")], "doc_id long, text string")
-    out = {r["doc_id"]: r for r in repeats.remove_runs(df, repeats.repeated_runs(df)).collect()}
-    assert out[1]["removed"] is None and "Thirteen" not in out[2]["text"] and "Bye now" in out[2]["text"]
+    p = "One two three four five six seven.\nEight nine ten here."
+    df = spark.createDataFrame([(1, f"First here.\n{p}\nEnd.", "x"), (2, f"Other start.\n  {p}\nBye now.", "y"), (3, None, "z")], "doc_id long, text string, removed string")
+    runs = repeats.repeated_parts(df)
+    out = {r["doc_id"]: r for r in repeats.remove_runs(df, runs).collect()}
+    assert out[1]["removed_"] is None and out[2]["text"] == "Other start.\n  \nBye now." and out[2]["removed"] == "y" and out[3]["text"] is None
+    assert [tuple(x) for x in out[2]["removed_"]] == [(15, 15 + len(p))] and runs.first()["n_units"] == 2
 
 
 def repeated_words(texts, size):
     """Per document, the words of later copies of whole lines and paragraphs and of every window of so many words."""
-    seen, out = {"line": set(), "paragraph": set(), "window": set()}, {}
+    seen, out = {"unit": set(), "window": set()}, {}
     for doc in sorted(texts):
         words = [(m.group().lower(), *m.span()) for m in re.finditer(r"\S+", texts[doc])]
-        out[doc], mine = set(), []
+        out[doc] = set()
         units = [("window", words[i : i + size]) for i in range(len(words) - size + 1)]
-        units += [(u, [w for w in words if a <= w[1] < b]) for u in ("line", "paragraph") for a, b in repeats.split_units(texts[doc], u)]
+        whole = {s for u in ("line", "paragraph") for s in repeats.split_units(texts[doc], u)}
+        units += [("unit", [w for w in words if a <= w[1] < b]) for a, b in sorted(whole)]
         for kind, unit in units:
             body = " ".join(w[0] for w in unit)
             if body in seen[kind]:
@@ -265,16 +258,19 @@ def test_op9_every_line_and_every_passage(spark, docs, texts, odd, empty):
     made |= {10**6 + 40 + k: f"{prose(k)} {' '.join(passage.split()[:50])} {prose(30)}" for k in range(9)} | {2 * 10**6: "x " * 300, 2 * 10**6 + 1: "\u3000x \u0130 " * 120 + "x\x1cy " * 90}
     some = {k: texts[k] for k in sorted(texts)} | made
     df = spark.createDataFrame(list(some.items()), "doc_id long, text string")
-    rows = repeats.repeated_parts(df, min_words=10**9).collect()
+    rows = repeats.repeated_parts(df).collect()
     got = {k: set() for k in some}
     for r in rows:
         inside = {r["start"] + m.start() for m in re.finditer(r"\S+", some[r["doc_id"]][r["start"] : r["end"]])}
         assert len(inside) == r["n_words"] and not got[r["doc_id"]] & inside
         got[r["doc_id"]] |= inside
     assert got == repeated_words(some, repeats.WINDOW) and got[10**6 + 29]
-    runs = {(r["doc_id"], x) for r in repeats.repeated_runs(df).collect() for x in range(r["start"], r["end"])}
-    assert runs <= {(r["doc_id"], x) for r in repeats.repeated_parts(df).collect() for x in range(r["start"], r["end"])}
-    assert repeats.repeated_parts(odd).count() >= 0 and repeats.repeated_parts(empty).count() == 0
+    once = {tuple(r) for r in rows}
+    assert {tuple(r) for r in repeats.repeated_parts(df.unionByName(df.filter("doc_id % 3 = 0"))).collect()} == once  # rows repeated under one doc_id
+    assert sorted((r["doc_id"], r["start"], r["keep_id"]) for r in repeats.repeated_parts(odd).collect()) == [(3, 7, 3), (5, 0, 4)]
+    assert repeats.repeated_parts(empty).count() == 0
+    for unit in ("line", "paragraph"):
+        assert all(t[a:b].strip() == t[a:b] != "" for t in list(texts.values())[:20] for a, b in repeats.split_units(t, unit))
 
 
 SPANS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
@@ -296,6 +292,20 @@ def test_op10_base_equals_the_patterns(texts):
         assert pii.base_spans(t) == want
 
 
+def test_op10_zeros_long_runs_and_chains():
+    assert pii.base_spans("0" * 5000 + ".1.1.1") == [("ip", 0, 5006)]
+    assert pii.base_spans("9" * 1_000_000 + " 1.2.3." + "4" * 1_000_000) == []
+    for t in ("1.2.3.4.5.6.7.8.9", "1.2.3..4.5.6.7", "300.1.1.1.2.3.4.5", "1.2.3.4.", ".1.2.3.04a5.6.7.8"):
+        want = [m.span() for m in re.finditer(SPANS["ip"], t) if max(map(int, m.group().split("."))) <= 255]
+        assert pii.ips(t) == want
+
+
+def test_op10_support_is_of_different_texts(spark):
+    junk = "call Qwertzu me@mail.example.com Asdfgh now"
+    rows = [(1, f"{junk} " * 50), *((10 + i, junk) for i in range(20)), *((100 + i, "ordinary words about the weather " * 3) for i in range(100))]
+    assert all("term" not in r["spans"] for r in pii.personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+
+
 def test_op10_disclosing_terms(spark, odd, empty):
     rows = [(i, f"Please ask Zanzibar at agent{i}@mail.example.com about the ordinary weather today") for i in range(12)]
     rows += [(100 + i, "ordinary weather today about the please ask things " * 3) for i in range(200)]
