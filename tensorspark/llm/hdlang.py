@@ -26,12 +26,12 @@ _BITS = 21
 _WORDS = re.compile(r"[^\W\d_]+")
 
 
-def letters(text: str) -> list[str]:
-    """Runs of letters (general category L) of the lower-cased text; numerals such as a half or a squared two are none."""
-    out = []
-    for w in _WORDS.findall(text.lower()):
-        out += (w,) if w.isalpha() else "".join(c if c.isalpha() else " " for c in w).split()
-    return out
+def letters(text: str) -> str:
+    """Runs of letters (general category L) of the lower-cased text, parted by blanks; numerals such as a half or a squared two are none."""
+    words = " ".join(_WORDS.findall(text.lower()))
+    if words and not words.replace(" ", "").isalpha():
+        words = " ".join("".join(c if c.isalpha() else " " for c in words).split())
+    return words
 
 
 class Space:
@@ -60,18 +60,18 @@ class Space:
         """The vectors of at most `block` n-grams; the memory is emptied when they don't fit."""
         if len(self.rows) + len(keys) > self.memo:
             self.rows.clear()
-        at = []
-        for key in keys:
-            i = self.rows.get(key)
-            if i is None:
-                i = self.rows[key] = len(self.rows)
-                self.grams[i] = self.gram([key >> _BITS * k & (1 << _BITS) - 1 for k in reversed(range(self.n))])
-            at.append(i)
+        at = list(map(self.rows.get, keys))
+        if None in at:
+            for key in keys:
+                if key not in self.rows:
+                    self.grams[len(self.rows)] = self.gram([key >> _BITS * k & (1 << _BITS) - 1 for k in reversed(range(self.n))])
+                    self.rows[key] = len(self.rows)
+            at = list(map(self.rows.get, keys))
         return self.grams[at]
 
     def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """The text's n-grams and their counts; words are bordered by a blank."""
-        words = " ".join(letters(text))
+        words = letters(text)
         if not words:
             return np.zeros(0, np.int64), np.zeros(0)
         codes = np.frombuffer(f" {words} ".encode("utf-32-le", "surrogatepass"), "<u4").astype(np.int64)
