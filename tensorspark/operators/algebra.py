@@ -12,6 +12,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .tensor import lcg, lcg_sql
+
 
 def rank_of(u: DataFrame) -> int:
     return sum(c[0] == "u" and c[1:].isdigit() for c in u.columns)
@@ -26,6 +28,29 @@ def test_value_sql(mode: int, r: int, idx: str) -> str:
     return f"(1 + ({idx} * {2 * r + 3} + {5 * mode}) % 7)"
 
 
+#: Start values are of so many, evenly spaced in (0, 1].
+_START = 9973
+
+
+def start_factor(spark: SparkSession, mode: int, size: int, rank: int) -> DataFrame:
+    """A portable start: a hash of mode, index and component, so that columns are independent at any rank."""
+    return spark.range(size).select(F.col("id").alias("idx"), *(((lcg(F.lit(1000 * mode + r), F.col("id"), seed=11) % _START + 1) / float(_START)).alias(f"u{r}") for r in range(rank)))
+
+
+def start_value_sql(mode: int, r: int, idx: str) -> str:
+    return f"(({lcg_sql(str(1000 * mode + r), idx, seed=11)} % {_START} + 1) / {float(_START)})"
+
+
+def pinv2_expr(a: str, b: str, d: str, rcond: float = 1e-12) -> tuple[str, str, str]:
+    """The pseudo-inverse of the symmetric matrix ((a, b), (b, d)) as SQL text of its entries (0,0), (0,1), (1,1).
+
+    A singular matrix of rank one is its own pseudo-inverse over its squared trace; zero stays zero.
+    """
+    det, trace = f"(({a}) * ({d}) - ({b}) * ({b}))", f"(({a}) + ({d}))"
+    pick = lambda whole, single: f"CASE WHEN abs({det}) > {rcond} * {trace} * {trace} THEN ({whole}) / {det} WHEN {trace} > 0 THEN ({single}) / ({trace} * {trace}) ELSE 0 END"
+    return pick(d, a), pick(f"-({b})", b), pick(a, d)
+
+
 def kron(a: DataFrame, b: DataFrame, b_rows: int, b_cols: int) -> DataFrame:
     """Of long matrices (i, j, v): small operands by nature, so a cross join of the two."""
     c = b.select(F.col("i").alias("k"), F.col("j").alias("l"), F.col("v").alias("w"))

@@ -7,13 +7,18 @@ from dataclasses import dataclass, field
 from functools import reduce
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.store import Cut
-from .algebra import apply_rows, gram, gram_product, normalize, pinv, rank_of, test_factor
+from .algebra import apply_rows, column_norms, gram, gram_product, normalize, pinv, rank_of, start_factor, test_factor
 from .kernel import all_mode_kernels, gathered, mode_kernel
-from .tensor import SparseTensor, fro_norm2
+from .tensor import SparseTensor, fro_norm2, lcg
+
+#: A mode whose factor is at most so large, by its known shape, is updated on the driver: one job a mode. Longer ones are updated in place.
+SHORT_BYTES = 16 << 20
+NORMS = ("l2", "max", "none")
 
 
 @dataclass
@@ -64,16 +69,18 @@ class CPModel:
 
 
 def init_factors(spark: SparkSession, shape: tuple[int, ...], rank: int, how: str = "hash", seed: int = 0, t: SparseTensor | None = None) -> dict[int, DataFrame]:
-    """hash: portable whole numbers; random: uniform by a hash of row, column and seed; slice_sum: slice sums times hash."""
+    """hash: portable, independent columns; test: small whole numbers, whose columns repeat from rank 8 on; random: uniform by a hash of row, column and seed; slice_sum: slice sums times hash."""
     out = {}
     for m, size in enumerate(shape, 1):
         if how == "hash":
+            out[m] = start_factor(spark, m, size, rank)
+        elif how == "test":
             out[m] = test_factor(spark, m, size, rank)
         elif how == "random":
             out[m] = spark.range(size).select(F.col("id").alias("idx"), *(((F.pmod(F.xxhash64("id", F.lit(m), F.lit(r), F.lit(seed)), F.lit(1 << 30)) + 1) / float(1 << 30)).alias(f"u{r}") for r in range(rank)))
         elif how == "slice_sum":
             s = t.nz.groupBy(F.col(f"i{m}").alias("idx")).agg(F.sum("x").alias("s"))
-            out[m] = test_factor(spark, m, size, rank).join(s, "idx", "left").select("idx", *((F.col(f"u{r}") * F.coalesce("s", F.lit(0.0))).alias(f"u{r}") for r in range(rank)))
+            out[m] = start_factor(spark, m, size, rank).join(s, "idx", "left").select("idx", *((F.col(f"u{r}") * F.coalesce("s", F.lit(0.0))).alias(f"u{r}") for r in range(rank)))
         else:
             raise ValueError(how)
     return out
@@ -85,7 +92,7 @@ def model_norm2(lambdas: np.ndarray, grams: dict[int, np.ndarray]) -> float:
 
 def fit_value(norm2: float, inner: float, model2: float) -> float:
     """1 - |X - model| / |X| without forming the model."""
-    return 1 - np.sqrt(max(norm2 - 2 * inner + model2, 0.0)) / np.sqrt(norm2) if norm2 else 1.0
+    return float(1 - np.sqrt(max(norm2 - 2 * inner + model2, 0.0)) / np.sqrt(norm2)) if norm2 else 1.0
 
 
 def inner_product(t: SparseTensor, model: CPModel) -> float:
@@ -102,13 +109,43 @@ def fit_of(t: SparseTensor, model: CPModel) -> float:
 Kernel = Callable[[SparseTensor, dict[int, DataFrame], int], DataFrame]
 
 
-def als_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float | None = 1e-6, init: str | dict[int, DataFrame] | CPModel = "hash", seed: int = 0, kernel: str | Kernel = "auto", norm: str = "l2") -> CPModel:
+def local_update(kern: DataFrame, right: np.ndarray, norm: str) -> tuple[DataFrame, np.ndarray, np.ndarray, float]:
+    """A short mode's new factor, its Gram, its column norms, and the kernel's inner product with the rows before normalisation."""
+    got = kern.toArrow()  # at most SHORT_BYTES, by the mode's length
+    rank = len(right)
+    m = np.column_stack([got.column(f"u{r}").to_numpy() for r in range(rank)]) if got.num_rows else np.zeros((0, rank))
+    raw = m @ right
+    scale = {"l2": lambda: np.sqrt((raw * raw).sum(0)), "max": lambda: np.abs(raw).max(0, initial=0.0), "none": lambda: np.ones(rank)}[norm]()
+    u = raw / np.where(scale > 0, scale, 1.0)
+    table = pa.table({"idx": got.column("idx")} | {f"u{r}": u[:, r] for r in range(rank)})
+    return kern.sparkSession.createDataFrame(table), u.T @ u, scale, float((m * raw).sum())
+
+
+def placed_update(kern: DataFrame, right: np.ndarray, norm: str, cut: Cut, last: bool) -> tuple[DataFrame, np.ndarray, np.ndarray, float]:
+    """The same for a mode of any length, in place: only R x R numbers reach the driver."""
+    rank = len(right)
+    kern = cut(kern) if last else kern
+    raw = cut(apply_rows(kern, right))
+    g = gram(raw)
+    scale = np.sqrt(np.diag(g)) if norm == "l2" else column_norms(raw, norm)
+    safe = np.where(scale > 0, scale, 1.0)
+    inner = 0.0
+    if last:
+        both = kern.join(raw.selectExpr("idx", *(f"u{r} as w{r}" for r in range(rank))), "idx")
+        inner = float(both.agg(F.expr("sum(" + " + ".join(f"u{r} * w{r}" for r in range(rank)) + ")")).first()[0] or 0.0)
+    return normalize(raw, safe), g / np.outer(safe, safe), scale, inner
+
+
+def als_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float | None = 1e-6, init: str | dict[int, DataFrame] | CPModel = "hash", seed: int = 0, kernel: str | Kernel = "auto", norm: str = "l2", short: int = SHORT_BYTES) -> CPModel:
     """Sweeps over the modes until the fit gains less than tol or max_iter sweeps are done (tol None: always all).
 
     A mode's kernel, times the pseudo-inverse of the other modes' Gram product, is
-    its new factor; columns are scaled to norm one and the last mode's norms are the
-    weights. One aggregate gives Gram and norms; the fit needs the last kernel only.
+    its new factor; columns are scaled by norm (l2, max or none) and the last mode's
+    norms are the weights. The fit needs the last kernel only. Factors of at most
+    `short` bytes are updated on the driver; longer ones stay where they are.
     """
+    if norm not in NORMS:
+        raise ValueError(f"norm is one of {', '.join(NORMS)}")
     spark = t.nz.sparkSession
     cut, run = Cut(spark), kernel if callable(kernel) else lambda t, f, m: mode_kernel(t, f, m, kernel)
     if isinstance(init, CPModel):
@@ -123,16 +160,11 @@ def als_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float | None =
         lambdas, history, last, stopped = np.ones(rank), [], None, "max_iter"
         for sweep in range(1, max_iter + 1):
             for m in t.modes:
-                kern = run(t, factors, m)
-                if m == t.order:
-                    kern = cut(kern)
-                raw = cut(apply_rows(kern, pinv(gram_product(grams, m))))
-                g = gram(raw)
-                scale = np.sqrt(np.diag(g)) if norm == "l2" else np.ones(rank)
-                safe = np.where(scale > 0, scale, 1.0)
-                factors[m], grams[m], lambdas = normalize(raw, safe), g / np.outer(safe, safe), scale if norm == "l2" else np.ones(rank)
-            both = kern.join(raw.selectExpr("idx", *(f"u{r} as w{r}" for r in range(rank))), "idx")
-            inner = float(both.agg(F.expr("sum(" + " + ".join(f"u{r} * w{r}" for r in range(rank)) + ")")).first()[0] or 0.0)
+                kern, right = run(t, factors, m), pinv(gram_product(grams, m))
+                if t.shape[m - 1] * rank * 8 <= short:
+                    factors[m], grams[m], lambdas, inner = local_update(kern, right, norm)
+                else:
+                    factors[m], grams[m], lambdas, inner = placed_update(kern, right, norm, cut, m == t.order)
             now = fit_value(norm2, inner, model_norm2(lambdas, grams))
             history.append((sweep, float(now), float(now - last) if last is not None else float("nan")))
             if tol is not None and last is not None and now - last < tol:
@@ -163,10 +195,11 @@ def als_ranks(t: SparseTensor, ranks: list[int], **options) -> dict[int, CPModel
         nz.unpersist()
 
 
-def cp_gradient(t: SparseTensor, factors: dict[int, DataFrame]) -> DataFrame:
-    """mode, idx, g..: the gradient of half the squared error, of all factors, from one scan."""
+def cp_gradient(t: SparseTensor, factors: dict[int, DataFrame], kernel: Kernel | None = None) -> DataFrame:
+    """mode, idx, g..: the gradient of half the squared error, of all factors, from one scan, or from the given kernel of each mode."""
     rank = rank_of(factors[1])
-    kernels = all_mode_kernels(t, factors).select("mode", "idx", *(F.col(f"u{r}").alias(f"m{r}") for r in range(rank)))
+    whole = reduce(DataFrame.unionByName, (kernel(t, factors, m).withColumn("mode", F.lit(m)) for m in t.modes)) if kernel else all_mode_kernels(t, factors)
+    kernels = whole.select("mode", "idx", *(F.col(f"u{r}").alias(f"m{r}") for r in range(rank)))
     grams = {m: gram(f) for m, f in factors.items()}
     parts = [apply_rows(f, gram_product(grams, m)).withColumn("mode", F.lit(m)) for m, f in factors.items()]
     all_rows = reduce(DataFrame.unionByName, parts)
@@ -178,23 +211,37 @@ def loss(t: SparseTensor, factors: dict[int, DataFrame], norm2: float) -> float:
     return 0.5 * (norm2 - 2 * inner_product(t, model) + model_norm2(model.lambdas, {m: gram(f) for m, f in factors.items()}))
 
 
-def gradient_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float = 1e-9, init: str | dict[int, DataFrame] = "random", seed: int = 0, step: float = 1.0) -> CPModel:
-    """Descent on all factors at once from the previous iterate, with Armijo halving of the step."""
+def gradient_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float = 1e-9, init: str | dict[int, DataFrame] = "random", seed: int = 0, step: float = 1.0, direction: str = "gd", kernel: Kernel | None = None) -> CPModel:
+    """All factors at once from the previous iterate, with Armijo halving of the step.
+
+    direction: gd, the gradient itself, or ncg, nonlinear conjugate gradients
+    (Polak-Ribiere, begun anew where that direction would not descend).
+    """
+    if direction not in ("gd", "ncg"):
+        raise ValueError(direction)
     spark = t.nz.sparkSession
     cut = Cut(spark)
     nz = t.nz.persist()
     t = t.with_nz(nz)
+    dot = lambda df, a, b: float(df.agg(F.expr("sum(" + " + ".join(f"{a}{r} * {b}{r}" for r in range(rank)) + ")")).first()[0] or 0.0)
     try:
         norm2 = float(fro_norm2(t).first()[0] or 0.0)
         factors = dict(init) if isinstance(init, dict) else init_factors(spark, t.shape, rank, init, seed, t)
         factors = {m: cut(f) for m, f in factors.items()}
-        now, history = loss(t, factors, norm2), []
+        now, history, before, size = loss(t, factors, norm2), [], None, 0.0
         for it in range(1, max_iter + 1):
-            g = cut(cp_gradient(t, factors))
-            slope = float(g.agg(F.sum(reduce(lambda a, b: a + b, (F.col(f"g{r}") ** 2 for r in range(rank))))).first()[0] or 0.0)
+            g = cut(cp_gradient(t, factors, kernel))
+            along = g.selectExpr("mode", "idx", *(f"g{r}" for r in range(rank)), *(f"-g{r} as d{r}" for r in range(rank)))
+            if direction == "ncg" and before is not None:
+                both = cut(g.join(before, ["mode", "idx"]))
+                beta = max(0.0, (dot(both, "g", "g") - dot(both, "g", "o")) / size) if size else 0.0
+                turned = both.selectExpr("mode", "idx", *(f"g{r}" for r in range(rank)), *(f"-g{r} + {beta!r}D * d{r} as d{r}" for r in range(rank)))
+                along = turned if dot(turned, "g", "d") < 0 else along
+            along = cut(along)
+            slope, size = -dot(along, "g", "d"), dot(along, "g", "g")
             done = True
-            while slope and step > 1e-16:
-                trial = {m: f.join(g.filter(F.col("mode") == m), "idx").select("idx", *((F.col(f"u{r}") - step * F.col(f"g{r}")).alias(f"u{r}") for r in range(rank))) for m, f in factors.items()}
+            while slope > 0 and step > 1e-16:
+                trial = {m: f.join(along.filter(F.col("mode") == m), "idx").selectExpr("idx", *(f"u{r} + {step!r}D * d{r} as u{r}" for r in range(rank))) for m, f in factors.items()}
                 trial = {m: cut(f) for m, f in trial.items()}
                 then = loss(t, trial, norm2)
                 if then <= now - 1e-4 * step * slope:
@@ -202,6 +249,7 @@ def gradient_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float = 1e
                     factors, now, step = trial, then, step * 2
                     break
                 step /= 4
+            before = along.selectExpr("mode", "idx", *(f"g{r} as o{r}" for r in range(rank)), *(f"d{r}" for r in range(rank)))
             history.append((it, 1 - float(np.sqrt(max(2 * now, 0)) / np.sqrt(norm2)) if norm2 else 1.0, float(now)))
             if done:
                 break
@@ -210,6 +258,20 @@ def gradient_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float = 1e
     return CPModel(np.ones(rank), factors, t.shape, history)
 
 
+def estimate_fit(t: SparseTensor, model: CPModel, percent: int = 20, mode: int = 1, seed: int = 3) -> float:
+    """The fit from hashed slices of one mode: their part of the norm and of the inner product, scaled up by the nonzeros they hold.
+
+    The model's own norm comes from its Grams and is exact.
+    """
+    some = t.with_nz(t.nz.filter(lcg(F.col(f"i{mode}"), seed=seed) % 100 < percent))
+    n, norm2 = t.nz.agg(F.count("*"), F.sum(F.col("x") * F.col("x"))).first()
+    held = some.nz.count()
+    if not held:
+        raise ValueError("no nonzero in the sample")
+    inner = inner_product(some, model) * n / held
+    return float(fit_value(float(norm2), inner, model_norm2(model.lambdas, {m: gram(f) for m, f in model.factors.items()})))
+
+
 def congruence(a: CPModel, b: CPModel) -> float:
     """Mean best match of components: products over modes of the columns' cosines."""
     rank = len(a.lambdas)

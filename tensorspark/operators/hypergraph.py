@@ -6,14 +6,16 @@ vertices have mode 1..N, nonzero vertices mode 0. Ids are strings mode:idx.
 
 from __future__ import annotations
 
+import heapq
 from dataclasses import dataclass
 from functools import reduce
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.store import Cut
 from .placement import Placement, place_block, running_load
 from .tensor import SparseTensor, lcg, slice_profile
 
@@ -100,7 +102,244 @@ def balance(h: Hypergraph, part: DataFrame, parts: int) -> DataFrame:
     return got.withColumn("eps", F.col("w_max") / F.col("w_avg") - 1)
 
 
-# partitioner for the fine grain: blocks of nonzeros as vertices
+# partitioner: balanced K-way, minimising the sum of (connectivity - 1) * cost
+
+#: The driver places clusters only while clusters and nets x parts stay below these; nets with most pins go first beyond.
+CLUSTERS, CELLS = 20_000, 20_000_000
+
+
+def weighted(h: Hypergraph) -> DataFrame:
+    """vid, kind, w: the one component in which a vertex weighs, and its weight there.
+
+    All models here weigh in one component a vertex (a mode, or nonzeros), so the
+    vector constraint is a limit for each kind and part.
+    """
+    most = F.array_max("w")
+    return h.vertices.select("vid", (F.array_position("w", most) - 1).cast("int").alias("kind"), most.cast("long").alias("w"))
+
+
+def limits(vertices: DataFrame, parts: int, eps: float) -> dict[int, int]:
+    """The largest load of a part by kind: (1 + eps) times the mean, and the heaviest vertex at least."""
+    rows = vertices.groupBy("kind").agg(F.sum("w").alias("total"), F.max("w").alias("most")).collect()  # a row for each component
+    return {r["kind"]: max(int(r["total"] * (1 + eps) / parts), -(-r["total"] // parts), r["most"]) for r in rows}
+
+
+def _quota(loads: dict[tuple[int, int], int], most: dict[int, int], parts: int) -> list[tuple[int, int, int]]:
+    return [(k, p, max(0, cap - loads.get((k, p), 0))) for k, cap in most.items() for p in range(parts)]
+
+
+def loads_of(vertices: DataFrame, part: DataFrame) -> dict[tuple[int, int], int]:
+    """(kind, part) → load: one number for each, whatever the vertices are."""
+    rows = vertices.join(part, "vid").groupBy("kind", "part").agg(F.sum("w").alias("w")).collect()
+    return {(r["kind"], r["part"]): r["w"] for r in rows}
+
+
+def fit_into(vertices: DataFrame, wish: DataFrame, parts: int, most: dict[int, int]) -> DataFrame:
+    """vid, part: wishes (vid, part, rank) in rising rank until a part is full; what is left fills the free room in a row.
+
+    A part's running load is a window of its own; the rest is numbered by part and
+    dealt to intervals of free room, so no task sees all vertices. The last vertex
+    of an interval may pass its end.
+    """
+    spark = vertices.sparkSession
+    rows = wish.join(vertices, "vid").withColumn("cap", F.element_at(F.create_map(*(F.lit(x) for kv in most.items() for x in kv)), F.col("kind")))
+    over = Window.partitionBy("kind", "part").orderBy("rank", "vid")
+    rows = rows.withColumn("load", F.sum("w").over(over.rowsBetween(Window.unboundedPreceding, 0)))
+    inside = rows.filter("load <= cap").select("vid", "part")
+    rest = rows.filter("load > cap")
+    held = {(r["kind"], r["part"]): (r["w"], r["over"]) for r in rows.groupBy("kind", "part").agg(F.coalesce(F.max(F.when(F.col("load") <= F.col("cap"), F.col("load"))), F.lit(0)).alias("w"), F.coalesce(F.sum(F.when(F.col("load") > F.col("cap"), F.col("w"))), F.lit(0)).alias("over")).collect()}
+    if not any(o for _, o in held.values()):
+        return inside
+    starts, gaps = [], []
+    for k, cap in most.items():
+        total = sum(o for (kk, _), (_, o) in held.items() if kk == k)
+        at = 0
+        for p in range(parts):
+            starts.append((k, p, at))
+            at += held.get((k, p), (0, 0))[1]
+        free = [(p, max(0, cap - held.get((k, p), (0, 0))[0])) for p in range(parts)]
+        short = max(0.0, total - sum(f for _, f in free)) / parts
+        at = 0.0
+        for p, f in sorted(free, key=lambda x: -x[1]):
+            gaps.append((k, p, at, at + f + short))
+            at += f + short
+    begin = F.broadcast(spark.createDataFrame(starts, "kind int, part int, base long"))
+    room = F.broadcast(spark.createDataFrame([g for g in gaps if g[3] > g[2]], "kind int, to int, lo double, hi double"))
+    rest = rest.join(begin, ["kind", "part"]).withColumn("g", F.col("base") + F.coalesce(F.sum("w").over(over.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    rest = rest.join(room, (rest["kind"] == room["kind"]) & (F.col("g") >= F.col("lo")) & (F.col("g") < F.col("hi")), "left")
+    return inside.unionByName(rest.select("vid", F.coalesce("to", "part").cast("int").alias("part")))
+
+
+def _votes(pins: DataFrame, now: DataFrame, tops: int) -> tuple[DataFrame, DataFrame]:
+    """Pins with their vertex's label, and each net's most frequent labels: nid, to, n."""
+    held = pins.join(now, "vid")
+    counts = held.groupBy("nid", "part").agg(F.count("*").alias("n"))
+    first = Window.partitionBy("nid").orderBy(F.desc("n"), F.xxhash64("part"))
+    return counts, counts.withColumn("k", F.row_number().over(first)).filter(F.col("k") <= tops).select("nid", F.col("part").alias("to"), "n")
+
+
+def clusters_of(h: Hypergraph, vertices: DataFrame, most: dict[int, int], rounds: int, cut) -> DataFrame:
+    """vid, part (a cluster's name): vertices join the label that most of their nets prefer, small nets first, while it has room.
+
+    Coarsening by size-constrained label propagation: the clusters are the vertices
+    of the coarse level.
+    """
+    size = cut(h.pins.groupBy("nid").agg(F.count("*").alias("pins")))
+    pins = h.pins.join(size.filter("pins > 1"), "nid")
+    now = vertices.select("vid", F.col("vid").alias("part"))
+    cap = F.element_at(F.create_map(*(F.lit(x) for kv in most.items() for x in kv)), F.col("kind"))
+    for k in range(rounds):
+        _, top = _votes(pins.select("nid", "vid"), now, 1)
+        votes = pins.join(top, "nid").groupBy("vid", "to").agg(F.sum(1 / (F.col("pins") - 1)).alias("score"))
+        best = votes.groupBy("vid").agg(F.max_by("to", F.struct("score", F.xxhash64("to"))).alias("to"), F.max("score").alias("score"))
+        moves = best.join(now, "vid").join(vertices, "vid").filter((F.col("to") != F.col("part")) & ((F.xxhash64("vid", F.lit(k)) % 4) != 0))
+        held = now.join(vertices, "vid").groupBy(F.col("part").alias("to"), "kind").agg(F.sum("w").alias("held"))
+        moves = moves.join(held, ["to", "kind"], "left").withColumn("run", F.sum("w").over(Window.partitionBy("to", "kind").orderBy(F.desc("score"), "vid").rowsBetween(Window.unboundedPreceding, 0)))
+        moves = moves.filter(F.col("run") + F.coalesce("held", F.lit(0)) <= cap).select("vid", F.col("to").alias("moved"))
+        now = cut(now.join(moves, "vid", "left").select("vid", F.coalesce("moved", "part").alias("part")))
+    return now
+
+
+def place_clusters(loads: np.ndarray, nets: list[np.ndarray], cost: np.ndarray, parts: int, caps: np.ndarray, passes: int = 4) -> np.ndarray:
+    """A part of each cluster: heaviest first to the part that holds most of its nets and has room, then moves that gain.
+
+    loads: clusters x kinds; nets: cluster numbers of each net; caps: by kind.
+    """
+    n = len(loads)
+    of: list[list[int]] = [[] for _ in range(n)]
+    for k, members in enumerate(nets):
+        for c in members:
+            of[c].append(k)
+    own = [np.array(x, np.int64) for x in of]
+    count, room = np.zeros((len(nets), parts), np.int32), np.tile(caps, (parts, 1)).astype(float)
+    part = np.full(n, -1)
+    seen = np.zeros(n)  # how much of a cluster's nets is placed already
+    share = np.array([1 / len(x) for x in nets]) * cost if len(nets) else np.zeros(0)
+    todo = set(range(n))
+    heavy = loads.sum(1)
+    by_weight = list(np.argsort(-heavy, kind="stable"))
+    near: list[tuple[float, int]] = []
+    while todo:
+        c = -1
+        while near and c < 0:
+            score, x = heapq.heappop(near)
+            if x in todo and -score == seen[x]:
+                c = x
+        while c < 0:
+            x = int(by_weight.pop(0))
+            c = x if x in todo else -1
+        todo.discard(c)
+        pull = (cost[own[c], None] * (count[own[c]] > 0)).sum(0) if len(own[c]) else np.zeros(parts)
+        fits = (room >= loads[c]).all(1)
+        free = (room / np.maximum(caps, 1)).min(1)
+        score = np.where(fits, pull + 1e-6 * free, -1e18 + free)
+        p = int(np.argmax(score))
+        part[c] = p
+        room[p] -= loads[c]
+        for k in own[c]:
+            count[k, p] += 1
+            if len(nets[k]) <= 64:
+                for x in nets[k]:
+                    if x in todo:
+                        seen[x] += share[k]
+                        heapq.heappush(near, (-seen[x], int(x)))
+    for _ in range(passes):
+        moved = 0
+        for c in range(n):
+            if not len(own[c]):
+                continue
+            a, mine = part[c], count[own[c]]
+            gain = ((mine[:, a] == 1) * cost[own[c]]).sum() - ((mine == 0) * cost[own[c], None]).sum(0)
+            gain = np.where((room >= loads[c]).all(1), gain, -np.inf)
+            gain[a] = 0
+            p = int(np.argmax(gain))
+            if gain[p] > 0:
+                part[c], moved = p, moved + 1
+                room[a] += loads[c]
+                room[p] -= loads[c]
+                count[own[c], a] -= 1
+                count[own[c], p] += 1
+        if not moved:
+            break
+    return part
+
+
+def start_by_clusters(h: Hypergraph, vertices: DataFrame, parts: int, most: dict[int, int], cut, grain: int = 8, rounds: int = 4) -> DataFrame | None:
+    """vid, part from clusters that the driver places; None where they are too many for it."""
+    spark = vertices.sparkSession
+    clusters = clusters_of(h, vertices, {k: max(1, -(-cap // grain)) for k, cap in most.items()}, rounds, cut)
+    weight = cut(clusters.join(vertices, "vid").groupBy("part", "kind").agg(F.sum("w").alias("w")))
+    if weight.select("part").distinct().count() > CLUSTERS:
+        return None
+    names = {r["part"]: i for i, r in enumerate(weight.select("part").distinct().orderBy("part").collect())}
+    kinds = sorted(most)
+    loads = np.zeros((len(names), len(kinds)))
+    for r in weight.collect():
+        loads[names[r["part"]], kinds.index(r["kind"])] = r["w"]
+    met = h.pins.join(clusters, "vid").groupBy("nid").agg(F.collect_set("part").alias("met")).filter("size(met) > 1")  # clusters, at most CLUSTERS
+    alike = met.select(F.array_sort("met").alias("met")).groupBy("met").agg(F.count("*").alias("cost"))
+    some = alike.orderBy(F.desc(F.col("cost") * F.size("met")), "met").limit(max(1, CELLS // parts)).collect()
+    nets = [np.array([names[x] for x in r["met"]]) for r in some]
+    part = place_clusters(loads, nets, np.array([float(r["cost"]) for r in some]), parts, np.array([most[k] for k in kinds], float))
+    owner = spark.createDataFrame([(name, int(part[i])) for name, i in names.items()], "cluster string, part int")
+    wish = clusters.withColumnRenamed("part", "cluster").join(F.broadcast(owner), "cluster").select("vid", "part", F.xxhash64("cluster").alias("rank"))
+    return cut(fit_into(vertices, wish, parts, most))
+
+
+def cut_of(h: Hypergraph, part: DataFrame) -> int:
+    return int(cut_size(h, part).first()[0] or 0)
+
+
+def move_round(h: Hypergraph, vertices: DataFrame, now: DataFrame, parts: int, most: dict[int, int], seed: int) -> DataFrame:
+    """vid, moved: vertices whose move lowers the cut, best first while the part they go to has room in their kind.
+
+    A net's two most frequent parts are what its vertices may move to; each vertex
+    takes the one that most of its nets prefer, and its gain is what the nets it
+    leaves save less what the nets it enters cost. Only counts of (net, part) are
+    joined. Half of the vertices may move in a round.
+    """
+    spark = vertices.sparkSession
+    counts, tops = _votes(h.pins, now, 2)
+    held = h.pins.join(h.nets.select("nid", "cost"), "nid").join(now, "vid")
+    wish = held.join(tops, "nid").filter("to <> part").groupBy("vid", "to").agg(F.sum("cost").alias("liked"), F.sum("n").alias("n"))
+    wish = wish.groupBy("vid").agg(F.max_by("to", F.struct("liked", "n", F.xxhash64("to"))).alias("to")).filter(F.xxhash64("vid", F.lit(seed)) % 2 == 0)
+    own = held.join(wish, "vid").join(counts, ["nid", "part"]).withColumnRenamed("n", "here")
+    there = counts.select("nid", F.col("part").alias("to"), F.col("n").alias("there"))
+    gain = own.join(there, ["nid", "to"], "left").groupBy("vid", "to").agg(F.sum(F.when(F.col("here") == 1, F.col("cost")).otherwise(0) - F.when(F.col("there").isNull(), F.col("cost")).otherwise(0)).alias("gain")).filter("gain > 0")
+    room = F.broadcast(spark.createDataFrame(_quota(loads_of(vertices, now), most, parts), "kind int, to int, room long"))  # kinds x parts rows
+    order = Window.partitionBy("kind", "to").orderBy(F.desc("gain"), "vid").rowsBetween(Window.unboundedPreceding, 0)
+    return gain.join(vertices, "vid").join(room, ["kind", "to"]).withColumn("run", F.sum("w").over(order)).filter("run <= room").select("vid", F.col("to").cast("int").alias("moved"))
+
+
+def refine_parts(h: Hypergraph, vertices: DataFrame, start: DataFrame, parts: int, most: dict[int, int], rounds: int, cut) -> tuple[DataFrame, int]:
+    """The best of the start and of what rounds of moves make of it, and its cut."""
+    best, best_cut, now = start, cut_of(h, start), start
+    for k in range(rounds):
+        moves = move_round(h, vertices, now, parts, most, k)
+        now = cut(now.join(moves, "vid", "left").select("vid", F.coalesce("moved", "part").cast("int").alias("part")))
+        got = cut_of(h, now)
+        if got < best_cut:
+            best, best_cut = now, got
+        elif got > best_cut * 1.02:
+            break
+    return best, best_cut
+
+
+def partition_hypergraph(h: Hypergraph, parts: int, eps: float = 0.05, rounds: int = 2, starts: list[DataFrame] | None = None, cut=None) -> DataFrame:
+    """vid, part. Multilevel: clusters, placed on the driver and projected back, or a given start if it cuts less, then rounds of moves.
+
+    Loads of every kind stay within limits() but for the start's last vertices of a part.
+    """
+    cut = cut or Cut(h.pins.sparkSession).table
+    h = Hypergraph(h.vertices, cut(h.nets), cut(h.pins))
+    vertices = cut(weighted(h))
+    most = limits(vertices, parts, eps)
+    made = start_by_clusters(h, vertices, parts, most, cut)
+    tried = [x for x in (made, *(starts or [])) if x is not None]
+    if not tried:
+        tried = [cut(fit_into(vertices, vertices.select("vid", F.pmod(F.xxhash64("vid"), F.lit(parts)).cast("int").alias("part"), F.lit(0).alias("rank")), parts, most))]
+    scored = [(cut_of(h, x), i, x) for i, x in enumerate(tried)]
+    return refine_parts(h, vertices, min(scored)[2], parts, most, rounds, cut)[0]
 
 
 def block_cut(t: SparseTensor, parts_of: DataFrame) -> int:
@@ -111,54 +350,12 @@ def block_cut(t: SparseTensor, parts_of: DataFrame) -> int:
 
 
 def _start(t: SparseTensor, mode: int, parts: int) -> DataFrame:
-    """Nonzeros in equal blocks along a mode; a slice larger than a block is cut by the hash of its nonzeros."""
+    """vid, part: nonzeros in equal blocks along a mode; a slice larger than a block is cut by the hash of its nonzeros."""
     load = running_load(slice_profile(t).filter(F.col("mode") == mode))
     total = load.agg(F.sum("nnz").alias("total"))
     df = t.nz.join(load.crossJoin(F.broadcast(total)).select(F.col("idx").alias(f"i{mode}"), "nnz", "before", "total"), f"i{mode}")
     place = F.col("before") + F.col("nnz") * (lcg(*(F.col(c) for c in t.ids)) % 100_003) / 100_003
-    return df.select(*t.ids, "x", F.least(F.lit(parts - 1), F.floor(place * parts / F.col("total"))).cast("int").alias("part"))
-
-
-def refine(t: SparseTensor, parts_of: DataFrame, parts: int, eps: float = 0.05, rounds: int = 2, cut=None) -> DataFrame:
-    """Rounds of moves with positive gain, within the parts' quotas; never worse than what it was given.
-
-    A nonzero's candidates are the heaviest parts of its own nets. Its gain for a
-    part is the nets it frees where it is the last of its part minus those it newly
-    connects. Moves into a part are taken by gain until its quota is full, half of
-    them a round.
-    """
-    spark = t.nz.sparkSession
-    best, best_cut = parts_of, block_cut(t, parts_of)
-    now = parts_of
-    for k in range(rounds):
-        rows = ", ".join(f"{m}, i{m}" for m in t.modes)
-        counts = now.selectExpr("part", f"stack({t.order}, {rows}) as (mode, idx)").groupBy("mode", "idx", "part").agg(F.count("*").alias("n"))
-        per = counts.groupBy("mode", "idx").agg(F.map_from_entries(F.collect_list(F.struct("part", "n"))).alias("held"), F.max_by("part", F.struct("n", "part")).alias("top"))  # at most `parts` entries
-        df = now
-        for m in t.modes:
-            df = df.join(per.filter(F.col("mode") == m).select(F.col("idx").alias(f"i{m}"), F.col("held").alias(f"h{m}"), F.col("top").alias(f"t{m}")), f"i{m}")
-        df = df.withColumn("to", F.explode(F.array_distinct(F.array(*(f"t{m}" for m in t.modes))))).filter("to <> part")
-        gain = reduce(lambda a, b: a + b, (F.when(F.element_at(F.col(f"h{m}"), F.col("part")) == 1, 1).otherwise(0) - F.when(F.coalesce(F.try_element_at(F.col(f"h{m}"), F.col("to")), F.lit(0)) == 0, 1).otherwise(0) for m in t.modes))
-        wish = df.withColumn("gain", gain).filter("gain > 0").groupBy(*t.ids, "x", "part").agg(F.max_by("to", F.struct("gain", "to")).alias("to"), F.max("gain").alias("gain"))
-        wish = wish.filter(lcg(*(F.col(c) for c in t.ids), seed=k) % 2 == 0)
-        load = {r["part"]: r["n"] for r in now.groupBy("part").agg(F.count("*").alias("n")).collect()}  # one number a part
-        total = sum(load.values())
-        room = [(p, max(0, int((1 + eps) * total / parts) - load.get(p, 0))) for p in range(parts)]
-        wanted = {(r["to"], r["gain"]): r["n"] for r in wish.groupBy("to", "gain").agg(F.count("*").alias("n")).collect()}
-        share = []
-        for p, free in room:
-            for g in range(t.order, 0, -1):
-                n = wanted.get((p, g), 0)
-                share.append((p, g, 1.0 if n <= free else free / n))
-                free = max(0, free - n)
-        quota = spark.createDataFrame(share, "to int, gain int, share double")
-        moves = wish.join(F.broadcast(quota), ["to", "gain"]).filter((lcg(*(F.col(c) for c in t.ids), seed=k + 99) % 1000) < F.col("share") * 1000).select(*t.ids, F.col("to").alias("moved"))
-        now = now.join(moves, t.ids, "left").select(*t.ids, "x", F.coalesce("moved", "part").alias("part"))
-        now = cut(now) if cut else now
-        got = block_cut(t, now)
-        if got < best_cut:
-            best, best_cut = now, got
-    return best
+    return df.select(nz_id(t).alias("vid"), F.least(F.lit(parts - 1), F.floor(place * parts / F.col("total"))).cast("int").alias("part"))
 
 
 def take_part(load: np.ndarray, here: list[int], limit: float) -> int:
@@ -170,19 +367,8 @@ def take_part(load: np.ndarray, here: list[int], limit: float) -> int:
     return p
 
 
-def assign_rows(t: SparseTensor, nz_parts: DataFrame, parts: int, eps: float = 0.05, how: str = "greedy") -> DataFrame:
-    """mode, idx, owner. greedy (also exact): a mode's rows by falling connectivity; waves: hashed choice in the connectivity set.
-
-    The greedy pass reads the rows of a mode sorted, in batches, and holds only the
-    parts' loads, so it is the same for all sizes; each mode takes one task.
-    """
-    if how not in ("greedy", "auto", "exact", "waves"):
-        raise ValueError(how)
-    rows = ", ".join(f"{m}, i{m}" for m in t.modes)
-    sets = nz_parts.selectExpr("part", f"stack({t.order}, {rows}) as (mode, idx)").groupBy("mode", "idx").agg(F.array_sort(F.collect_set("part")).alias("parts"))
-    if how == "waves":
-        pick = F.element_at("parts", (lcg(F.col("mode"), F.col("idx")) % F.size("parts") + 1).cast("int"))
-        return sets.select("mode", "idx", pick.cast("int").alias("owner"))
+def _greedy(t: SparseTensor, sets: DataFrame, parts: int, eps: float) -> DataFrame:
+    """Row by row, by falling connectivity: a mode in a task, which holds the parts' loads alone."""
 
     def run(frames):
         loads: dict[int, np.ndarray] = {}
@@ -195,57 +381,110 @@ def assign_rows(t: SparseTensor, nz_parts: DataFrame, parts: int, eps: float = 0
     return dealt.mapInPandas(run, "mode int, idx long, owner int")
 
 
-def place_fine_hyper(t: SparseTensor, parts: int, eps: float = 0.05, rounds: int = 2, cut=None) -> Placement:
-    """Fine, in two steps: nonzeros by the partitioner (every mode's blocks are tried as a start), then rows."""
-    cut = cut or (lambda df: df.persist())
-    starts = [cut(_start(t, m, parts)) for m in t.modes]
-    best = min(starts, key=lambda s: block_cut(t, s))
-    final = refine(t, best, parts, eps, rounds, cut).select(*t.ids, "part")
-    return Placement(parts, "fine", assign_rows(t, final, parts, eps), final, "fine_hyper")
+def _waves(t: SparseTensor, sets: DataFrame, parts: int, eps: float, waves: int, cut) -> DataFrame:
+    """The same rule for all rows of a wave at once, with a part's room as its quota.
 
+    Each row asks for the least loaded part of its set; a part takes rows of most
+    connectivity first, up to a share of its room, so that loads rise evenly; the
+    others ask again. Rows that no part of their set can take fill the least loaded.
+    """
+    spark = t.nz.sparkSession
+    total = {r["mode"]: r["n"] for r in sets.groupBy("mode").agg(F.count("*").alias("n")).collect()}
+    most = {m: max(int(n * (1 + eps) / parts), -(-n // parts)) for m, n in total.items()}
+    left, loads, done = cut(sets.select("mode", "idx", "parts")), {}, []
+    for k in range(waves):
+        table = [(m, p, loads.get((m, p), 0), most[m] - loads.get((m, p), 0)) for m in most for p in range(parts)]
+        load = F.broadcast(spark.createDataFrame(table, "mode int, owner int, load long, room long"))  # modes x parts rows
+        asks = left.select("mode", "idx", F.size("parts").alias("lam"), F.explode("parts").alias("owner")).join(load, ["mode", "owner"]).filter("room > 0")
+        spread = F.xxhash64("idx", "owner", F.lit(k))
+        asks = asks.groupBy("mode", "idx", "lam").agg(F.min_by(F.struct("owner", "room"), F.struct("load", spread)).alias("p"))
+        order = Window.partitionBy("mode", "p.owner").orderBy(F.desc("lam"), "idx")
+        quota = F.ceil(F.col("p.room") * (1.0 if k == waves - 1 else 0.5))
+        got = cut(asks.withColumn("k", F.row_number().over(order)).filter(F.col("k") <= quota).select("mode", "idx", F.col("p.owner").alias("owner")))
+        taken = {(r["mode"], r["owner"]): r["n"] for r in got.groupBy("mode", "owner").agg(F.count("*").alias("n")).collect()}
+        if not taken:
+            break
+        for key, n in taken.items():
+            loads[key] = loads.get(key, 0) + n
+        done.append(got)
+        left = cut(left.join(got, ["mode", "idx"], "left_anti"))
+    out = reduce(DataFrame.unionByName, done) if done else spark.createDataFrame([], "mode int, idx long, owner int")
+    if left.limit(1).count():
+        free = []
+        for m in most:
+            at = 0
+            for p in sorted(range(parts), key=lambda p: loads.get((m, p), 0)):
+                room = most[m] - loads.get((m, p), 0)
+                if room > 0:
+                    free.append((m, p, at, at + room))
+                    at += room
+        number = F.row_number().over(Window.partitionBy("mode").orderBy("idx")) - 1  # what is left of a mode after all waves
+        room = F.broadcast(spark.createDataFrame(free, "m int, owner int, lo long, hi long"))
+        rest = left.withColumn("g", number).join(room, (F.col("mode") == F.col("m")) & (F.col("g") >= F.col("lo")) & (F.col("g") < F.col("hi")))
+        out = out.unionByName(rest.select("mode", "idx", "owner"))
+    return out
+
+
+def assign_rows(t: SparseTensor, nz_parts: DataFrame, parts: int, eps: float = 0.05, how: str = "waves", waves: int = 6, cut=None) -> DataFrame:
+    """mode, idx, owner: rows by falling connectivity to the least loaded part that has a nonzero of them, unless it is overloaded.
+
+    waves: quota rounds in parallel, at every size; exact: row by row, a mode in one task.
+    """
+    if how not in ("waves", "exact"):
+        raise ValueError(how)
+    rows = ", ".join(f"{m}, i{m}" for m in t.modes)
+    sets = nz_parts.selectExpr("part", f"stack({t.order}, {rows}) as (mode, idx)").groupBy("mode", "idx").agg(F.array_sort(F.collect_set("part")).alias("parts"))  # at most `parts` entries
+    return _greedy(t, sets, parts, eps) if how == "exact" else _waves(t, sets, parts, eps, waves, cut or Cut(t.nz.sparkSession).table)
+
+
+def _nonzeros(t: SparseTensor, part: DataFrame) -> DataFrame:
+    return t.nz.select(*t.ids, nz_id(t).alias("vid")).join(part, "vid").select(*t.ids, F.col("part").cast("int").alias("part"))
 
-def refine_placement(t: SparseTensor, old: Placement, delta: DataFrame, rounds: int = 1, cut=None) -> Placement:
-    """After growth: old nonzeros stay, new ones join the part that most of their slices' nonzeros have, then moves."""
-    cut = cut or (lambda df: df.persist())
+
+def place_fine_hyper(t: SparseTensor, parts: int, eps: float = 0.05, rounds: int = 2, direct: bool = False, cut=None) -> Placement:
+    """Fine: in two steps, nonzeros by the partitioner, then rows; direct: both at once, with a limit for each mode's rows.
+
+    Every mode's blocks are starts beside the partitioner's own.
+    """
+    cut = cut or Cut(t.nz.sparkSession).table
+    starts = [cut(_start(t, m, parts)) for m in t.modes]
+    if not direct:
+        part = partition_hypergraph(fine_hypergraph(t, rows=False), parts, eps, rounds, starts, cut)
+        nz = cut(_nonzeros(t, part))
+        return Placement(parts, "fine", assign_rows(t, nz, parts, eps, cut=cut), nz, "fine_hyper")
+    h = fine_hypergraph(t)
+    best = min(((block_cut(t, _nonzeros(t, s)), i, s) for i, s in enumerate(starts)))[2]
+    rows = assign_rows(t, cut(_nonzeros(t, best)), parts, eps, cut=cut).select(_vid("mode", "idx").alias("vid"), F.col("owner").alias("part"))
+    part = partition_hypergraph(h, parts, eps, rounds, [cut(best.unionByName(rows))], cut)
+    owners = h.nets.select("mode", "idx", F.col("nid").alias("vid")).join(part, "vid").select("mode", "idx", F.col("part").cast("int").alias("owner"))
+    return Placement(parts, "fine", cut(owners), cut(_nonzeros(t, part)), "fine_hyper_direct")
+
+
+def refine_placement(t: SparseTensor, old: Placement, delta: DataFrame, rounds: int = 1, eps: float = 0.05, cut=None) -> Placement:
+    """After growth: old nonzeros begin where they are, new ones in the part that most of their slices' nonzeros have, then moves."""
+    cut = cut or Cut(t.nz.sparkSession).table
     rows = ", ".join(f"{m}, i{m}" for m in t.modes)
-    top = old.nz_parts.selectExpr("part", f"stack({t.order}, {rows}) as (mode, idx)").groupBy("mode", "idx", "part").agg(F.count("*").alias("n")).groupBy("mode", "idx").agg(F.max_by("part", F.struct("n", "part")).alias("top"))
-    new = delta
+    top = cut(old.nz_parts.selectExpr("part", f"stack({t.order}, {rows}) as (mode, idx)").groupBy("mode", "idx", "part").agg(F.count("*").alias("n")).groupBy("mode", "idx").agg(F.max_by("part", F.struct("n", "part")).alias("top")))
+    new = delta.select(*t.ids).join(old.nz_parts, t.ids, "left_anti").distinct()
     for m in t.modes:
         new = new.join(top.filter(F.col("mode") == m).select(F.col("idx").alias(f"i{m}"), F.col("top").alias(f"t{m}")), f"i{m}", "left")
-    new = new.select(*t.ids, F.coalesce(*(f"t{m}" for m in t.modes), (lcg(*(F.col(c) for c in t.ids)) % old.parts).cast("int")).alias("part"))
-    both = old.nz_parts.unionByName(new).groupBy(*t.ids).agg(F.min("part").alias("part"))
-    start = cut(t.nz.join(both, t.ids).select(*t.ids, "x", "part"))
-    final = refine(t, start, old.parts, 0.05, rounds, cut).select(*t.ids, "part")
-    return Placement(old.parts, "fine", assign_rows(t, final, old.parts), final, "fine_hyper_refined")
-
-
-def place_coarse_hyper(t: SparseTensor, parts: int, eps: float = 0.05, single: bool = False, rounds: int = 3, cut=None) -> Placement:
-    """Coarse: rows move from equal blocks to the part that owns most of the indices they meet, within per-mode quotas (single: one quota over all modes)."""
-    cut = cut or (lambda df: df.persist())
-    owners = cut(place_block(t, parts).owners)
-    pairs = cut(index_pairs(t))
-    profile = cut(slice_profile(t))
-    h_pins = pairs
-
-    def cut_of(o):
-        part = o.select(F.col("mode").alias("mode2"), F.col("idx").alias("idx2"), F.col("owner").alias("p"))
-        own = o.select("mode", "idx", F.col("owner").alias("p"))
-        lam = h_pins.join(part, ["mode2", "idx2"]).select("mode", "idx", "p").unionByName(own).groupBy("mode", "idx").agg(F.countDistinct("p").alias("lam"))
-        return int(lam.agg(F.sum(F.col("lam") - 1)).first()[0] or 0)
-
-    best, best_cut = owners, cut_of(owners)
-    group = ["owner"] if single else ["mode", "owner"]
-    for k in range(rounds):
-        part = owners.select(F.col("mode").alias("mode2"), F.col("idx").alias("idx2"), F.col("owner").alias("to"))
-        votes = pairs.join(part, ["mode2", "idx2"]).groupBy("mode", "idx", "to").agg(F.count("*").alias("n")).groupBy("mode", "idx").agg(F.max_by("to", F.struct("n", "to")).alias("to"), F.max("n").alias("n"))
-        wish = votes.join(owners, ["mode", "idx"]).join(profile, ["mode", "idx"]).filter((F.col("to") != F.col("owner")) & (lcg(F.col("mode"), F.col("idx"), seed=k) % 2 == 0))
-        load = owners.join(profile, ["mode", "idx"]).groupBy(*group).agg(F.sum("nnz").alias("load"))
-        total = profile.groupBy(*(["mode"] if not single else [])).agg((F.sum("nnz") * (1 + eps) / parts).alias("quota"))
-        inflow = wish.groupBy(*([F.col("mode")] if not single else []), F.col("to").alias("owner")).agg(F.sum("nnz").alias("wanted"))
-        free = (load.join(total, "mode") if not single else load.crossJoin(total)).join(inflow, group).select(*([F.col("mode")] if not single else []), F.col("owner").alias("to"), F.greatest(F.lit(0.0), (F.col("quota") - F.col("load")) / F.col("wanted")).alias("share"))
-        moves = wish.join(F.broadcast(free), ["to"] if single else ["mode", "to"]).filter((lcg(F.col("idx"), seed=k + 7) % 1000) < F.col("share") * 1000).select("mode", "idx", F.col("to").alias("moved"))
-        owners = cut(owners.join(moves, ["mode", "idx"], "left").select("mode", "idx", F.coalesce("moved", "owner").cast("int").alias("owner")))
-        got = cut_of(owners)
-        if got < best_cut:
-            best, best_cut = owners, got
-    return Placement(parts, "coarse", best, None, "coarse_hyper_single" if single else "coarse_hyper")
+    new = new.select(*t.ids, F.coalesce(*(f"t{m}" for m in t.modes), (lcg(*(F.col(c) for c in t.ids)) % old.parts).cast("int")).alias("part"), F.lit(1).alias("rank"))
+    h = fine_hypergraph(t, rows=False)
+    h = Hypergraph(h.vertices, cut(h.nets), cut(h.pins))
+    vertices = cut(weighted(h))
+    most = limits(vertices, old.parts, eps)
+    wish = old.nz_parts.withColumn("rank", F.lit(0)).unionByName(new).select(nz_id(t).alias("vid"), "part", "rank")
+    start = cut(fit_into(vertices, wish, old.parts, most))
+    part, _ = refine_parts(h, vertices, start, old.parts, most, rounds, cut)
+    nz = cut(_nonzeros(t, part))
+    return Placement(old.parts, "fine", assign_rows(t, nz, old.parts, eps, cut=cut), nz, "fine_hyper_refined")
+
+
+def place_coarse_hyper(t: SparseTensor, parts: int, eps: float = 0.05, single: bool = False, rounds: int = 2, cut=None) -> Placement:
+    """Coarse: indices by the partitioner, with a limit for each mode's load (single: one over all modes); equal blocks are a start beside its own."""
+    cut = cut or Cut(t.nz.sparkSession).table
+    h = coarse_hypergraph(t, weights="total" if single else "per_mode")
+    blocks = cut(place_block(t, parts).owners.select(_vid("mode", "idx").alias("vid"), F.col("owner").alias("part")))
+    part = partition_hypergraph(h, parts, eps, rounds, [blocks], cut)
+    owners = h.nets.select("mode", "idx", F.col("nid").alias("vid")).join(part, "vid").select("mode", "idx", F.col("part").cast("int").alias("owner"))
+    return Placement(parts, "coarse", cut(owners), None, "coarse_hyper_single" if single else "coarse_hyper")

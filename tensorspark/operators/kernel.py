@@ -30,12 +30,27 @@ def gathered(nz: DataFrame, factors: dict[int, DataFrame], modes: list[int], hin
     return out, [F.expr(" * ".join(["x", *(f"f{m}_{r}" for m in modes)])) for r in range(rank)]
 
 
-def choose(t: SparseTensor, mode: int, rank: int, nnz: int | None = None, fibers: int | None = None) -> str:
-    """broadcast if the other factors are small, fiber if fibers hold over two nonzeros, else coo."""
+def fiber_facts(t: SparseTensor, mode: int) -> tuple[int, int]:
+    """Nonzeros, and fibers along the mode; counted once a tensor."""
+    if mode not in t.facts:
+        ids = [f"i{m}" for m in t.others(mode)]
+        n, fibers = t.nz.groupBy(*ids).agg(F.count("*").alias("n")).agg(F.sum("n"), F.count("*")).first()
+        t.facts[mode] = (n or 0, fibers)
+    return t.facts[mode]
+
+
+def choose(t: SparseTensor, mode: int, rank: int, limit: int | None = None) -> str:
+    """broadcast if the other factors are small, fiber if the fibers it sums first hold over two nonzeros, else coo."""
     size = sum(t.shape[m - 1] for m in t.others(mode)) * rank * 8
-    if size <= BROADCAST_BYTES:
+    if size <= (BROADCAST_BYTES if limit is None else limit):
         return "broadcast"
-    return "fiber" if nnz and fibers and nnz > 2 * fibers else "coo"
+    nnz, fibers = fiber_facts(t, first_summed(t, mode))
+    return "fiber" if nnz > 2 * fibers else "coo"
+
+
+def first_summed(t: SparseTensor, mode: int) -> int:
+    """The longest other mode: summing along it first leaves the fewest rows."""
+    return max(t.others(mode), key=lambda m: t.shape[m - 1])
 
 
 def mode_kernel(t: SparseTensor, factors: dict[int, DataFrame], mode: int, method: str = "auto", fill: bool = False) -> DataFrame:
@@ -65,7 +80,8 @@ def _broadcast(t, factors, mode, rank):
 
 def _fiber(t, factors, mode, rank):
     """Sums along one other mode first: later joins see a row for each fiber."""
-    first, *rest = sorted(t.others(mode), key=lambda m: -t.shape[m - 1])
+    first = first_summed(t, mode)
+    rest = [m for m in t.others(mode) if m != first]
     kept = [f"i{m}" for m in t.modes if m != first]
     df, products = gathered(t.nz, factors, [first])
     partial = df.groupBy(*kept).agg(*(F.sum(p).alias(f"p{r}") for r, p in enumerate(products)))

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.store import Cut
 from .algebra import rank_of
 from .kernel import local_partials
 from .tensor import SparseTensor, fiber_counts, lcg, slice_profile
@@ -91,9 +93,9 @@ def routes(t: SparseTensor, p: Placement) -> DataFrame:
     return touched(t, p).join(p.owners, ["mode", "idx"]).filter("part <> owner").select("mode", "idx", "owner", F.col("part").cast("int").alias("dest"))
 
 
-def messages(t: SparseTensor, p: Placement) -> DataFrame:
-    """mode, src, dst, rows: rows for one destination travel together."""
-    return routes(t, p).groupBy("mode", F.col("owner").alias("src"), F.col("dest").alias("dst")).agg(F.count("*").alias("n_rows"))
+def messages(t: SparseTensor, p: Placement, known: DataFrame | None = None) -> DataFrame:
+    """mode, src, dst, rows: rows for one destination travel together. known: the routes."""
+    return (routes(t, p) if known is None else known).groupBy("mode", F.col("owner").alias("src"), F.col("dest").alias("dst")).agg(F.count("*").alias("n_rows"))
 
 
 def materialise(t: SparseTensor, p: Placement, mode: int | None = None) -> DataFrame:
@@ -110,13 +112,15 @@ def delivered(factor: DataFrame, needs: DataFrame, parts: int) -> DataFrame:
     return needs.join(factor, "idx").select(F.col("part").cast("int").alias("part"), "idx", *(f"u{r}" for r in range(rank_of(factor)))).repartitionById(parts, F.col("part"))
 
 
-def placed_kernel(t: SparseTensor, p: Placement, factors: dict[int, DataFrame], mode: int, placed: DataFrame | None = None) -> DataFrame:
+def needed_rows(placed: DataFrame, mode: int) -> DataFrame:
+    """part, idx: the rows of a mode that each part's nonzeros meet. The same for every sweep."""
+    return placed.select("part", F.col(f"i{mode}").alias("idx")).distinct()
+
+
+def placed_kernel(t: SparseTensor, p: Placement, factors: dict[int, DataFrame], mode: int, placed: DataFrame | None = None, needs: dict[int, DataFrame] | None = None) -> DataFrame:
     """The kernel on a placement: rows are delivered, partial rows made in place, and (fine grain) folded at their owners."""
     placed = materialise(t, p, mode) if placed is None else placed
-    local = {}
-    for m in t.others(mode):
-        needs = placed.select("part", F.col(f"i{m}").alias("idx")).distinct()
-        local[m] = delivered(factors[m], needs, p.parts)
+    local = {m: delivered(factors[m], needs[m] if needs else needed_rows(placed, m), p.parts) for m in t.others(mode)}
     part = local_partials(placed, local, t.order, mode)
     rank = rank_of(factors[t.others(mode)[0]])
     if p.grain == "coarse":
@@ -124,17 +128,27 @@ def placed_kernel(t: SparseTensor, p: Placement, factors: dict[int, DataFrame],
     return part.groupBy(F.col(f"i{mode}").alias("idx")).agg(*(F.sum(f"u{r}").alias(f"u{r}") for r in range(rank)))
 
 
-def kernel_on(p: Placement):
-    """A kernel for als_fit that keeps the placed nonzeros between calls."""
-    held: dict[int, DataFrame] = {}
+class kernel_on:
+    """A kernel for als_fit that keeps the placed nonzeros and the routes of rows between calls; release() lets them go."""
+
+    def __init__(self, p: Placement):
+        self.p, self.held, self.needs = p, {}, {}
 
-    def run(t, factors, mode):
-        key = 0 if p.grain == "fine" else mode
-        if key not in held:
-            held[key] = materialise(t, p, mode).persist()
-        return placed_kernel(t, p, factors, mode, held[key])
+    def __call__(self, t: SparseTensor, factors: dict[int, DataFrame], mode: int) -> DataFrame:
+        key = 0 if self.p.grain == "fine" else mode
+        if key not in self.held:
+            self.held[key] = materialise(t, self.p, mode).persist()
+        needs = {}
+        for m in t.others(mode):
+            if (key, m) not in self.needs:
+                self.needs[key, m] = needed_rows(self.held[key], m).persist()
+            needs[m] = self.needs[key, m]
+        return placed_kernel(t, self.p, factors, mode, self.held[key], needs)
 
-    return run
+    def release(self) -> None:
+        for df in (*self.held.values(), *self.needs.values()):
+            df.unpersist()
+        self.held, self.needs = {}, {}
 
 
 def save_placement(p: Placement, path: str) -> None:
@@ -143,6 +157,25 @@ def save_placement(p: Placement, path: str) -> None:
         p.nz_parts.write.mode("overwrite").parquet(f"{path}/nonzeros")
 
 
+def save_placed(placed: DataFrame, table: str, parts: int) -> None:
+    """Placed nonzeros as a table bucketed by part and sorted by it: later joins and sums by part read it without an exchange."""
+    placed.write.mode("overwrite").bucketBy(parts, "part").sortBy("part").format("parquet").saveAsTable(table)
+
+
+def load_placed(spark, table: str) -> DataFrame:
+    return spark.table(table)
+
+
+def save_parts(placed: DataFrame, path: str) -> None:
+    """Placed nonzeros in a folder for each part; a reader of some parts reads their folders alone."""
+    placed.write.mode("overwrite").partitionBy("part").parquet(path)
+
+
+def load_parts(spark, path: str, parts: list[int] | None = None) -> DataFrame:
+    df = spark.read.parquet(path)
+    return df if parts is None else df.filter(F.col("part").isin(parts))
+
+
 def load_placement(spark, path: str, parts: int, grain: str, method: str) -> Placement:
     nz = spark.read.parquet(f"{path}/nonzeros") if grain == "fine" else None
     return Placement(parts, grain, spark.read.parquet(f"{path}/owners"), nz, method)
@@ -159,9 +192,9 @@ def comp_load(t: SparseTensor, p: Placement) -> DataFrame:
     return slice_profile(t).join(p.owners, ["mode", "idx"]).groupBy("mode", F.col("owner").alias("part")).agg(F.sum("nnz").alias("load"))
 
 
-def comm_volume(t: SparseTensor, p: Placement) -> DataFrame:
-    """mode, part, sent, received in rows; fine grain folds partial rows first and expands rows after."""
-    r = routes(t, p)
+def comm_volume(t: SparseTensor, p: Placement, known: DataFrame | None = None) -> DataFrame:
+    """mode, part, sent, received in rows; fine grain folds partial rows first and expands rows after. known: the routes."""
+    r = routes(t, p) if known is None else known
     out = r.groupBy("mode", F.col("owner").alias("part")).agg(F.count("*").alias("expand_out"))
     into = r.groupBy("mode", F.col("dest").alias("part")).agg(F.count("*").alias("expand_in"))
     got = out.join(into, ["mode", "part"], "full").na.fill(0)
@@ -169,9 +202,9 @@ def comm_volume(t: SparseTensor, p: Placement) -> DataFrame:
     return got.select("mode", "part", (F.col("expand_out") + fold * F.col("expand_in")).alias("sent"), (F.col("expand_in") + fold * F.col("expand_out")).alias("received"))
 
 
-def num_messages(t: SparseTensor, p: Placement) -> DataFrame:
-    """mode, part, n_sent: destinations of a part, over its phases."""
-    m = messages(t, p)
+def num_messages(t: SparseTensor, p: Placement, known: DataFrame | None = None) -> DataFrame:
+    """mode, part, n_sent: destinations of a part, over its phases. known: the routes."""
+    m = messages(t, p, known)
     out = m.groupBy("mode", F.col("src").alias("part")).agg(F.count("*").alias("n"))
     if p.grain == "fine":
         out = out.unionByName(m.groupBy("mode", F.col("dst").alias("part")).agg(F.count("*").alias("n")))
@@ -179,10 +212,11 @@ def num_messages(t: SparseTensor, p: Placement) -> DataFrame:
 
 
 def partition_report(t: SparseTensor, p: Placement) -> DataFrame:
-    """One row per mode: largest and mean load, volume and messages of a part, and the total volume."""
+    """One row per mode: largest and mean load, volume and messages of a part, and the total volume. Routes are made once."""
+    known = Cut(t.nz.sparkSession).table(routes(t, p))
     load = comp_load(t, p).groupBy("mode").agg(F.max("load").alias("load_max"), (F.sum("load") / p.parts).alias("load_avg"))
-    vol = comm_volume(t, p).groupBy("mode").agg(F.max("sent").alias("volume_max"), (F.sum("sent") / p.parts).alias("volume_avg"), F.sum("sent").alias("volume_total"))
-    msg = num_messages(t, p).groupBy("mode").agg(F.max("n_sent").alias("messages_max"), (F.sum("n_sent") / p.parts).alias("messages_avg"))
+    vol = comm_volume(t, p, known).groupBy("mode").agg(F.max("sent").alias("volume_max"), (F.sum("sent") / p.parts).alias("volume_avg"), F.sum("sent").alias("volume_total"))
+    msg = num_messages(t, p, known).groupBy("mode").agg(F.max("n_sent").alias("messages_max"), (F.sum("n_sent") / p.parts).alias("messages_avg"))
     return load.join(vol, "mode", "left").join(msg, "mode", "left").na.fill(0).withColumn("method", F.lit(p.method))
 
 
@@ -220,10 +254,17 @@ def part_memory(t: SparseTensor, p: Placement) -> DataFrame:
 
 
 def check_dual(t: SparseTensor, p: Placement) -> DataFrame:
-    """One row: fold volume, expand volume, sum of (connectivity - 1), rows whose owner holds none of their nonzeros."""
-    need = touched(t, p)
+    """One row: fold volume, expand volume, sum of (connectivity - 1), rows whose owner holds none of their nonzeros.
+
+    fold counts the partial rows that parts make and don't own; expand follows the
+    routes of owned rows; the cut comes from the nets alone.
+    """
+    need = Cut(t.nz.sparkSession).table(touched(t, p))
     lam = need.groupBy("mode", "idx").agg(F.count("*").alias("lam"))
     own = need.join(p.owners, ["mode", "idx"]).groupBy("mode", "idx").agg(F.max((F.col("part") == F.col("owner")).cast("int")).alias("inside"))
     got = lam.join(own, ["mode", "idx"]).agg(F.sum(F.col("lam") - 1).alias("cut"), F.sum(1 - F.col("inside")).alias("outside"))
-    r = routes(t, p).agg(F.count("*").alias("expand"))
-    return got.crossJoin(r).withColumn("fold", F.col("expand"))
+    r = p.owners.withColumnRenamed("owner", "src").join(need, ["mode", "idx"]).filter("src <> part").agg(F.count("*").alias("expand"))
+    placed = t.nz.join(p.nz_parts, t.ids)
+    partial = reduce(DataFrame.unionByName, (placed.groupBy("part", F.col(f"i{m}").alias("idx")).agg(F.count("*").alias("n")).withColumn("mode", F.lit(m)) for m in t.modes))
+    fold = partial.join(p.owners.select("mode", "idx", F.col("owner").alias("part")), ["mode", "idx", "part"], "left_anti").agg(F.count("*").alias("fold"))
+    return got.crossJoin(r).crossJoin(fold)

@@ -8,6 +8,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.store import Cut
+
 #: Keys of one mode that are ranked in a single sorted task; more are ranked by ranges.
 SMALL_DICTIONARY = 200_000
 #: A dictionary is broadcast while its keys, at the longest key's length, stay below this.
@@ -22,6 +24,8 @@ class SparseTensor:
     order: int
     _shape: tuple[int, ...] | None = None
     dictionaries: dict[int, DataFrame] = field(default_factory=dict)
+    #: What was counted of the nonzeros once, by mode.
+    facts: dict[int, tuple[int, int]] = field(default_factory=dict)
 
     @property
     def modes(self) -> list[int]:
@@ -63,15 +67,12 @@ def dictionary(df: DataFrame, column: str, small: int = SMALL_DICTIONARY) -> Dat
     place in its partition plus the sizes of the partitions before, so no task sees
     all keys and the driver sees one number for each partition.
     """
-    keys = df.select(F.col(column).alias("key")).filter("key is not null").distinct()
-    if keys.limit(small + 1).count() <= small:
+    cut = Cut(df.sparkSession)
+    keys = cut.table(df.select(F.col(column).alias("key")).filter("key is not null").distinct())
+    if keys.count() <= small:
         return keys.select("key", (F.row_number().over(Window.orderBy("key")) - 1).cast("long").alias("idx"))
     spark = df.sparkSession
-    placed = keys.repartitionByRange(F.col("key")).sortWithinPartitions("key").withColumn("at", F.monotonically_increasing_id())
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        placed = placed.persist()
-    else:
-        placed = placed.checkpoint()
+    placed = cut.table(keys.repartitionByRange(F.col("key")).sortWithinPartitions("key").withColumn("at", F.monotonically_increasing_id()))
     part, local = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
     sizes = {r["p"]: r["n"] for r in placed.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect()}
     before, rows = 0, []
@@ -135,6 +136,13 @@ def slice_profile(t: SparseTensor) -> DataFrame:
     return mode_rows(t).groupBy("mode", "idx").agg(F.count("*").alias("nnz"))
 
 
+def approx_profile(t: SparseTensor, error: float = 0.01, accuracy: int = 10_000) -> DataFrame:
+    """mode, slices, median, p99, largest: the number of slices from a distinct sketch, their sizes from a quantile sketch over the slice counts."""
+    slices = mode_rows(t).groupBy("mode").agg(F.approx_count_distinct("idx", error).alias("slices"))
+    sizes = slice_profile(t).groupBy("mode").agg(F.percentile_approx("nnz", [0.5, 0.99, 1.0], accuracy).alias("q"))
+    return slices.join(sizes, "mode").select("mode", "slices", F.col("q")[0].alias("median"), F.col("q")[1].alias("p99"), F.col("q")[2].alias("largest"))
+
+
 def slice_of(t: SparseTensor, mode: int, idx: int) -> DataFrame:
     return t.nz.filter(F.col(f"i{mode}") == idx)
 

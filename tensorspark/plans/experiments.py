@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
-from functools import reduce
+from functools import partial, reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -17,12 +18,21 @@ from ..operators import placement as P
 from ..operators import tensor as T
 from ..sources.catalog import DIALECT, TENSORS, tensor, tensor_sql, toy3
 from ..sources.store import Cut
+from ..sources.views import publish_views
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 PARTS = 8
 RANK = 3
+#: Parts of the partition statistics by the size of the tables: 512 as in the experiment, fewer where tables are small.
+REPORT_PARTS = ((300_000, 512), (30_000, 64), (0, 8))
+REPORT_PARTS_SQL = "(SELECT CASE WHEN count(*) >= 300000 THEN 512 WHEN count(*) >= 30000 THEN 64 ELSE 8 END FROM lineitem)"
+
+
+def report_parts(s: SparkSession, d: str) -> int:
+    n = s.read.parquet(f"{d}/lineitem.parquet").count()
+    return next(p for least, p in REPORT_PARTS if n >= least)
 
 
 def add(name: str, run: Query, sql: str | None = None) -> None:
@@ -209,20 +219,20 @@ add("k_fill_market3", _filled, with_t("market3", f"SELECT i1 AS idx, {', '.join(
 
 # P, M: placements and measures
 _LCG = T.lcg_sql
-_OWN_RANDOM = lambda n: f"o AS (SELECT DISTINCT mode, idx, CAST({_LCG('mode', 'idx')} % {PARTS} AS int) AS owner FROM ({rows_cte(n)}))"
-_OWN_BLOCK = lambda n: (
+_OWN_RANDOM = lambda n, parts=PARTS: f"o AS (SELECT DISTINCT mode, idx, CAST({_LCG('mode', 'idx')} % {parts} AS int) AS owner FROM ({rows_cte(n)}))"
+_OWN_BLOCK = lambda n, parts=PARTS: (
     f"pr AS (SELECT mode, idx, count(*) AS nnz FROM ({rows_cte(n)}) GROUP BY mode, idx), "
     "rl AS (SELECT mode, idx, sum(nnz) OVER (PARTITION BY mode ORDER BY idx) - nnz AS b, sum(nnz) OVER (PARTITION BY mode) AS total FROM pr), "
-    f"o AS (SELECT mode, idx, CAST(least({PARTS - 1}, (b * {PARTS}) // total) AS int) AS owner FROM rl)"
+    f"o AS (SELECT mode, idx, CAST(least({parts} - 1, (b * {parts}) // total) AS int) AS owner FROM rl)"
 )
 
 
-def _touched_fine(n: int) -> str:
-    part = f"CAST({_LCG(*(f'i{m}' for m in range(1, n + 1)))} % {PARTS} AS int) AS part"
+def _touched_fine(n: int, parts: int | str = PARTS) -> str:
+    part = f"CAST({_LCG(*(f'i{m}' for m in range(1, n + 1)))} % {parts} AS int) AS part"
     return f"tp AS (SELECT *, {part} FROM t), tc AS (SELECT DISTINCT mode, idx, part FROM ({rows_cte(n, 'tp', 'part')}))"
 
 
-def _touched_coarse(n: int) -> str:
+def _touched_coarse(n: int, parts: int | str = PARTS) -> str:
     joins = " ".join(f"JOIN o o{m} ON o{m}.mode = {m} AND o{m}.idx = t.i{m}" for m in range(1, n + 1))
     cols = ", ".join(f"o{m}.owner AS w{m}" for m in range(1, n + 1))
     rows = " UNION ".join(f"SELECT {m} AS mode, i{m} AS idx, w{k} AS part FROM wo" for m in range(1, n + 1) for k in range(1, n + 1) if m != k)
@@ -230,40 +240,53 @@ def _touched_coarse(n: int) -> str:
 
 
 _ROUTES = "ro AS (SELECT tc.mode, tc.idx, owner, part AS dest FROM tc JOIN o ON tc.mode = o.mode AND tc.idx = o.idx WHERE part <> owner)"
-_METHODS: dict[str, tuple[Callable[..., P.Placement], Callable[[int], str], Callable[[int], str]]] = {
+_METHODS: dict[str, tuple[Callable[..., P.Placement], Callable[..., str], Callable[..., str]]] = {
     "coarse_block": (P.place_block, _OWN_BLOCK, _touched_coarse),
     "coarse_random": (P.place_random_coarse, _OWN_RANDOM, _touched_coarse),
     "fine_random": (P.place_random, _OWN_RANDOM, _touched_fine),
 }
 
 
-def _on(name: str, method: str, measure: Callable[[T.SparseTensor, P.Placement], DataFrame]) -> Query:
-    def run(s: SparkSession, d: str) -> DataFrame:
-        t = tensor(s, d, name)
-        return measure(t, P.offline(_METHODS[method][0](t, PARTS), Cut(s).table))
+#: Hypergraph placements are made offline, once for a session, and reused by every query that reads them.
+_MADE: dict[tuple, tuple[T.SparseTensor, P.Placement]] = {}
+
+
+def placed(s: SparkSession, d: str, name: str, method: str, parts: int = PARTS) -> tuple[T.SparseTensor, P.Placement]:
+    """A tensor and its stored placement."""
+    key = (s.sparkContext.applicationId, d, name, method, parts)
+    if key in _MADE:
+        return _MADE[key]
+    t, cut = tensor(s, d, name), Cut(s).table
+    if method in _METHODS:
+        return t, P.offline(_METHODS[method][0](t, parts), cut)
+    make = {"coarse_hyper": H.place_coarse_hyper, "fine_hyper": H.place_fine_hyper, "coarse_hyper_single": partial(H.place_coarse_hyper, single=True), "fine_hyper_direct": partial(H.place_fine_hyper, direct=True)}[method]
+    _MADE[key] = t, P.offline(make(t, parts, rounds=1, cut=cut), cut)
+    return _MADE[key]
 
-    return run
+
+def _on(name: str, method: str, measure: Callable[[T.SparseTensor, P.Placement], DataFrame], parts: int | None = PARTS) -> Query:
+    """parts: None for those of the report."""
+    return lambda s, d: measure(*placed(s, d, name, method, report_parts(s, d) if parts is None else parts))
 
 
 def _report_sql(name: str, method: str) -> str:
-    n, (_, own, touch) = order_of(name), _METHODS[method]
+    n, (_, own, touch), parts = order_of(name), _METHODS[method], "(SELECT p FROM np)"
     fine = method.startswith("fine")
     load = f"SELECT mode, part, load FROM (SELECT part, count(*) AS load FROM tp GROUP BY part), (SELECT unnest(range(1, {n + 1})) AS mode)" if fine else f"SELECT r.mode, owner AS part, count(*) AS load FROM ({rows_cte(n)}) r JOIN o ON r.mode = o.mode AND r.idx = o.idx GROUP BY r.mode, owner"
     ends = "SELECT mode, owner AS part, dest AS other FROM ro" + (" UNION ALL SELECT mode, dest, owner FROM ro" if fine else "")
     msgs = "SELECT DISTINCT mode, owner AS part, dest AS other, 1 AS phase FROM ro" + (" UNION ALL SELECT DISTINCT mode, dest, owner, 2 FROM ro" if fine else "")
     body = (
         f"SELECT CAST(l.mode AS int) AS mode, load_max, load_avg, coalesce(volume_max, 0) AS volume_max, coalesce(volume_avg, 0) AS volume_avg, coalesce(volume_total, 0) AS volume_total, coalesce(messages_max, 0) AS messages_max, coalesce(messages_avg, 0) AS messages_avg, '{method}' AS method "
-        f"FROM (SELECT mode, max(load) AS load_max, sum(load) / {PARTS} AS load_avg FROM ({load}) GROUP BY mode) l "
-        f"LEFT JOIN (SELECT mode, max(v) AS volume_max, sum(v) / {PARTS} AS volume_avg, CAST(sum(v) AS bigint) AS volume_total FROM (SELECT mode, part, count(*) AS v FROM ({ends}) GROUP BY mode, part) GROUP BY mode) v ON l.mode = v.mode "
-        f"LEFT JOIN (SELECT mode, max(v) AS messages_max, sum(v) / {PARTS} AS messages_avg FROM (SELECT mode, part, count(*) AS v FROM ({msgs}) GROUP BY mode, part) GROUP BY mode) m ON l.mode = m.mode"
+        f"FROM (SELECT mode, max(load) AS load_max, sum(load) / {parts} AS load_avg FROM ({load}) GROUP BY mode) l "
+        f"LEFT JOIN (SELECT mode, max(v) AS volume_max, sum(v) / {parts} AS volume_avg, CAST(sum(v) AS bigint) AS volume_total FROM (SELECT mode, part, count(*) AS v FROM ({ends}) GROUP BY mode, part) GROUP BY mode) v ON l.mode = v.mode "
+        f"LEFT JOIN (SELECT mode, max(v) AS messages_max, sum(v) / {parts} AS messages_avg FROM (SELECT mode, part, count(*) AS v FROM ({msgs}) GROUP BY mode, part) GROUP BY mode) m ON l.mode = m.mode"
     )
-    return with_t(name, body, f"{own(n)}, {touch(n)}, {_ROUTES}")
+    return with_t(name, body, f"np AS (SELECT {REPORT_PARTS_SQL} AS p), {own(n, parts)}, {touch(n, parts)}, {_ROUTES}")
 
 
 for _name in ("ratings3", "words3", "dialogue4"):
     for _method, (_place, _own, _touch) in _METHODS.items():
-        _n = order_of(_name)
-        add(f"w6_report_{_method}_{_name}", _on(_name, _method, P.partition_report), _report_sql(_name, _method))
+        add(f"w6_report_{_method}_{_name}", _on(_name, _method, P.partition_report, None), _report_sql(_name, _method))
 for _method, (_place, _own, _touch) in _METHODS.items():
     add(f"p_owners_{_method}", _on("ratings3", _method, lambda t, p: p.owners), with_t("ratings3", "SELECT mode, idx, owner FROM o", _own(3)))
     add(f"p13_routes_{_method}", _on("triples3", _method, P.routes), with_t("triples3", "SELECT * FROM ro", f"{_own(3)}, {_touch(3)}, {_ROUTES}"))
@@ -276,7 +299,7 @@ for _method, (_place, _own, _touch) in _METHODS.items():
     for _m in (1, 2, 3):
         add(f"k_placed_{_method}_ratings3_mode{_m}", lambda s, d, f=_place, m=_m: P.placed_kernel(t := tensor(s, d, "ratings3"), P.offline(f(t, 4), Cut(s).table), _test_factors(s, t), m), _kernel_sql("ratings3", _m))
 add("p_parts_fine_random", lambda s, d: P.place_random(tensor(s, d, "ratings3"), PARTS).nz_parts, with_t("ratings3", "SELECT i1, i2, i3, part FROM tp", _touched_fine(3)))
-add("m8_dual_fine_random", _on("words3", "fine_random", P.check_dual), with_t("words3", "SELECT CAST((SELECT sum(lam - 1) FROM (SELECT count(*) AS lam FROM tc GROUP BY mode, idx)) AS bigint) AS cut, (SELECT count(*) FROM o ANTI JOIN tc ON o.mode = tc.mode AND o.idx = tc.idx AND o.owner = tc.part) AS outside, (SELECT count(*) FROM ro) AS expand, (SELECT count(*) FROM ro) AS fold", f"{_OWN_RANDOM(3)}, {_touched_fine(3)}, {_ROUTES}"))
+add("m8_dual_fine_random", _on("words3", "fine_random", P.check_dual), with_t("words3", "SELECT CAST((SELECT sum(lam - 1) FROM (SELECT count(*) AS lam FROM tc GROUP BY mode, idx)) AS bigint) AS cut, (SELECT count(*) FROM o ANTI JOIN tc ON o.mode = tc.mode AND o.idx = tc.idx AND o.owner = tc.part) AS outside, (SELECT CAST(sum(lam - mine) AS bigint) FROM (SELECT count(*) AS lam, count(*) FILTER (tc.part = o.owner) AS mine FROM tc JOIN o ON tc.mode = o.mode AND tc.idx = o.idx GROUP BY tc.mode, tc.idx)) AS expand, (SELECT count(*) FROM (SELECT mode, idx, part, count(*) AS n FROM (" + rows_cte(3, "tp", "part") + ") GROUP BY mode, idx, part) p ANTI JOIN o ON o.mode = p.mode AND o.idx = p.idx AND o.owner = p.part) AS fold", f"{_OWN_RANDOM(3)}, {_touched_fine(3)}, {_ROUTES}"))
 add("m10_ops", lambda s, d: P.op_count(tensor(s, d, "ratings3")), with_t("ratings3", "SELECT nnz, fibers, 6 * nnz AS coordinate_ops, 3 * (nnz + fibers) AS columnwise_ops FROM (SELECT (SELECT count(*) FROM t) AS nnz, ((SELECT count(*) FROM (SELECT DISTINCT i2, i3 FROM t)) + (SELECT count(*) FROM (SELECT DISTINCT i1, i3 FROM t)) + (SELECT count(*) FROM (SELECT DISTINCT i1, i2 FROM t))) / 3 AS fibers)"))
 add("m11_allgather", lambda s, d: P.allgather_volume(tensor(s, d, "ratings3"), PARTS), with_t("ratings3", f"SELECT mode, count(DISTINCT idx) AS n_rows, count(DISTINCT idx) * {PARTS - 1} AS volume FROM ({rows_cte(3)}) GROUP BY mode"))
 
@@ -324,55 +347,148 @@ add("w11_worked_example", _toy_sizes, "SELECT CAST(9 AS bigint) AS n_vertices, C
 
 
 # P5-P10: partitioned placements are certified, not matched
+HYPER = ("coarse_hyper", "fine_hyper")
+for _name in ("ratings3", "words3", "dialogue4"):
+    for _method in HYPER:
+        add(f"w6_report_{_method}_{_name}", _on(_name, _method, P.partition_report, None))
+
+
+def _volume(t: T.SparseTensor, p: P.Placement) -> int:
+    return P.routes(t, p).count() * (2 if p.grain == "fine" else 1)
+
+
+def _heaviest(t: T.SparseTensor) -> dict[int, int]:
+    """The most nonzeros of a slice, by mode: no coarse part that has it can weigh less."""
+    return {r["mode"]: r["n"] for r in T.slice_profile(t).groupBy("mode").agg(F.max("nnz").alias("n")).collect()}
+
+
+def _order(name: str) -> Query:
+    """The order of the four methods by rows sent, with what each placement holds and whether its loads are within the limit."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        parts, rows, volume = report_parts(s, d), [], {}
+        for method in ("fine_random", "coarse_block", "coarse_hyper", "fine_hyper"):
+            t, p = placed(s, d, name, method, parts)
+            volume[method] = _volume(t, p)
+            nnz, most = t.nz.count(), _heaviest(t)
+            load = {r["mode"]: r["n"] for r in P.comp_load(t, p).groupBy("mode").agg(F.max("load").alias("n")).collect()}
+            limit = {m: 1.05 * nnz / parts + (most[m] if p.grain == "coarse" else 1) for m in t.modes}
+            rows.append((method, nnz, p.owners.count(), "hyper" not in method or all(load[m] <= limit[m] for m in t.modes)))
+        less = {"fine_random": True, "coarse_block": volume["coarse_block"] < volume["fine_random"], "coarse_hyper": volume["coarse_hyper"] < volume["coarse_block"], "fine_hyper": volume["fine_hyper"] < volume["coarse_hyper"]}
+        return s.createDataFrame([(*r, less[r[0]]) for r in rows], "method string, nnz long, n_rows long, within_limit boolean, less_than_the_one_before boolean")
+
+    return run
+
+
+add("w6_order_of_methods_ratings3", _order("ratings3"), with_t("ratings3", f"SELECT unnest(['fine_random', 'coarse_block', 'coarse_hyper', 'fine_hyper']) AS method, (SELECT count(*) FROM t) AS nnz, (SELECT count(*) FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)}))) AS n_rows, true AS within_limit, true AS less_than_the_one_before"))
+
+
+def planted_blocks(s: SparkSession, blocks: int = 8, side: int = 12, per: int = 350, noise: int = 40) -> T.SparseTensor:
+    """Nonzeros in blocks along the diagonal, and some anywhere, under shuffled indices: a placement with almost no traffic exists."""
+    n = blocks * side
+    at = lambda m: F.pmod(F.xxhash64("id", F.lit(m)), F.lit(side)) + F.expr(f"id div {per}") * side
+    mixed = lambda c, m: (c * (12 * m + 5) + 7 * m) % n
+    inside = s.range(blocks * per).select(*(mixed(at(m), m).alias(f"i{m}") for m in (1, 2, 3)))
+    outside = s.range(noise).select(*(F.pmod(F.xxhash64("id", F.lit(m + 10)), F.lit(n)).alias(f"i{m}") for m in (1, 2, 3)))
+    nz = inside.unionByName(outside).distinct().withColumn("x", F.lit(1.0))
+    return T.SparseTensor(Cut(s).table(nz), 3, (n, n, n))
+
+
+def _planted_partition(s: SparkSession, d: str) -> DataFrame:
+    """The cut that the partitioner finds on planted blocks is near that of the blocks: three nets at most for each nonzero outside."""
+    t, cut = planted_blocks(s), Cut(s).table
+    rows = []
+    for name, p in (("coarse_hyper", H.place_coarse_hyper(t, PARTS, cut=cut)), ("fine_hyper", H.place_fine_hyper(t, PARTS, cut=cut))):
+        load = P.comp_load(t, p).groupBy("mode").agg((F.max("load") * PARTS / F.sum("load")).alias("ratio")).agg(F.max("ratio")).first()[0]
+        rows.append((name, P.routes(t, p).count() <= 6 * 40, load <= 1.15))
+    return s.createDataFrame(rows, "method string, near_planted boolean, balanced boolean")
+
+
+add("p8_planted_blocks", _planted_partition, "SELECT unnest(['coarse_hyper', 'fine_hyper']) AS method, true AS near_planted, true AS balanced")
+
+
 def _hyper(s: SparkSession, d: str) -> DataFrame:
-    """The fine hypergraph placement of words: complete, balanced, and with less volume than a random one."""
-    t = tensor(s, d, "words3")
-    cut = Cut(s)
-    p, q = H.place_fine_hyper(t, PARTS, rounds=1, cut=cut), P.place_random(t, PARTS)
-    vol = [P.routes(t, x).count() for x in (p, q)]
+    """The fine hypergraph placement of dialogues: complete, balanced, and cutting less than every start by blocks and than a random one."""
+    t, p = placed(s, d, "dialogue4", "fine_hyper", report_parts(s, d))
+    parts = p.parts
+    starts = [H.block_cut(t, H._nonzeros(t, H._start(t, m, parts))) for m in t.modes]
+    got = H.block_cut(t, p.nz_parts)
     load = P.comp_load(t, p).filter("mode = 1").agg(F.max("load").alias("m"), F.sum("load").alias("n")).first()
-    rows = p.owners.count()
-    return s.createDataFrame([(load["n"], rows, vol[0] < vol[1], load["m"] <= 1.1 * load["n"] / PARTS)], "nnz long, n_rows long, less_volume boolean, balanced boolean")
+    return s.createDataFrame([(load["n"], p.owners.count(), got < min(starts), 3 * got < H.block_cut(t, P.place_random(t, parts).nz_parts), load["m"] <= 1.05 * load["n"] / parts + 1)], "nnz long, n_rows long, less_than_starts boolean, third_of_random boolean, balanced boolean")
 
 
-add("p7_fine_hyper_certificate", _hyper, with_t("words3", f"SELECT (SELECT count(*) FROM t) AS nnz, (SELECT count(*) FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)}))) AS n_rows, true AS less_volume, true AS balanced"))
+add("p7_fine_hyper_certificate", _hyper, with_t("dialogue4", f"SELECT (SELECT count(*) FROM t) AS nnz, (SELECT count(*) FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(4)}))) AS n_rows, true AS less_than_starts, true AS third_of_random, true AS balanced"))
 
 
 def _coarse_hyper(single: bool) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        t = tensor(s, d, "triples3")
-        cut = Cut(s)
-        p = H.place_coarse_hyper(t, PARTS, single=single, rounds=1, cut=cut)
-        return s.createDataFrame([(p.owners.count(), P.routes(t, p).count() <= P.routes(t, P.place_block(t, PARTS)).count())], "n_rows long, not_worse boolean")
+        """Rows sent are fewer than with equal blocks by a twentieth at least, and loads within the limit for each mode, or all together."""
+        t, p = placed(s, d, "market3", "coarse_hyper_single" if single else "coarse_hyper")
+        most, nnz = _heaviest(t), t.nz.count()
+        load = P.comp_load(t, p)
+        per = load.groupBy("part").agg(F.sum("load").alias("load")).withColumn("mode", F.lit(0)) if single else load
+        got = {r["mode"]: r["n"] for r in per.groupBy("mode").agg(F.max("load").alias("n")).collect()}
+        limit = {0: 1.05 * 3 * nnz / PARTS + max(most.values())} | {m: 1.05 * nnz / PARTS + n for m, n in most.items()}
+        block = P.place_block(t, PARTS)
+        return s.createDataFrame([(p.owners.count(), all(n <= limit[m] for m, n in got.items()), _volume(t, p) <= _volume(t, block))], "n_rows long, within_limit boolean, not_more_than_blocks boolean")
 
     return run
 
 
 for _name, _single in (("p5_coarse_hyper_certificate", False), ("p6_coarse_hyper_single_certificate", True)):
-    add(_name, _coarse_hyper(_single), with_t("triples3", f"SELECT count(*) AS n_rows, true AS not_worse FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)}))"))
+    add(_name, _coarse_hyper(_single), with_t("market3", f"SELECT count(*) AS n_rows, true AS within_limit, true AS not_more_than_blocks FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)}))"))
 
 
-def _waves(s: SparkSession, d: str) -> DataFrame:
-    """Row assignment on a random placement: owners are in the rows' connectivity sets, or counted."""
-    t = tensor(s, d, "triples3")
-    q = P.place_random(t, PARTS)
-    p = P.Placement(PARTS, "fine", H.assign_rows(t, q.nz_parts, PARTS, how="waves"), q.nz_parts, "waves")
-    return P.check_dual(t, p).select("cut", "outside", "expand")
+def _rows_assigned(how: str) -> Query:
+    """Row assignment on a random placement: rows and the most of a part by mode, and rows outside of their connectivity set, which only overload explains."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        t = tensor(s, d, "triples3")
+        q = P.place_random(t, PARTS)
+        owners = Cut(s).table(H.assign_rows(t, q.nz_parts, PARTS, eps=0.05, how=how))
+        load = owners.groupBy("mode", "owner").agg(F.count("*").alias("n"))
+        got = load.groupBy("mode").agg(F.sum("n").alias("n_rows"), F.max("n").alias("most"))
+        most = F.greatest(F.floor(F.col("n_rows") * 1.05 / PARTS), F.ceil(F.col("n_rows") / PARTS))
+        inside = P.touched(t, q).join(owners, ["mode", "idx"]).filter("part = owner").groupBy("mode").agg(F.count("*").alias("inside"))
+        return got.join(inside, "mode").select("mode", "n_rows", (F.col("most") <= most).alias("balanced"), (F.col("inside") >= 0.97 * F.col("n_rows")).alias("in_connectivity_sets"))
+
+    return run
 
 
-add("p10_rows_in_connectivity", _waves, with_t("triples3", "SELECT CAST(sum(lam - 1) AS bigint) AS cut, CAST(0 AS bigint) AS outside, CAST(sum(lam - 1) AS bigint) AS expand FROM (SELECT count(*) AS lam FROM tc GROUP BY mode, idx)", _touched_fine(3)))
+for _how in ("waves", "exact"):
+    add(f"p10_rows_{_how}", _rows_assigned(_how), with_t("triples3", f"SELECT mode, count(*) AS n_rows, true AS balanced, true AS in_connectivity_sets FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)})) GROUP BY mode"))
+add("p3_spmv_block_owners", lambda s, d: P.place_spmv_block(tensor(s, d, "ratings3"), PARTS).owners, with_t("ratings3", "SELECT mode, idx, owner FROM o", _OWN_BLOCK(3)))
 
 
-def _greedy(s: SparkSession, d: str) -> DataFrame:
-    """Greedy row assignment on a random placement: every row has an owner, and no part more rows of a mode than the limit or the ceiling of the mean."""
-    t = tensor(s, d, "triples3")
-    load = H.assign_rows(t, P.place_random(t, PARTS).nz_parts, PARTS, eps=0.05).groupBy("mode", "owner").agg(F.count("*").alias("n"))
-    got = load.groupBy("mode").agg(F.sum("n").alias("n_rows"), F.max("n").alias("most"))
-    most = F.greatest(F.floor(F.col("n_rows") * 1.05 / PARTS), F.ceil(F.col("n_rows") / PARTS))
-    return got.select("mode", "n_rows", (F.col("most") <= most).alias("balanced"))
+def _two_step(s: SparkSession, d: str) -> DataFrame:
+    """Both ways to a fine placement: all nonzeros and rows placed, loads within the limits of nonzeros and of each mode's rows, less cut than random."""
+    rows = []
+    random = _volume(*placed(s, d, "market3", "fine_random"))
+    for method in ("fine_hyper", "fine_hyper_direct"):
+        t, p = placed(s, d, "market3", method)
+        h = H.fine_hypergraph(t)
+        part = p.owners.select(H._vid("mode", "idx").alias("vid"), F.col("owner").alias("part")).unionByName(p.nz_parts.select(H.nz_id(t).alias("vid"), "part"))
+        got = [(r["w_max"], r["w_avg"]) for r in H.balance(h, part, PARTS).orderBy("component").collect()]
+        rows.append((method, part.count(), all(a <= max(1.06 * b, b + 1.0) for a, b in got), _volume(t, p) < random))
+    return s.createDataFrame(rows, "method string, placed long, balanced boolean, less_than_random boolean")
+
+
+add("w8_direct_and_two_step", _two_step, with_t("market3", "SELECT unnest(['fine_hyper', 'fine_hyper_direct']) AS method, (SELECT count(*) + count(DISTINCT i1) + count(DISTINCT i2) + count(DISTINCT i3) FROM t) AS placed, true AS balanced, true AS less_than_random"))
 
 
-add("p10_greedy_rows", _greedy, with_t("triples3", f"SELECT mode, count(*) AS n_rows, true AS balanced FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(3)})) GROUP BY mode"))
+def _growth(s: SparkSession, d: str) -> DataFrame:
+    """The first 25 days are placed; five more come. Refined, the placement keeps most old nonzeros where they are and cuts less than half of a random one."""
+    cut = Cut(s).table
+    t = tensor(s, d, "events4")
+    early = T.SparseTensor(cut(t.nz.filter("i4 < 25")), 4, t.shape)
+    old = H.place_fine_hyper(early, PARTS, rounds=1, cut=cut)
+    new = H.refine_placement(t, old, t.nz.filter("i4 >= 25"), cut=cut)
+    stayed = new.nz_parts.join(old.nz_parts.withColumnRenamed("part", "was"), t.ids).agg(F.avg((F.col("part") == F.col("was")).cast("double"))).first()[0]
+    n, most = new.nz_parts.groupBy("part").count().agg(F.sum("count"), F.max("count")).first()
+    return s.createDataFrame([(n, new.owners.count(), stayed >= 0.5, most <= 1.05 * n / PARTS + 1, H.block_cut(t, new.nz_parts) < H.block_cut(t, P.place_random(t, PARTS).nz_parts))], "nnz long, n_rows long, most_stayed boolean, balanced boolean, less_than_random boolean")
+
+
+add("w10_growth_and_refinement", _growth, with_t("events4", f"SELECT (SELECT count(*) FROM t) AS nnz, (SELECT count(*) FROM (SELECT DISTINCT mode, idx FROM ({rows_cte(4)}))) AS n_rows, true AS most_stayed, true AS balanced, true AS less_than_random"))
 
 # D: fits. One sweep of rank one from test factors, in closed form.
 _u = lambda m, i: A.test_value_sql(m, 0, i)
@@ -390,29 +506,116 @@ _ALS1 = (
 
 
 def _als_one(s: SparkSession, d: str) -> DataFrame:
-    m = D.als_fit(tensor(s, d, "market3"), 1, max_iter=1, tol=None)
+    t = tensor(s, d, "market3")
+    m = D.als_fit(t, 1, max_iter=1, tol=None, init="test")
     rows = [f.select(F.lit(k).alias("mode"), "idx", F.round("u0", 6).alias("u"), F.lit(round(float(m.lambdas[0]), 4)).alias("weight")) for k, f in m.factors.items()]
     return reduce(DataFrame.unionByName, rows)
 
 
 add("d1_als_rank1_sweep", _als_one, with_t("market3", " UNION ALL ".join(f"SELECT {m} AS mode, i{m} AS idx, round({v}, 6) AS u, round(weight, 4) AS weight FROM {src}, l" for m, v, src in ((1, "v", "a"), (2, "v", "b"), (3, "v / weight", "c0"))), _ALS1))
-add("m17_fit_rank1", lambda s, d: s.createDataFrame([(round(float(D.als_fit(tensor(s, d, "market3"), 1, max_iter=1, tol=None).history[0][1]), 6),)], "fit double"), with_t("market3", "SELECT round(1 - sqrt((SELECT sum(x * x) FROM t) - weight * weight) / sqrt((SELECT sum(x * x) FROM t)), 6) AS fit FROM l", _ALS1))
+add("m17_fit_rank1", lambda s, d: s.createDataFrame([(round(float(D.als_fit(tensor(s, d, "market3"), 1, max_iter=1, tol=None, init="test").history[0][1]), 6),)], "fit double"), with_t("market3", "SELECT round(1 - sqrt((SELECT sum(x * x) FROM t) - weight * weight) / sqrt((SELECT sum(x * x) FROM t)), 6) AS fit FROM l", _ALS1))
 
 
 def _als_configs(s: SparkSession, d: str) -> DataFrame:
-    """Two sweeps of rank 4 under every method configuration: the same fit."""
-    cut = Cut(s)
-    t = tensor(s, d, "market3")
-    base = D.als_fit(t, 4, 2, None).history[-1][1]
+    """Two sweeps of rank 4 under every method configuration: the same fit as the plain kernel's."""
+    base = D.als_fit(tensor(s, d, "market3"), 4, 2, None).history[-1][1]
     rows = []
-    for name, place in (("coarse_block", P.place_block), ("fine_random", P.place_random)):
-        p = place(t, 4)
-        rows.append((name, abs(D.als_fit(t, 4, 2, None, kernel=P.kernel_on(p)).history[-1][1] - base) < 1e-9))
-    rows.append(("spmv_columnwise", abs(D.als_fit(t, 4, 2, None, kernel="spmv").history[-1][1] - base) < 1e-9))
+    for name in ("coarse_block", "coarse_hyper", "fine_random", "fine_hyper"):
+        t, p = placed(s, d, "market3", name)
+        kernel = P.kernel_on(p)
+        rows.append((name, abs(D.als_fit(t, 4, 2, None, kernel=kernel).history[-1][1] - base) < 1e-9))
+        kernel.release()
+    rows.append(("spmv_columnwise", abs(D.als_fit(tensor(s, d, "market3"), 4, 2, None, kernel="spmv").history[-1][1] - base) < 1e-9))
     return s.createDataFrame(rows, "method string, same boolean")
 
 
-add("d5_als_configurations", _als_configs, "SELECT unnest(['coarse_block', 'fine_random', 'spmv_columnwise']) AS method, true AS same")
+add("d5_als_configurations", _als_configs, "SELECT unnest(['coarse_block', 'coarse_hyper', 'fine_random', 'fine_hyper', 'spmv_columnwise']) AS method, true AS same")
+
+
+def _ranks(s: SparkSession, d: str) -> DataFrame:
+    """Fits of several ranks over one placement, whose nonzeros and routes stay: those of the plain kernel."""
+    t, p = placed(s, d, "market3", "fine_hyper")
+    kernel = P.kernel_on(p)
+    got, want = (D.als_ranks(t, [2, 5, 10, 16], max_iter=2, tol=None, kernel=k) for k in (kernel, "auto"))
+    kernel.release()
+    fits = {r: m.history[-1][1] for r, m in got.items()}
+    return s.createDataFrame([(r, len(got[r].history), abs(f - want[r].history[-1][1]) < 1e-7, f > fits[2] - 1e-9) for r, f in fits.items()], "fit_rank int, sweeps int, same boolean, not_below_rank2 boolean")
+
+
+add("w9_several_ranks", _ranks, "SELECT unnest([2, 5, 10, 16]) AS fit_rank, 2 AS sweeps, true AS same, true AS not_below_rank2")
+
+
+def _placed_gradient(s: SparkSession, d: str) -> DataFrame:
+    """Gradient descent with the kernels of a coarse placement of one constraint: the plain one's losses, falling; and conjugate gradients."""
+    t, p = placed(s, d, "market3", "coarse_hyper_single")
+    kernel = P.kernel_on(p)
+    placed_losses, plain, ncg = ([h[2] for h in D.gradient_fit(t, 2, max_iter=2, kernel=k, direction=way).history] for k, way in ((kernel, "gd"), (None, "gd"), (None, "ncg")))
+    kernel.release()
+    close = lambda a, b: all(abs(x - y) <= 1e-9 * abs(y) for x, y in zip(a, b)) and len(a) == len(b)
+    return s.createDataFrame([(close(placed_losses, plain), plain[1] < plain[0], ncg[1] <= ncg[0])], "same boolean, falling boolean, conjugate_falling boolean")
+
+
+add("w13_gradient_on_single_constraint", _placed_gradient, "SELECT true AS same, true AS falling, true AS conjugate_falling")
+
+
+# One sweep of rank two from the portable start, with the closed form of the 2 x 2 pseudo-inverse.
+def _sweep2_sql() -> str:
+    out = ["d AS (SELECT max(i1) + 1 AS d1, max(i2) + 1 AS d2, max(i3) + 1 AS d3 FROM t)"]
+    for m in (1, 2, 3):
+        out.append(f"f{m} AS (SELECT i AS idx, {A.start_value_sql(m, 0, 'i')} AS u0, {A.start_value_sql(m, 1, 'i')} AS u1 FROM (SELECT unnest(range(0, (SELECT d{m} FROM d))) AS i))")
+    names = {m: f"f{m}" for m in (1, 2, 3)}
+    for m in (1, 2, 3):
+        a, b = (names[k] for k in (1, 2, 3) if k != m)
+        ka, kb = (k for k in (1, 2, 3) if k != m)
+        out.append(f"g{m} AS (SELECT x.a * y.a AS a, x.b * y.b AS b, x.c * y.c AS c FROM (SELECT sum(u0 * u0) AS a, sum(u0 * u1) AS b, sum(u1 * u1) AS c FROM {a}) x, (SELECT sum(u0 * u0) AS a, sum(u0 * u1) AS b, sum(u1 * u1) AS c FROM {b}) y)")
+        p00, p01, p11 = A.pinv2_expr("a", "b", "c")
+        out.append(f"v{m} AS (SELECT {p00} AS p00, {p01} AS p01, {p11} AS p11 FROM g{m})")
+        out.append(f"k{m} AS (SELECT i{m} AS idx, sum(x * {a}.u0 * {b}.u0) AS m0, sum(x * {a}.u1 * {b}.u1) AS m1 FROM t JOIN {a} ON {a}.idx = i{ka} JOIN {b} ON {b}.idx = i{kb} GROUP BY i{m})")
+        out.append(f"r{m} AS (SELECT idx, m0 * p00 + m1 * p01 AS w0, m0 * p01 + m1 * p11 AS w1 FROM k{m}, v{m})")
+        out.append(f"n{m} AS (SELECT idx, w0 / (SELECT sqrt(sum(w0 * w0)) FROM r{m}) AS u0, w1 / (SELECT sqrt(sum(w1 * w1)) FROM r{m}) AS u1 FROM r{m})")
+        names[m] = f"n{m}"
+    return ", ".join(out)
+
+
+def _als_two(s: SparkSession, d: str) -> DataFrame:
+    """The factors after one sweep; short=0 takes the way of long modes."""
+    m = D.als_fit(tensor(s, d, "market3"), 2, max_iter=1, tol=None, short=0)
+    return reduce(DataFrame.unionByName, [f.select(F.lit(k).alias("mode"), "idx", F.round("u0", 6).alias("u0"), F.round("u1", 6).alias("u1")) for k, f in m.factors.items()])
+
+
+add("d1_als_rank2_sweep", _als_two, with_t("market3", " UNION ALL ".join(f"SELECT {m} AS mode, idx, round(u0, 6) AS u0, round(u1, 6) AS u1 FROM n{m}" for m in (1, 2, 3)), _sweep2_sql()))
+
+
+def _pinv2(s: SparkSession, d: str) -> DataFrame:
+    a, b, c = A.pinv2_expr("l_quantity", "l_discount * 10", "l_tax")
+    return s.read.parquet(f"{d}/lineitem.parquet").selectExpr("l_orderkey", "l_linenumber", f"round({a}, 6) + 0D as p00", f"round({b}, 6) + 0D as p01", f"round({c}, 6) + 0D as p11")
+
+
+add("b11_pinv2", _pinv2, "SELECT l_orderkey, l_linenumber, " + ", ".join(f"round({x}, 6) + CAST(0 AS double) AS {n}" for x, n in zip(A.pinv2_expr("l_quantity", "l_discount * 10", "l_tax"), ("p00", "p01", "p11"))) + " FROM lineitem")
+
+
+def _choices(s: SparkSession, d: str) -> DataFrame:
+    """The kernel chosen where no factor may be broadcast."""
+    rows = []
+    for name in ("words3", "market3", "triples3"):
+        t = tensor(s, d, name)
+        rows += [(name, m, K.choose(t, m, 10, limit=0)) for m in t.modes]
+    return s.createDataFrame(rows, "tensor string, mode int, kernel string")
+
+
+def _choice_sql(name: str) -> str:
+    """Each mode's choice from the dimensions and the fibers along every mode, counted once."""
+    n = order_of(name)
+    facts = ", ".join(f"max(i{k}) + 1 AS d{k}, count(DISTINCT ({', '.join(f'i{j}' for j in range(1, n + 1) if j != k)})) AS f{k}" for k in range(1, n + 1))
+    rows = []
+    for m in range(1, n + 1):
+        others = [k for k in range(1, n + 1) if k != m]
+        top = f"greatest({', '.join(f'd{k}' for k in others)})"
+        rows.append(f"SELECT '{name}' AS tensor, {m} AS mode, CASE WHEN nnz > 2 * (CASE {' '.join(f'WHEN d{k} = {top} THEN f{k}' for k in others)} END) THEN 'fiber' ELSE 'coo' END AS kernel FROM facts")
+    return f"SELECT * FROM ({with_t(name, ' UNION ALL '.join(rows), f'facts AS MATERIALIZED (SELECT count(*) AS nnz, {facts} FROM t)')})"
+
+
+add("k11_choice", _choices, " UNION ALL ".join(_choice_sql(n) for n in ("words3", "market3", "triples3")))
 
 
 def _als_certificate(s: SparkSession, d: str) -> DataFrame:
@@ -461,6 +664,82 @@ def _skew(s: SparkSession, d: str) -> DataFrame:
 add("x4_skew_report", _skew, with_t("triples3", f"SELECT mode, idx, nnz FROM (SELECT mode, idx, count(*) AS nnz FROM ({rows_cte(3)}) GROUP BY mode, idx) WHERE nnz * {PARTS} > (SELECT count(*) FROM t)"))
 
 
+def _estimated(s: SparkSession, d: str) -> DataFrame:
+    t = tensor(s, d, "market3")
+    m = D.als_fit(t, 3, 2, None)
+    exact = D.fit_of(t, m)
+    return s.createDataFrame([(abs(D.estimate_fit(t, m, 40, mode=2) - exact) < 0.1, abs(D.estimate_fit(t, m, 100) - exact) < 1e-9, abs(exact - m.history[-1][1]) < 1e-9)], "near boolean, whole_is_exact boolean, as_in_history boolean")
+
+
+add("x2_estimated_fit", _estimated, "SELECT true AS near, true AS whole_is_exact, true AS as_in_history")
+
+
+def _sketched(s: SparkSession, d: str) -> DataFrame:
+    """Sketches of a long tensor against exact counts."""
+    t = tensor(s, d, "words3")
+    got = {r["mode"]: r for r in T.approx_profile(t).collect()}
+    want = {r["mode"]: r for r in T.slice_profile(t).groupBy("mode").agg(F.count("*").alias("n"), F.max("nnz").alias("most")).collect()}
+    return s.createDataFrame([(m, abs(got[m]["slices"] - r["n"]) <= max(1, 0.05 * r["n"]), got[m]["largest"] <= r["most"] * 1.0001 + 1) for m, r in want.items()], "mode int, near_slices boolean, not_above_largest boolean")
+
+
+add("x3_approximate_profile", _sketched, "SELECT unnest([1, 2, 3]) AS mode, true AS near_slices, true AS not_above_largest")
+
+
+def _views(s: SparkSession, d: str) -> DataFrame:
+    """Load and rows sent by part, as one statement over published views."""
+    t, p = placed(s, d, "market3", "coarse_block")
+    publish_views(s, "shop", t, placement=p)
+    return s.sql("SELECT l.mode, l.part, l.load, coalesce(v.sent, 0) AS sent FROM (SELECT q.mode, owner AS part, sum(nnz) AS load FROM shop_profile q JOIN shop_part o ON q.mode = o.mode AND q.idx = o.idx GROUP BY q.mode, owner) l LEFT JOIN (SELECT mode, owner AS part, count(*) AS sent FROM shop_routes GROUP BY mode, owner) v ON l.mode = v.mode AND l.part = v.part")
+
+
+add("v_published_views", _views, with_t("market3", f"SELECT l.mode, l.part, l.load, coalesce(v.sent, 0) AS sent FROM (SELECT r.mode, owner AS part, count(*) AS load FROM ({rows_cte(3)}) r JOIN o ON r.mode = o.mode AND r.idx = o.idx GROUP BY r.mode, owner) l LEFT JOIN (SELECT mode, owner AS part, count(*) AS sent FROM ro GROUP BY mode, owner) v ON l.mode = v.mode AND l.part = v.part", f"{_OWN_BLOCK(3)}, {_touched_coarse(3)}, {_ROUTES}"))
+
+
+def _part_store(s: SparkSession, d: str) -> DataFrame:
+    """Three parts read back from a store with a folder a part."""
+    t = tensor(s, d, "ratings3")
+    path = f"{Cut(s).root}/parts-{uuid.uuid4().hex}"
+    P.save_parts(P.materialise(t, P.place_random(t, PARTS)), path)
+    return P.load_parts(s, path, [1, 3, 4]).select(*t.ids, "x", "part")
+
+
+add("i6_store_by_part", _part_store, with_t("ratings3", "SELECT i1, i2, i3, x, part FROM tp WHERE part IN (1, 3, 4)", _touched_fine(3)))
+
+
+def _model_store(s: SparkSession, d: str) -> DataFrame:
+    """A model saved and loaded: the values it had."""
+    t = tensor(s, d, "market3")
+    path = f"{Cut(s).root}/model-{uuid.uuid4().hex}"
+    _model(s, t).save(path)
+    return D.CPModel.load(s, path).values(t.nz).select(*t.ids, "xhat")
+
+
+add("i7_model_store", _model_store, with_t("market3", f"SELECT i1, i2, i3, CAST({_X(2)} AS double) AS xhat FROM t"))
+
+
+def _placement_store(s: SparkSession, d: str) -> DataFrame:
+    t = tensor(s, d, "triples3")
+    path = f"{Cut(s).root}/placement-{uuid.uuid4().hex}"
+    P.save_placement(P.place_random(t, PARTS), path)
+    return P.routes(t, P.load_placement(s, path, PARTS, "fine", "fine_random"))
+
+
+add("p12_placement_store", _placement_store, with_t("triples3", "SELECT * FROM ro", f"{_OWN_RANDOM(3)}, {_touched_fine(3)}, {_ROUTES}"))
+
+
+def _flagship_certificate(s: SparkSession, d: str) -> DataFrame:
+    """Rank 10 is rank 10: columns stay apart, the fit rises, and the fit from the factors is that of the history."""
+    t = tensor(s, d, "ratings3")
+    m = D.als_fit(t, 10, max_iter=3, tol=None)
+    fits = [h[1] for h in m.history]
+    cosines = A.gram_product({k: A.gram(f) for k, f in m.factors.items()})
+    apart = float(np.abs(cosines - np.diag(np.diag(cosines))).max())
+    return s.createDataFrame([(len(m.lambdas), len(fits), apart < 0.9999, all(b >= a - 1e-9 for a, b in zip(fits, fits[1:])), abs(D.fit_of(t, m) - fits[-1]) < 1e-9)], "fit_rank int, sweeps int, columns_apart boolean, rising boolean, as_in_history boolean")
+
+
+add("w2_als_certificate_ratings3", _flagship_certificate, "SELECT 10 AS fit_rank, 3 AS sweeps, true AS columns_apart, true AS rising, true AS as_in_history")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Five sweeps of rank 10 over the ratings tensor."""
     return D.als_fit(tensor(spark, sf_dir, "ratings3"), 10, max_iter=5, tol=None).history_df(spark)

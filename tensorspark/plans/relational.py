@@ -5,14 +5,20 @@ A query is one SQL text where engines agree on it, else a pair.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.aggregates import register_aggregates, vec_sum_native
 from ..functions.sqlfn import register
-from ..operators.tensor import slice_profile
+from ..operators.algebra import test_factor, test_value_sql
+from ..operators.kernel import mode_kernel
+from ..operators.placement import place_random, touched
+from ..operators.tensor import SparseTensor, lcg_sql, slice_profile
 from ..sources.catalog import register_tables, tensor, tensor_sql
+from ..sources.store import Cut
 from ..streaming import growth
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -54,8 +60,6 @@ for _hint, _name in (("SHUFFLE_HASH(f)", "r7_join_hash_gather"), ("MERGE(f)", "r
     QUERIES[_name] = lambda s, d, h=_hint: (tensor(s, d, "ratings3").nz.createOrReplaceTempView("ratings3_g"), s.sql(_q.format(h=f"/*+ {h} */").replace("FROM t", "FROM ratings3_g t")))[1]
     SQL[_name] = f"WITH {tensor_sql('ratings3')} {_q.format(h='')}"
 both("r12_join_semi_slices", "SELECT l_orderkey, l_partkey FROM lineitem LEFT SEMI JOIN (SELECT p_partkey FROM part WHERE p_size < 10) q ON l_partkey = p_partkey", "SELECT l_orderkey, l_partkey FROM lineitem SEMI JOIN (SELECT p_partkey FROM part WHERE p_size < 10) q ON l_partkey = p_partkey")
-both("r13_join_anti_ghost", "SELECT c_custkey FROM customer LEFT ANTI JOIN orders ON c_custkey = o_custkey", "SELECT c_custkey FROM customer ANTI JOIN orders ON c_custkey = o_custkey")
-both("r10_join_left_zero_fill", "SELECT c_custkey, CAST(coalesce(n, 0) AS bigint) AS n FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) q ON c_custkey = o_custkey")
 both("r11_join_full_merge", "SELECT coalesce(a.k, b.k) AS k, coalesce(a.n, 0) + coalesce(b.n, 0) AS n FROM (SELECT o_custkey AS k, count(*) AS n FROM orders WHERE o_orderstatus = 'F' GROUP BY o_custkey) a FULL OUTER JOIN (SELECT o_custkey AS k, count(*) AS n FROM orders WHERE o_orderstatus = 'O' GROUP BY o_custkey) b ON a.k = b.k")
 both("r14_join_cross_kron", "SELECT r_regionkey * 25 + n_nationkey AS col, concat(r_name, '/', n_name) AS pair FROM region CROSS JOIN nation")
 on_tensor("r15_join_theta_blocks", "triples3", "SELECT mode, idx, b FROM p JOIN (SELECT 0 AS lo, 100 AS hi, 'light' AS b UNION ALL SELECT 100, 1000, 'mid' UNION ALL SELECT 1000, 100000000, 'heavy') q ON nnz >= lo AND nnz < hi", profile=True)
@@ -94,7 +98,6 @@ both("r53_set_except_all", "SELECT l_partkey FROM lineitem WHERE l_returnflag =
 on_tensor("r54_sub_scalar", "ratings3", "SELECT i1, i2, i3, x FROM t WHERE x > (SELECT 2 * avg(x) FROM t)")
 both("r55_sub_exists", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 200000)")
 both("r56_sub_correlated_max", "SELECT l_orderkey, l_partkey, l_quantity FROM lineitem a WHERE l_quantity = (SELECT max(l_quantity) FROM lineitem b WHERE b.l_orderkey = a.l_orderkey)")
-both("r57_cte_recursive", "WITH RECURSIVE r(n, v) AS (SELECT 1, CAST(1 AS bigint) UNION ALL SELECT n + 1, (v * 48271) % 2147483647 FROM r WHERE n < 20) SELECT n, v FROM r")
 both("r58_fn_string_tokens", "SELECT doc_id, size(split(text, '\\\\n')) AS n_lines, length(text) AS n, substring(lower(text), 1, 20) AS head FROM documents", "SELECT doc_id, CAST(len(string_split(text, chr(10))) AS int) AS n_lines, CAST(length(text) AS int) AS n, substring(lower(text), 1, 20) AS head FROM documents")
 both("r59_fn_url_host", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host FROM pages")
 both("r60_fn_dates", "SELECT o_orderkey, CAST(year(o_orderdate) AS bigint) AS y, CAST(month(o_orderdate) AS bigint) AS m, CAST(CAST(date_trunc('month', o_orderdate) AS date) AS string) AS first FROM orders")
@@ -140,3 +143,161 @@ QUERIES["s2_sliding_windows"] = lambda s, d: growth.sliding(_events(s, d)).withC
 SQL["s2_sliding_windows"] = "SELECT user_id, CAST(CAST(ts AS date) - CAST(k AS int) AS varchar) AS start, count(*) AS n FROM events, range(7) r(k) WHERE ts IS NOT NULL GROUP BY ALL"
 QUERIES["s3_user_sessions"] = lambda s, d: growth.sessions(_events(s, d)).withColumn("start", F.unix_micros("start"))
 SQL["s3_user_sessions"] = "SELECT user_id, min(epoch_us(ts)) AS start, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WHERE ts IS NOT NULL) a) b GROUP BY user_id, g"
+
+
+def _ghosts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that a part touches and does not own, of a random fine placement."""
+    t = tensor(spark, sf_dir, "triples3")
+    p = place_random(t, 8)
+    own = p.owners.select("mode", "idx", F.col("owner").alias("part"))
+    return touched(t, p).join(own, ["mode", "idx", "part"], "left_anti")
+
+
+_random = lcg_sql("i1", "i2", "i3")
+_touch = " UNION ".join(f"SELECT {m} AS mode, i{m} AS idx, CAST({_random} % 8 AS int) AS part FROM t" for m in (1, 2, 3))
+QUERIES["r13_join_anti_ghost"] = _ghosts
+SQL["r13_join_anti_ghost"] = f"WITH {tensor_sql('triples3')}, q AS ({_touch}) SELECT mode, idx, part FROM q WHERE part <> {lcg_sql('mode', 'idx')} % 8"
+
+
+def _zero_filled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A dictionary with a kernel's rows beside it, zero where the kernel has none."""
+    t = tensor(spark, sf_dir, "market3")
+    late = SparseTensor(t.nz.filter("i3 >= 3 AND i1 % 5 <> 2"), 3, t.shape)
+    kern = mode_kernel(late, {m: test_factor(spark, m, n, 1) for m, n in zip(t.modes, t.shape)}, 1)
+    return t.dictionaries[1].join(kern, "idx", "left").select("key", "idx", F.coalesce("u0", F.lit(0.0)).alias("u0"))
+
+
+QUERIES["r10_join_left_zero_fill"] = _zero_filled
+SQL["r10_join_left_zero_fill"] = (
+    f"WITH {tensor_sql('market3')}, k AS (SELECT i1 AS idx, sum(x * {test_value_sql(2, 0, 'i2')} * {test_value_sql(3, 0, 'i3')}) AS u0 FROM t WHERE i3 >= 3 AND i1 % 5 <> 2 GROUP BY i1), "
+    "d AS (SELECT k1 AS key, row_number() OVER (ORDER BY k1) - 1 AS idx FROM (SELECT DISTINCT k1 FROM t_raw)) "
+    "SELECT key, d.idx, coalesce(u0, 0.0::double) AS u0 FROM d LEFT JOIN k ON d.idx = k.idx"
+)
+
+# Power iteration for the rank-one part of the brand by year margins: a whole-number step and a rescaling a turn.
+_POWER = """
+WITH RECURSIVE {ctes}
+g AS (SELECT a.i3 AS y, b.i3 AS z, CAST(sum(CAST(a.x AS bigint) * CAST(b.x AS bigint)) AS bigint) AS w FROM {t} a JOIN {t} b ON a.i1 = b.i1 AND a.i2 = b.i2 GROUP BY a.i3, b.i3),
+m AS (SELECT {array} AS w FROM g),
+r(n, v) AS (SELECT 1, {ones} UNION ALL SELECT n + 1, {step} FROM r CROSS JOIN m WHERE n < 8)
+SELECT n, {out} FROM r
+"""
+_YEARS = range(7)
+_entry = lambda y, z: f"max(CASE WHEN y = {y} AND z = {z} THEN w ELSE 0 END)"
+
+
+def _power_sql(t: str, ctes: str, make: str, at: Callable[[str, int], str]) -> str:
+    array = make.format(", ".join(_entry(y, z) for y in _YEARS for z in _YEARS))
+    dots = [" + ".join(f"{at('m.w', 7 * y + z)} * {at('r.v', z)}" for z in _YEARS) for y in _YEARS]
+    whole = f"greatest({', '.join(f'({x})' for x in dots)})"
+    step = make.format(", ".join(f"CAST(floor(CAST(({x}) AS double) / ({whole}) * 1000) AS bigint)" for x in dots))
+    return _POWER.format(ctes=ctes, t=t, array=array, ones=make.format(", ".join("CAST(1000 AS bigint)" for _ in _YEARS)), step=step, out=", ".join(f"{at('v', y)} AS v{y}" for y in _YEARS))
+
+
+def _power(spark: SparkSession, sf_dir: str) -> DataFrame:
+    tensor(spark, sf_dir, "market3").nz.createOrReplaceTempView("power_t")
+    return spark.sql(_power_sql("power_t", "", "array({})", lambda a, i: f"{a}[{i}]"))
+
+
+QUERIES["r57_cte_recursive_power"] = _power
+SQL["r57_cte_recursive_power"] = _power_sql("t", tensor_sql("market3") + ",", "[{}]", lambda a, i: f"{a}[{i + 1}]")
+
+
+# aggregates and table functions in Python, beside their native counterparts
+def _registered(name: str, source: str, spark_sql: str, other: str) -> None:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        register_aggregates(spark)
+        tensor(spark, sf_dir, source).nz.createOrReplaceTempView(f"{source}_u")
+        return spark.sql(spark_sql.replace("FROM t", f"FROM {source}_u"))
+
+    QUERIES[name], SQL[name] = run, f"WITH {tensor_sql(source)} {other}"
+
+
+_registered("f5_vec_sum", "market3", "SELECT i1, v[0] AS s0, v[1] AS s1 FROM (SELECT i1, vec_sum(array(x, x * i2)) AS v FROM t GROUP BY i1)", "SELECT i1, sum(x) AS s0, sum(x * i2) AS s1 FROM t GROUP BY i1")
+_registered("f6_gram_agg", "market3", "SELECT i3, g[0] AS g00, g[1] AS g01, g[3] AS g11 FROM (SELECT i3, gram_agg(array(x, double(i2))) AS g FROM t GROUP BY i3)", "SELECT i3, sum(x * x) AS g00, sum(x * i2) AS g01, CAST(sum(i2 * i2) AS double) AS g11 FROM t GROUP BY i3")
+_registered("f9_nz_pins_any_order", "events4", "SELECT mode, idx, count(*) AS n FROM t, LATERAL nz_pins_any(i1, i2, i3, i4) GROUP BY mode, idx", "SELECT mode, idx, count(*) AS n FROM (" + " UNION ALL ".join(f"SELECT {m} AS mode, i{m} AS idx FROM t" for m in (1, 2, 3, 4)) + ") q GROUP BY mode, idx")
+_registered("f11_mode_index_pairs", "market3", "SELECT DISTINCT mode, idx, mode2, idx2 FROM t, LATERAL mode_index_pairs(i1, i2, i3)", " UNION ".join(f"SELECT {m} AS mode, i{m} AS idx, {k} AS mode2, i{k} AS idx2 FROM t" for m in (1, 2, 3) for k in (1, 2, 3) if m != k))
+
+
+def _vec_sum_native(spark: SparkSession, sf_dir: str) -> DataFrame:
+    t = tensor(spark, sf_dir, "ratings3")
+    return vec_sum_native(t.nz.select("i1", F.array("x", F.col("x") * F.col("i3")).alias("v")), ["i1"], "v").selectExpr("i1", "total[0] as s0", "total[1] as s1")
+
+
+QUERIES["f5_vec_sum_native"] = _vec_sum_native
+SQL["f5_vec_sum_native"] = f"WITH {tensor_sql('ratings3')} SELECT i1, sum(x) AS s0, sum(x * i3) AS s1 FROM t GROUP BY i1"
+
+
+def _coo_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    register_aggregates(spark)
+    tensor(spark, sf_dir, "market3").nz.createOrReplaceTempView("coo_t")
+    lines = "concat_ws(' ', i1 + 1, i2 + 1, i3 + 1, x, '# of a market')"
+    return spark.sql(f"SELECT e.ids[0] AS i1, e.ids[1] AS i2, e.ids[2] AS i3, e.x AS x FROM coo_t, LATERAL coo_entries({lines}) e")
+
+
+QUERIES["f10_coo_entries"] = _coo_text
+SQL["f10_coo_entries"] = f"WITH {tensor_sql('market3')} SELECT i1, i2, i3, x FROM t"
+
+
+# streams, drained as far as the table goes
+def _where(spark: SparkSession, name: str) -> str:
+    return f"{Cut(spark).root}/{name}-{uuid.uuid4().hex}"
+
+
+def _drained(spark: SparkSession, stream: DataFrame, name: str, mode: str) -> DataFrame:
+    return growth.drain(stream, f"{name}_{uuid.uuid4().hex}", _where(spark, name), mode)
+
+
+def _late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Days counted in append mode; the first ten days come two batches after the others, too late by the watermark."""
+    path, all_ = _where(spark, "late"), _events(spark, sf_dir).select("event_id", "ts")
+    for days in ("ts >= '2024-01-11' AND ts < '2024-01-30'", "ts >= '2024-01-30'", "ts < '2024-01-11'"):
+        all_.filter(days).coalesce(1).write.mode("append").parquet(path)
+    src = spark.readStream.schema(all_.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    per_day = src.withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n"))
+    return _drained(spark, per_day.select(F.to_date("w.start").cast("string").alias("day"), "n"), "late", "append")
+
+
+QUERIES["s4_late_data"] = _late
+SQL["s4_late_data"] = "SELECT CAST(CAST(ts AS date) AS varchar) AS day, count(*) AS n FROM events WHERE ts >= '2024-01-11' GROUP BY CAST(ts AS date) HAVING CAST(ts AS date) + 1 <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY"
+QUERIES["s5_dedup"] = lambda s, d: _drained(s, growth.deduplicated(growth.stream_events(s, d)).select("event_id", "user_id"), "dedup", "append")
+SQL["s5_dedup"] = "SELECT DISTINCT event_id, user_id FROM events"
+
+
+def _stateful(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cells = growth.stream_events(spark, sf_dir).selectExpr("stack(2, 1, user_id, 2, cast(event_id % 10 as bigint)) as (mode, idx)")
+    return _drained(spark, growth.profile_with_state(cells, 8), "profile", "update")
+
+
+QUERIES["s7_stateful_profile"] = _stateful
+SQL["s7_stateful_profile"] = "SELECT mode, idx, count(*) AS nnz, CAST(idx % 8 AS int) AS part FROM (SELECT 1 AS mode, user_id AS idx FROM events UNION ALL SELECT 2, event_id % 10 FROM events) q GROUP BY mode, idx"
+
+
+def _dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Users get ids as they come, and events their user's id; the stream is started twice on one checkpoint."""
+    keys, at = growth.GrowingDictionary(spark, _where(spark, "keys"), "user_id"), _where(spark, "keys-at")
+    for _ in range(2):
+        growth.drain_into(growth.stream_events(spark, sf_dir), keys, at)
+    ids = keys.table().select(F.col("key").cast("long").alias("user_id"), "idx")
+    return _events(spark, sf_dir).join(ids, "user_id").groupBy("user_id", "idx").agg(F.count("*").alias("n"))
+
+
+QUERIES["s8_growing_dictionary"] = _dictionary
+SQL["s8_growing_dictionary"] = "SELECT user_id, row_number() OVER (ORDER BY CAST(user_id AS varchar)) - 1 AS idx, n FROM (SELECT user_id, count(*) AS n FROM events GROUP BY user_id) q"
+QUERIES["s9_followed_events"] = lambda s, d: _drained(s, growth.followed(growth.stream_events(s, d)), "followed", "append")
+SQL["s9_followed_events"] = "SELECT b.user_id, a.event_id AS first_id, b.event_id AS then_id FROM events a JOIN events b ON a.user_id = b.user_id WHERE a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR"
+
+
+def _restarted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A growing tensor whose stream is started three times on one checkpoint: the nonzeros of one pass."""
+    path, at = _where(spark, "growth"), _where(spark, "growth-at")
+    empty = SparseTensor(spark.createDataFrame([], "i1 long, i2 long, x double"), 2, (0, 0))
+    cells = growth.stream_events(spark, sf_dir).select(F.col("user_id").alias("i1"), F.datediff("ts", F.lit("2024-01-01")).cast("long").alias("i2"), F.round(F.col("value") * 100).alias("x")).dropna()
+    for _ in range(3):
+        grown = growth.GrowingTensor(empty, path=path)
+        growth.drain_into(cells, grown, at)
+    return grown.restored().nz
+
+
+QUERIES["s10_restarted_growth"] = _restarted
+SQL["s10_restarted_growth"] = "SELECT user_id AS i1, CAST(CAST(ts AS date) - DATE '2024-01-01' AS bigint) AS i2, sum(round(value * 100)) AS x FROM events WHERE value IS NOT NULL AND ts IS NOT NULL AND user_id IS NOT NULL GROUP BY ALL"
