@@ -1,21 +1,26 @@
 """N-gram Jaccard join with a MinHash LSH forest.
 
 A document is the set of its word shingles. Equal sets form a class, and only a
-class's first document goes on. Each class has a signature in every tree of the
-forest; a tree is the trie of its sorted signatures, and documents under one node
-at the matched depth are candidates. Matched prefixes are shortened from the full
-signature until the forest finds a pair at the threshold with the target recall.
-
-Large nodes are cut into blocks and pairs of blocks (tiles) of bounded size; a
-pair of documents is looked at in the first tree that has both under one node, and
-only there, and is then verified in full. Tiles give link counts and a spanning
-forest, never the pairs of a group.
+class's first document goes on. Each class has a signature of `longest` values in
+every tree of the forest; a tree is the trie of its signatures, whose nodes are the
+signatures' prefixes. Matching begins with whole signatures, and matched prefixes
+are shortened level by level in all trees at once. Each level's new pairs are
+verified in full, and the similarities of all links so far tell how many links of
+each similarity the level's depth must have missed; the forest stops at the first
+depth whose estimated recall reaches the target.
+
+A level looks only at nodes that have several children, as pairs under one child
+were seen before. Large nodes are cut into blocks, by documents and by shingles,
+and pairs of blocks (tiles) of bounded size; a pair is looked at in its deepest
+level and the first tree there that has both under one node, and only there. Tiles
+give link counts and a spanning forest, never the pairs of a group.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -29,9 +34,13 @@ from .base import WORD, map_frames, stored, texts_of
 _ODD = np.random.Generator(np.random.PCG64(20)).integers(1, 2**63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
+#: Classes of similarity between the threshold and one, in which links are counted.
+BINS = 20
+
+
 @dataclass(frozen=True)
 class Forest:
-    """shingle: words; a longest signature has `longest` values in each tree."""
+    """shingle: words; longest: values of a signature in each tree; block: documents, weight: shingles of a block."""
 
     threshold: float = 0.8
     shingle: int = 5
@@ -39,17 +48,22 @@ class Forest:
     longest: int = 8
     recall: float = 0.9999
     block: int = 512
+    weight: int = 1 << 19
+
+    def found_at(self, depth: int, similarity: float) -> float:
+        """How likely a pair shares a prefix of the depth in one tree at least."""
+        return 1 - (1 - similarity**depth) ** self.trees
 
-    def recall_at(self, depth: int) -> float:
-        return 1 - (1 - self.threshold**depth) ** self.trees
+    def recall_after(self, depth: int, links: list[int]) -> float:
+        """The recall that the links found so far, by class of similarity, imply for the depth.
 
-    @property
-    def depth(self) -> int:
-        """The longest prefix that reaches the target recall."""
-        depth = self.longest
-        while depth > 1 and self.recall_at(depth) < self.recall:
-            depth -= 1
-        return depth
+        A link of similarity s stands for 1 / found_at(depth, s) links. One link
+        at the threshold is added to those found, so that few links, or none, are
+        no reason to stop.
+        """
+        lowest = [self.threshold + (1 - self.threshold) * k / BINS for k in range(BINS + 1)]
+        seen = [n + (k == 0) for k, n in enumerate(links)]
+        return sum(seen) / sum(n / self.found_at(depth, x) for n, x in zip(seen, lowest))
 
 
 class Shingles:
@@ -91,31 +105,37 @@ def minima(h: np.ndarray, count: int) -> np.ndarray:
     return out
 
 
-def node_keys(h: np.ndarray, trees: int, depth: int) -> np.ndarray:
-    """The trie node of a set at the depth, in every tree."""
-    low = minima(h, trees * depth).reshape(trees, depth)
-    key = np.arange(1, trees + 1, dtype=np.uint64) * _ODD[4060]
+def signature(h: np.ndarray, forest: Forest) -> bytes:
+    """The signatures of a set in all trees, 16 bits a value: a node of depth d is a prefix of 2 d bytes."""
+    low = minima(h, forest.trees * forest.longest)
+    low = (low ^ (low >> np.uint64(29))) * _ODD[4060]
+    return (low >> np.uint64(48)).astype("<u2").tobytes()
+
+
+def node_keys(values: np.ndarray, depth: int) -> np.ndarray:
+    """One number for each signature's node at the depth; values: documents x trees x longest."""
+    key = np.full(values.shape[:2], depth, np.uint64)
     for k in range(depth):
-        key = (key ^ (low[:, k] >> np.uint64(16))) * _ODD[4070 + k]
+        key = (key ^ values[:, :, k].astype(np.uint64)) * _ODD[4070 + k]
         key ^= key >> np.uint64(31)
-    return key.view(np.int64)
+    return key
 
 
 def sketches(docs: DataFrame, forest: Forest) -> DataFrame:
-    """doc_id, digest of the shingle set (null without words), n of shingles, keys of its nodes."""
+    """doc_id, digest of the shingle set (null without words), n of shingles, signature."""
 
     def run(frames):
-        get, depth = Shingles(forest.shingle), forest.depth
+        get = Shingles(forest.shingle)
         for pdf in frames:
             sets = [get(t) for t in texts_of(pdf)]
             yield pd.DataFrame({
-                "doc_id": pdf["doc_id"],
+                "doc_id": pdf["doc_id"].to_numpy(),
                 "digest": [xxhash.xxh3_128_digest(h.tobytes()) if len(h) else None for h in sets],
                 "n": [len(h) for h in sets],
-                "keys": [node_keys(h, forest.trees, depth) if len(h) else None for h in sets],
+                "signature": [signature(h, forest) if len(h) else None for h in sets],
             })
 
-    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, digest binary, n int, keys array<long>")
+    return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, digest binary, n int, signature binary")
 
 
 def _tiles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
@@ -144,35 +164,42 @@ def _tiles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(held).combine_chunks()
 
 
-def _columns(t: pa.Table, trees: int) -> tuple[np.ndarray, np.ndarray, list[tuple[int, int]]]:
-    keys = t.column("keys").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(-1, trees)
+def _columns(t: pa.Table, forest: Forest, depth: int) -> tuple[np.ndarray, np.ndarray | None, list[tuple[int, int]]]:
+    """Node numbers at the depth and one below (None: there is none), and the tiles' rows."""
+    values = np.frombuffer(b"".join(t.column("signature").to_pylist()), "<u2").reshape(-1, forest.trees, forest.longest)
     tile = t.column("tile").to_numpy()
     cuts = [0, *(np.flatnonzero(tile[1:] != tile[:-1]) + 1).tolist(), len(tile)]
-    return keys, tile, list(zip(cuts, cuts[1:]))
+    return node_keys(values, depth), node_keys(values, depth + 1) if depth < forest.longest else None, list(zip(cuts, cuts[1:]))
 
 
-def _first_here(keys: np.ndarray, block: np.ndarray, cross: bool, tree: int) -> np.ndarray:
-    """Pairs (upper triangle) that belong to this tile and met in no tree before this one."""
-    n = len(keys)
+def _first_here(here: np.ndarray, deeper: np.ndarray | None, block: np.ndarray, cross: bool, tree: int) -> np.ndarray:
+    """Pairs (upper triangle) that belong to this tile, met in no tree before this one, and in none a level deeper."""
+    n = len(here)
     new = np.triu(np.ones((n, n), bool), 1)
     if cross:
         new &= block[:, None] != block[None, :]
+    new &= here[:, tree, None] == here[None, :, tree]
     for t in range(tree):
-        new &= keys[:, t, None] != keys[None, :, t]
+        new &= here[:, t, None] != here[None, :, t]
+    if deeper is not None:
+        for t in range(deeper.shape[1]):
+            new &= deeper[:, t, None] != deeper[None, :, t]
     return new
 
 
-def _needed(batches, trees: int):
+def _needed(batches, forest: Forest, depth: int):
     """The tile rows that have a pair of their own: the only ones whose texts are sent."""
     for t in _tiles(batches):
-        keys, _, spans = _columns(t, trees)
+        here, deeper, spans = _columns(t, forest, depth)
         tree, block, cross = t.column("tree").to_numpy(), t.column("block").to_numpy(), t.column("cross").to_pylist()
-        keep = np.zeros(len(keys), bool)
+        keep = np.zeros(len(here), bool)
         for a, b in spans:
+            at = int(tree[a])
             if b - a == 2:
-                keep[a:b] = cross[a] == (block[a] != block[a + 1]) and not (keys[a, : tree[a]] == keys[a + 1, : tree[a]]).any()
+                same = here[a] == here[a + 1]
+                keep[a:b] = cross[a] == (block[a] != block[a + 1]) and same[at] and not same[:at].any() and (deeper is None or not (deeper[a] == deeper[a + 1]).any())
             elif b - a > 2:
-                new = _first_here(keys[a:b], block[a:b], cross[a], int(tree[a]))
+                new = _first_here(here[a:b], None if deeper is None else deeper[a:b], block[a:b], cross[a], at)
                 keep[a:b] = new.any(0) | new.any(1)
         out = t.filter(pa.array(keep))
         yield from out.combine_chunks().to_batches()
@@ -200,31 +227,35 @@ def _common(sets: list[np.ndarray]) -> np.ndarray:
     return out
 
 
-def _verified(batches, forest: Forest):
-    """For each linked row of a tile: its links here and the least document of its part of the tile."""
+def _verified(batches, forest: Forest, depth: int):
+    """For each linked row of a tile: its links here and the least document of its part of the tile; and links by class of similarity, in rows without rep."""
     get = Shingles(forest.shingle)
     schema = pa.schema([("rep", pa.int64()), ("root", pa.int64()), ("classes", pa.int64()), ("documents", pa.int64())])
     for t in _tiles(batches):
-        keys, _, spans = _columns(t, forest.trees)
+        here, deeper, spans = _columns(t, forest, depth)
         tree, block, rep, size = (t.column(c).to_numpy() for c in ("tree", "block", "rep", "size"))
         text, cross = t.column("text"), t.column("cross").to_pylist()
-        out: list[tuple[int, int, int, int]] = []
+        out: list[tuple[int | None, int, int, int]] = []
+        links = np.zeros(BINS + 1, np.int64)
         for a, b in spans:
             n = b - a
             if n < 2:
                 continue
             sets = [get(text[i].as_py() or "") for i in range(a, b)]
             count = np.array([len(s) for s in sets])
-            new = _first_here(keys[a:b], block[a:b], cross[a], int(tree[a]))
+            new = _first_here(here[a:b], None if deeper is None else deeper[a:b], block[a:b], cross[a], int(tree[a]))
             if n == 2:
                 common = np.full((2, 2), len(np.intersect1d(*sets, assume_unique=True)))
             else:
                 common = _common(sets)
-            link = new & (common >= forest.threshold * (count[:, None] + count[None, :] - common) - 1e-9)
+            union = count[:, None] + count[None, :] - common
+            link = new & (common >= forest.threshold * union - 1e-9)
+            if not link.any():
+                continue
+            similar = common[link] / union[link]
+            links += np.bincount(np.clip((similar - forest.threshold) / (1 - forest.threshold) * BINS + 1e-9, 0, BINS).astype(int), minlength=BINS + 1)
             link |= link.T
             degree = link.sum(1)
-            if not degree.any():
-                continue
             ids, sizes = rep[a:b], size[a:b]
             root = ids.copy()
             while True:  # least id over links, until nothing changes
@@ -235,9 +266,47 @@ def _verified(batches, forest: Forest):
             docs = link @ sizes
             out += [(int(ids[i]), int(root[i]), int(degree[i]), int(docs[i])) for i in np.flatnonzero(degree)]
         if out:
+            out += [(None, int(k), int(links[k]), 0) for k in np.flatnonzero(links)]
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], schema=schema)
 
 
+def level(docs: DataFrame, reps: DataFrame, forest: Forest, depth: int) -> DataFrame:
+    """The links of pairs whose deepest common node, over all trees, has this depth."""
+    parts = int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    width = 2 * forest.longest
+    prefix = lambda d: f"substring(signature, tree * {width} + 1, {2 * d})"
+    nodes = reps.select("rep", "n", "signature", F.explode(F.sequence(F.lit(0), F.lit(forest.trees - 1))).alias("tree"))
+    deeper = [F.expr(f"xxhash64({prefix(depth + 1)}) as child")] if depth < forest.longest else []
+    nodes = nodes.select("rep", "n", "tree", F.expr(f"xxhash64(tree, {prefix(depth)}) as key"), *deeper)
+    full = nodes.groupBy("key").agg(F.count("*").alias("m"), F.sum("n").alias("weight"), *([F.min("child").alias("lo"), F.max("child").alias("hi")] if deeper else []))
+    full = full.filter("m > 1 and lo <> hi" if deeper else "m > 1")
+    blocks = F.greatest(F.ceil(F.col("m") / forest.block), F.ceil(F.col("weight") / forest.weight)).cast("int").alias("blocks")
+    met = nodes.join(full.select("key", blocks), "key").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    met = met.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    met = met.select("rep", "tree", "block", (F.col("block") != F.col("other")).alias("cross"), F.xxhash64("key", F.least("block", "other"), F.greatest("block", "other")).alias("tile"))
+    tiled = lambda df: df.repartition(parts, "tile").sortWithinPartitions("tile")
+    candidates = tiled(met.join(reps.select("rep", "size", "signature"), "rep"))
+    needed = stored(candidates.mapInArrow(lambda it: _needed(it, forest, depth), candidates.schema), "tiles")
+    wanted = needed.select(F.col("rep").alias("doc_id")).distinct()
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    payload = tiled(needed.join(texts.withColumnRenamed("doc_id", "rep"), "rep"))
+    return stored(payload.mapInArrow(lambda it: _verified(it, forest, depth), "rep long, root long, classes long, documents long"), "links")
+
+
+def matched(docs: DataFrame, reps: DataFrame, forest: Forest) -> tuple[DataFrame, list[int]]:
+    """rep, root, classes, documents of all links, and the depths that were looked at, until the recall is reached."""
+    found, depths, links = [], [], [0] * (BINS + 1)
+    for depth in range(forest.longest, 0, -1):
+        here = level(docs, reps, forest, depth)
+        found.append(here.filter("rep is not null"))
+        depths.append(depth)
+        for r in here.filter("rep is null").groupBy("root").agg(F.sum("classes").alias("n")).collect():  # BINS + 1 rows
+            links[r["root"]] += r["n"]
+        if forest.recall_after(depth, links) >= forest.recall:
+            break
+    return reduce(DataFrame.unionByName, found), depths
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node, root for the nodes of edges (a, b): the least node each is connected with.
 
@@ -280,24 +349,10 @@ def jaccard_join(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     nothing. A row without doc_id has no class. Rows repeated under one doc_id count
     as copies; further columns are not read.
     """
-    spark = docs.sparkSession
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     sketch = stored(sketches(docs, forest), "sketches")
-    reps = sketch.filter("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("size"), F.first("keys").alias("keys"))
+    reps = sketch.filter("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("size"), F.first("n").alias("n"), F.first("signature").alias("signature"))
     reps = stored(reps, "classes")
-    nodes = reps.select("rep", F.posexplode("keys").alias("tree", "key"))
-    full = nodes.groupBy("key").agg(F.count("*").alias("m")).filter("m > 1")
-    blocks = F.ceil(F.col("m") / forest.block).cast("int")
-    met = nodes.join(full, "key").withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    met = met.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    met = met.select("rep", "tree", "block", (F.col("block") != F.col("other")).alias("cross"), F.xxhash64("key", F.least("block", "other"), F.greatest("block", "other")).alias("tile"))
-    tiled = lambda df: df.repartition(parts, "tile").sortWithinPartitions("tile")
-    candidates = tiled(met.join(reps.select("rep", "size", "keys"), "rep"))
-    needed = stored(candidates.mapInArrow(lambda it: _needed(it, forest.trees), candidates.schema), "tiles")
-    wanted = needed.select(F.col("rep").alias("doc_id")).distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    payload = tiled(needed.join(texts.withColumnRenamed("doc_id", "rep"), "rep"))
-    found = stored(payload.mapInArrow(lambda it: _verified(it, forest), "rep long, root long, classes long, documents long"), "links")
+    found, _ = matched(docs, reps, forest)
     roots = components(found.select(F.col("rep").alias("a"), F.col("root").alias("b")).filter("a <> b").distinct()).withColumnRenamed("node", "rep")
     counts = found.groupBy("rep").agg(F.sum("classes").alias("classes"), F.sum("documents").alias("documents"))
     known = reps.select("digest", "rep", "size").join(roots, "rep", "left").join(counts, "rep", "left")

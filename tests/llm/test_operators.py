@@ -215,13 +215,27 @@ def test_op8_blocks_lose_no_link(spark):
         w[int(rng.integers(0, 120))] = f"x{k}"
         rows.append((k, " ".join(w)))
     links, root = brute(dict(rows))
-    got = forest.jaccard_join(spark.createDataFrame(rows, "doc_id long, text string"), forest.Forest(block=16)).collect()
+    got = forest.jaccard_join(spark.createDataFrame(rows, "doc_id long, text string"), forest.Forest(block=16, recall=0.9999999)).collect()
     assert all(r["n_links"] == links[r["doc_id"]] and r["class_id"] == root[r["doc_id"]] for r in got)
 
 
-def test_op8_depth_reaches_the_recall():
+def test_op8_prefixes_are_shortened_until_the_recall(spark):
     f = forest.Forest()
-    assert f.recall_at(f.depth) >= f.recall > f.recall_at(f.depth + 1)
+    assert f.recall_after(6, [0] * 21) >= f.recall > f.recall_after(7, [0] * 21)
+    assert f.recall_after(8, [0] * 19 + [10**6, 0]) >= f.recall > f.recall_after(8, [100, *[0] * 20])
+    rng = np.random.default_rng(7)
+    rows = []
+    for k in range(40):
+        w = [f"a{k}x{i}" for i in range(60)]
+        rows.append((2 * k, " ".join(w)))
+        w[int(rng.integers(10, 50))] = "changed"
+        rows.append((2 * k + 1, " ".join(w)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    reps = forest.sketches(df, f).selectExpr("doc_id as rep", "1L as size", "n", "signature")
+    found, depths = forest.matched(df, reps, f)
+    assert depths[0] == 8 and depths == list(range(8, 8 - len(depths), -1)) and found.count() == 80
+    loose, few = forest.matched(df, reps, forest.Forest(recall=0.9))
+    assert few == [8] and loose.count() <= 80
 
 
 def test_op9_cuts_keep_offsets(spark):
