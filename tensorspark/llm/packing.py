@@ -4,7 +4,7 @@ A sequence is a bin with limits on tokens, segments and loss-bearing tokens. A
 piece goes into the open bin whose remaining room points most in its own direction
 (the largest dot product of demand and room, both as shares of the limits), among
 the bins that can hold it. Pieces may be cut where allowed: what no open bin can hold
-whole fills the fullest bin and its rest goes on. Bins left at the end are cut
+whole goes, cut, into the bin that it fills best, and its rest goes on. Bins left at the end are cut
 into runs whose lengths are powers of two, which need no padding.
 """
 
@@ -162,32 +162,36 @@ class Packer:
                 self.bins.append([])
                 self.room = np.vstack([self.room, self.limits])
                 i = len(self.bins) - 1
+            elif not self.cut:
+                out += self._close(int(np.argmin(self.room[:, 0])))
+                continue
             else:
-                i = int(np.argmin(self.room[:, 0]))
-                if not self.cut:
-                    out += self._close(i)
-                    continue
-                take = int(min(take, self.room[i, 0], np.searchsorted(reach, self.room[i, 2], "right")))
-                if take < 1 or self.room[i, 1] < 1:
-                    out += self._close(i)
+                # the bin that a piece from here on fills best, under all its limits
+                most = np.minimum(np.minimum(self.room[:, 0], np.searchsorted(reach, self.room[:, 2], "right")), take) * (self.room[:, 1] >= 1)
+                i = int(np.lexsort((self.room[:, 0], -most / self.room[:, 0]))[0])
+                take = int(most[i])
+                if take < 1:
+                    out += self._close(int(np.argmin(self.room[:, 0])))
                     continue
             self._put(i, (doc, start, ids[start : start + take], whole, bears[start : start + take]))
             start += take
-            if self.room[i, 0] < 1 or self.room[i, 1] < 1 or self.room[i, 2] < 1:
+            # a bin without room for loss still takes prompts
+            if self.room[i, 0] < 1 or self.room[i, 1] < 1 or self.room[i, 2] < 1 and not self.cut:
                 out += self._close(i)
         return out
 
     def finish(self) -> list[tuple]:
-        """The open bins: cut into runs of powers of two, or shipped as they are where cutting or a loss limit forbids it."""
+        """The open bins: cut into runs of powers of two that no limit on loss can forbid, or shipped as they are where cutting is forbidden."""
         out = []
-        if not self.cut or self.limits[2] < self.tokens:
+        if not self.cut:
             while self.bins:
                 out += self._close(0)
             return out
         rest = [m for members in self.bins for m in members]
         self.bins, self.room = [], np.zeros((0, 3))
         left = sum(len(m[2]) for m in rest)
-        largest = lambda n: min(self.tokens, 1 << (n.bit_length() - 1)) if n else 0
+        top = self.tokens if self.limits[2] >= self.tokens else 1 << (int(self.limits[2]).bit_length() - 1)
+        largest = lambda n: min(top, 1 << (n.bit_length() - 1)) if n else 0
         members, held, size = [], 0, largest(left)
         for doc, start, ids, whole, loss in rest:
             at = 0
@@ -202,6 +206,11 @@ class Packer:
         return out
 
 
+def after_prompt(ids: np.ndarray, share: int = 4) -> np.ndarray:
+    """Loss-bearing ids: all but the first of so many equal shares, which is the prompt."""
+    return np.arange(len(ids)) >= len(ids) // share
+
+
 def pack(docs: DataFrame, tokenizer: str, end_id: int = 1, tokens: int = 2048, segments: int = 1024, loss: int | None = None, max_open: int = 64, loss_of: Callable[[np.ndarray], np.ndarray] | None = None) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, loss_tokens, padded_to.
 

@@ -7,10 +7,9 @@ from collections.abc import Callable
 
 from tensorspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from . import content_sort, forest, hdlang, nnpu, packing, pii, quality, repeats, rollups, wfst
-from .base import scratch, stored, table
+from .base import scratch, table
 
 PIECE_MODEL = "piece_bpe_32k.model"
 COUNT_MODEL = "byte_bpe_50k.tiktoken"
@@ -30,15 +29,9 @@ def op3_pu_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Inserts all documents, retracts those labelled of low quality, and replays the first batch."""
-    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
-    counts = stored(rollups.counted(docs, rollups.byte_bpe_counter(_tokenizer_assets.path(COUNT_MODEL)), "byte_bpe_50k"), "counts")
     ledger = rollups.TokenLedger(spark, f"{scratch(spark)}/ledger-{uuid.uuid4().hex}")
-    low = labels.filter("quality = 0").select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
-    ledger.commit("001-inserts", rollups.inserts(counts))
-    ledger.commit("002-retractions", rollups.deletes(counts.join(low, "doc_id", "left_semi")))
-    ledger.commit("001-inserts", rollups.inserts(counts))
-    return ledger.totals()
+    counter = rollups.byte_bpe_counter(_tokenizer_assets.path(COUNT_MODEL))
+    return rollups.maintained(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), counter, "byte_bpe_50k", ledger)
 
 
 def op5_hyperdimensional_language(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -46,7 +39,8 @@ def op5_hyperdimensional_language(spark: SparkSession, sf_dir: str) -> DataFrame
 
 
 def op6_vector_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path(PACK_MODEL))
+    """Instruction data: the first quarter of a document is its prompt, which bears no loss; three limits hold together."""
+    return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path(PACK_MODEL), segments=64, loss=1920, loss_of=packing.after_prompt)
 
 
 def op7_quality_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -109,6 +109,36 @@ def test_op4_replays_and_signs(spark, tmp_path):
     assert got == {("s1", "en"): (1, 7), (None, "fr"): (1, 0)}
 
 
+def test_op4_batches_are_whole_or_absent(spark, tmp_path, odd, empty):
+    count = lambda ts: [len(t.split()) for t in ts]
+    ledger = rollups.TokenLedger(spark, str(tmp_path / "ledger"))
+    assert ledger.totals().count() == 0
+    c = rollups.counted(odd, count, "v1")
+    assert ledger.commit("a", rollups.inserts(c)) and not ledger.commit("a", rollups.deletes(c)) and not ledger.commit("a", None)
+    assert ledger.commit("b", rollups.inserts(rollups.counted(empty, count, "v1")))
+    got = {(r["source"], r["lang"]): (r["n_docs"], r["n_tokens"]) for r in ledger.totals().collect()}
+    assert got[(None, "fr")] == (2, 6) and got[(None, None)] == (1, 0) and sum(n for n, _ in got.values()) == len(ODD)
+    (tmp_path / "ledger" / "_writing" / "half").mkdir(parents=True)  # a writer that never came to its rename
+    assert {(r["source"], r["lang"]): (r["n_docs"], r["n_tokens"]) for r in ledger.totals().collect()} == got
+    with pytest.raises(ValueError):
+        ledger.commit("x/y", c)
+
+
+def test_op4_totals_equal_brute_force(spark, docs, texts, tmp_path):
+    labels = table(spark, SF, "labels")
+    ledger = rollups.TokenLedger(spark, str(tmp_path / "ledger"))
+    got = {(r["source"], r["lang"]): (r["n_docs"], r["n_tokens"]) for r in rollups.maintained(docs, labels, lambda ts: [len(t) + sum(c.isupper() for c in t) for t in ts], "v", ledger).collect()}
+    mark = {r["doc_id"]: r for r in labels.collect()}
+    want = collections.defaultdict(lambda: (0, 0))
+    for r in docs.collect():
+        m, t = mark.get(r["doc_id"]), r["text"] or ""
+        if m is None or m["quality"] != 0:
+            t = t.lower() if m is not None and m["toxic"] == 1 else t
+            n, k = want[r["source"], r["lang"]]
+            want[r["source"], r["lang"]] = n + 1, k + len(t) + sum(c.isupper() for c in t)
+    assert got == dict(want) and any(m["toxic"] == 1 for m in mark.values())
+
+
 def test_op4_counts_equal_the_other_library(texts):
     from tokenizers import Tokenizer
 
@@ -154,6 +184,27 @@ def test_op6_every_id_once_and_little_padding(docs, texts, odd, empty):
     assert packing.pack(odd, path).count() >= len(ODD) and packing.pack(empty, path).count() == 0
 
 
+@pytest.mark.parametrize("segments", [64, 6])
+def test_op6_three_limits_with_cuts_and_little_padding(segments):
+    rng = np.random.default_rng(4)
+    p, out, total = packing.Packer(0, segments=segments, loss=1920), [], 0
+    for k in range(3000):
+        n = int(rng.choice([rng.integers(1, 40), rng.integers(1, 900), rng.integers(2000, 9000)], p=[0.3, 0.6, 0.1]))
+        ids = np.arange(n, dtype=np.uint32)
+        out += p.add(k, ids, packing.after_prompt(ids))
+        total += n
+    out += p.finish()
+    by = collections.defaultdict(list)
+    for r in out:
+        by[r[5]].append(r)
+    assert sum(r[2] for r in out) == total
+    assert all(sum(r[2] for r in g) <= 2048 and len(g) <= segments and sum(r[7] for r in g) <= 1920 for g in by.values())
+    full = lambda g: sum(r[2] for r in g)
+    assert sum(0 if full(g) & (full(g) - 1) == 0 else 2048 - full(g) for g in by.values()) < (0.02 if segments == 64 else 0.1) * total
+    assert sum(sum(r[7] for r in g) == 1920 for g in by.values()) > 20  # the limits on loss, and on segments, bind
+    assert segments == 64 or sum(len(g) == segments for g in by.values()) > 20
+
+
 def test_op6_limits_hold_together():
     rng = np.random.default_rng(2)
     p = packing.Packer(0, tokens=100, segments=4, loss=50, max_open=5, cut=False)
