@@ -216,9 +216,21 @@ def _windows_at(docs: DataFrame, places: DataFrame) -> DataFrame:
     return map_frames(_readable(docs).join(by_doc, "doc_id"), run, "doc_id long, again boolean, w0 int, start int, end int, h1 long, h2 long", most=SLICE)
 
 
+#: Keys of which one has more than this share of all rows are fewer than its inverse: these are broadcast.
+HOT = 1 / 2000
+
+
+def _met(rows: DataFrame, keys: list[str], table: DataFrame, how: str = "inner") -> DataFrame:
+    """rows joined with a table of keys and times, their rows. Very frequent keys are joined where the rows are, so that none gathers in one task."""
+    least = (table.agg(F.sum("times")).first()[0] or 0) * HOT
+    hot, cold = F.broadcast(table.filter(F.col("times") > least)), table.filter(F.col("times") <= least)
+    rest = rows.join(hot.select(*keys), keys, "left_anti").join(cold, keys, how)
+    return rows.join(hot, keys, how).unionByName(rest)
+
+
 def _later(found: DataFrame, first: DataFrame) -> DataFrame:
     """The rows with a digest that an earlier document has, or the document itself before."""
-    return found.join(first.select("h1", "h2", "keep_id"), ["h1", "h2"]).filter("again or doc_id > keep_id")
+    return _met(found, ["h1", "h2"], first.select("h1", "h2", "keep_id", "times")).filter("again or doc_id > keep_id")
 
 
 def repeated_parts(docs: DataFrame) -> DataFrame:
@@ -234,12 +246,11 @@ def repeated_parts(docs: DataFrame) -> DataFrame:
     parts = stored(parts_of(docs), "parts")
     units, spans = parts.filter("a is null"), parts.filter("a is not null")
     first = F.min("doc_id").alias("keep_id")
-    # what is joined is read anew, so that the join may split a digest with very many parts
     lines = stored(units.groupBy("h1", "h2").agg(first, F.count("*").alias("times")).filter("times > 1"), "lines")
-    twice = spans.groupBy("a").agg(F.count("*").alias("times")).filter("times > 1")
-    spans = stored(spans.join(twice.select("a"), "a", "left_semi"), "spans")
+    twice = stored(spans.groupBy("a").agg(F.count("*").alias("times")).filter("times > 1"), "twice")
+    spans = stored(_met(spans, ["a"], twice, "left_semi"), "spans")
     # one row a document for each digest, so the least document gives one place
-    heads = spans.filter("not again").groupBy("a", "h1", "h2").agg(first, F.min_by("w0", "doc_id").alias("w0"), F.min_by("w1", "doc_id").alias("w1"))
+    heads = spans.filter("not again").groupBy("a", "h1", "h2").agg(first, F.count("*").alias("times"), F.min_by("w0", "doc_id").alias("w0"), F.min_by("w1", "doc_id").alias("w1"))
     heads = stored(heads, "heads")
     several = heads.groupBy("a").count().filter("count > 1").select("a")
     windows = stored(_windows_at(docs, heads.join(several, "a", "left_semi").select(F.col("keep_id").alias("doc_id"), "w0", "w1")), "windows")
