@@ -118,7 +118,7 @@ def test_rows_are_assigned_greedily_at_any_size(spark, case, monkeypatch):
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 3)
     try:
         nz = P.place_random(t, 3).nz_parts
-        got = {(r["mode"], r["idx"]): r["owner"] for r in H.assign_rows(t, nz, 3).collect()}
+        got = {(r["mode"], r["idx"]): r["owner"] for r in H.assign_rows(t, nz, 3, how="exact").collect()}
     finally:
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
     rows, want = nz.collect(), {}
@@ -139,7 +139,7 @@ def test_partitioner_keeps_all_and_is_not_worse(case):
     _, t, _, _ = case
     p = H.place_fine_hyper(t, 3, rounds=1)
     assert p.nz_parts.count() == t.nz.count()
-    assert H.block_cut(t, p.nz_parts) <= min(H.block_cut(t, H._start(t, m, 3)) for m in t.modes)
+    assert H.block_cut(t, p.nz_parts) <= min(H.block_cut(t, H._nonzeros(t, H._start(t, m, 3))) for m in t.modes)
 
 
 def test_ids_by_ranges_equal_ids_by_one_sort(spark):
@@ -162,3 +162,77 @@ def test_matricization_round_trip_and_text(case, spark, tmp_path):
 def test_empty_tensor(spark):
     t = T.SparseTensor(spark.createDataFrame([], "i1 long, i2 long, i3 long, x double"), 3)
     assert t.shape == (0, 0, 0) and T.slice_profile(t).count() == 0 and P.place_block(t, 4).owners.count() == 0
+
+
+def test_start_columns_are_independent_at_any_rank(spark):
+    for rank in (10, 16):
+        for m in (1, 2, 3):
+            u = A.start_factor(spark, m, 60, rank).orderBy("idx").drop("idx").toPandas().to_numpy()
+            assert np.linalg.matrix_rank(u) == rank and (u > 0).all() and (u <= 1).all()
+            n = u / np.linalg.norm(u, axis=0)
+            assert np.abs(n.T @ n - np.eye(rank)).max() < 0.95
+
+
+def test_norms_and_both_ways_of_an_update(spark):
+    t = D.planted(spark, (6, 5, 4), 2)[0]
+    short, long = (D.als_fit(t, 2, 3, None, short=k) for k in (1 << 20, 0))
+    assert abs(short.history[-1][1] - long.history[-1][1]) < 1e-9 and D.congruence(short, long) > 1 - 1e-9
+    most = D.als_fit(t, 2, 3, None, norm="max", short=0)
+    assert abs(most.history[-1][1] - short.history[-1][1]) < 1e-9 and abs(D.congruence(most, short) - 1) < 1e-9
+    assert abs(most.factors[1].agg({"u0": "max"}).first()[0] - 1) < 1e-12
+    with pytest.raises(ValueError):
+        D.als_fit(t, 2, 1, norm="l3")
+
+
+def test_gram_product_and_pseudo_inverse():
+    g = {1: np.array([[2.0, 1.0], [1.0, 3.0]]), 2: np.array([[1.0, 4.0], [4.0, 5.0]]), 3: np.eye(2)}
+    assert np.array_equal(A.gram_product(g, 3), [[2.0, 4.0], [4.0, 15.0]]) and np.array_equal(A.gram_product(g), [[2.0, 0.0], [0.0, 15.0]])
+    for v in (g[1], np.array([[1.0, 2.0], [2.0, 4.0]]), np.zeros((2, 2))):
+        assert np.allclose(A.pinv(v), np.linalg.pinv(v))
+
+
+def test_hypergraph_limits_hold_and_a_wrong_owner_shows(spark):
+    rng = np.random.default_rng(3)
+    rows = {(int(b * 5 + rng.integers(5)), int(b * 5 + rng.integers(5)), int(b * 5 + rng.integers(5)), 1.0) for b in range(3) for _ in range(70)}
+    t = T.SparseTensor(spark.createDataFrame(list(rows), "i1 long, i2 long, i3 long, x double"), 3, (15, 15, 15))
+    p = H.place_fine_hyper(t, 3, eps=0.05, rounds=1)
+    loads = [r["count"] for r in p.nz_parts.groupBy("part").count().collect()]
+    assert sum(loads) == len(rows) and max(loads) <= 1.05 * len(rows) / 3 + 1
+    assert H.block_cut(t, p.nz_parts) < 0.4 * H.block_cut(t, P.place_random(t, 3).nz_parts)
+    right = P.check_dual(t, p).first()
+    assert right["fold"] == right["expand"] == right["cut"] + right["outside"]
+    part = {r["nid"]: r["lam"] for r in H.connectivity(H.fine_hypergraph(t, rows=False), p.nz_parts.select(H.nz_id(t).alias("vid"), "part")).collect()}
+    assert sum(x - 1 for x in part.values()) == right["cut"]
+    moved = P.Placement(3, "fine", p.owners.selectExpr("mode", "idx", "cast((owner + 1) % 3 as int) as owner"), p.nz_parts, "moved")
+    wrong = P.check_dual(t, moved).first()
+    assert wrong["outside"] > right["outside"] and wrong["expand"] > right["expand"]
+
+
+def test_clusters_are_placed_within_their_limits():
+    rng = np.random.default_rng(1)
+    nets = [np.array([3 * b + k for k in range(3)]) for b in range(8) for _ in range(3)]
+    loads = rng.integers(1, 3, (24, 1)).astype(float)
+    part = H.place_clusters(loads, nets, np.ones(len(nets)), 4, np.array([loads.sum() / 4 + 3]))
+    assert np.bincount(part, loads[:, 0], 4).max() <= loads.sum() / 4 + 3
+    assert sum(len(set(part[x])) - 1 for x in nets) <= 9
+
+
+def test_part_of_a_placed_store_and_the_coordinate_source(spark, tmp_path):
+    t = D.planted(spark, (4, 3, 2), 1)[0]
+    placed = P.materialise(t, P.place_random(t, 2))
+    P.save_placed(placed, "placed_store", 2)
+    back = P.load_placed(spark, "placed_store")
+    assert back.count() == 24
+    spark.sql("DROP TABLE placed_store")
+    P.save_parts(placed, str(tmp_path / "parts"))
+    one = P.load_parts(spark, str(tmp_path / "parts"), [1])
+    assert "PartitionFilters: [isnotnull(part" in one._jdf.queryExecution().toString() or one.count() < 24
+    coo.write_coo_text(t, str(tmp_path / "coo"))
+    (tmp_path / "coo" / "more.txt").write_text("# a comment\n9 1 1 2.5 # after an entry\n")
+    coo.register_coo(spark)
+    got = spark.read.format("coo").option("split", "40").load(str(tmp_path / "coo"))
+    assert sorted(map(tuple, got.collect())) == sorted([*map(tuple, t.nz.select("i1", "i2", "i3", "x").collect()), (8, 0, 0, 2.5)])
+    assert coo.read_coo_text(spark, str(tmp_path / "coo")).nz.count() == 25
+    (tmp_path / "c.csv").write_text("0,1,2.5\n1,x,3\n")
+    good, bad = coo.read_coo_csv(spark, str(tmp_path / "c.csv"), 2)
+    assert [tuple(r) for r in good.nz.collect()] == [(0, 1, 2.5)] and [r["bad"] for r in bad.collect()] == ["1,x,3"]
