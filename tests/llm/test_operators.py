@@ -403,12 +403,17 @@ def test_op10_rows_without_or_with_repeated_ids_are_sanitised(spark):
         assert set(map(tuple, pii.sanitise(df, most=most).collect())) == want
 
 
-def test_pipeline_keeps_each_group_once(spark):
+def test_pipeline_keeps_each_group_once(spark, texts):
     import corpus_pipeline
 
     got = corpus_pipeline.run(spark, SF).toPandas()
-    assert got["doc_id"].nunique() > 100 and (got.groupby("doc_id")["length"].sum() == got.groupby("doc_id")["doc_tokens"].first()).all()
-    assert isinstance(got, pd.DataFrame) and corpus_pipeline.ORACLE_SQL is None
+    assert (got.groupby("doc_id")["length"].sum() == got.groupby("doc_id")["doc_tokens"].first()).all() and corpus_pipeline.ORACLE_SQL is None
+    first: dict[str, int] = {}
+    for doc in sorted(texts):
+        if any(c.isalpha() for c in texts[doc] or ""):
+            first.setdefault(re.sub(r"[\x20\x09-\x0D]+", " ", texts[doc]), doc)
+    _, root = brute({doc: texts[doc] for doc in first.values()})
+    assert set(got["doc_id"]) == {doc for doc in root if root[doc] == doc}
 
 
 def test_cut_words_give_the_ids_of_the_library():
