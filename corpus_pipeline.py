@@ -36,7 +36,7 @@ def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("language", language), ("exact_dedup", exact), ("near_dedup", near), ("pii", personal), ("packing", packed)]
 
-#: Learned profiles, sketches and tokenizers are beyond SQL; tests hold run() against brute force.
+#: Learned profiles, sketches and tokenizers are beyond SQL; a test holds the documents that run() keeps against brute force.
 ORACLE_SQL = None
 
 
