@@ -259,17 +259,17 @@ def gradient_fit(t: SparseTensor, rank: int, max_iter: int = 20, tol: float = 1e
 
 
 def estimate_fit(t: SparseTensor, model: CPModel, percent: int = 20, mode: int = 1, seed: int = 3) -> float:
-    """The fit from hashed slices of one mode: their part of the norm and of the inner product, scaled up by the nonzeros they hold.
+    """The fit from hashed slices of one mode: their inner product with the model, scaled up by their share of the tensor's squared norm.
 
-    The model's own norm comes from its Grams and is exact.
+    A ratio estimate: inner product and norm vary together from slice to slice. The
+    tensor's norm and the model's, from its Grams, are exact.
     """
     some = t.with_nz(t.nz.filter(lcg(F.col(f"i{mode}"), seed=seed) % 100 < percent))
-    n, norm2 = t.nz.agg(F.count("*"), F.sum(F.col("x") * F.col("x"))).first()
-    held = some.nz.count()
+    norm2, held = (float(fro_norm2(x).first()[0] or 0.0) for x in (t, some))
     if not held:
         raise ValueError("no nonzero in the sample")
-    inner = inner_product(some, model) * n / held
-    return float(fit_value(float(norm2), inner, model_norm2(model.lambdas, {m: gram(f) for m, f in model.factors.items()})))
+    inner = inner_product(some, model) * norm2 / held
+    return float(fit_value(norm2, inner, model_norm2(model.lambdas, {m: gram(f) for m, f in model.factors.items()})))
 
 
 def congruence(a: CPModel, b: CPModel) -> float:
