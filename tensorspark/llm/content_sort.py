@@ -98,13 +98,18 @@ def exact_duplicates(docs: DataFrame, partitions: int | None = None) -> DataFram
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
     """Documents with the first of each group of equal texts; all their columns.
 
-    Rows repeated under one doc_id become one row; rows without a doc_id stay.
+    Rows with one doc_id and one text become one row; different texts under one
+    doc_id are documents of their own. Rows without a doc_id stay.
     """
-    marks = exact_duplicates(docs).groupBy("doc_id").agg(F.max("kept").alias("any_kept"), F.count("*").alias("n_rows"))
+    found = exact_duplicates(docs)  # its runs are stored
+    marks = found.groupBy("doc_id").agg(F.max("kept").alias("any_kept"), F.count("*").alias("n_rows"))
     marks = stored(marks.filter("doc_id is not null and (not any_kept or n_rows > 1)"), "marks")
     once = docs.join(marks.select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
-    again = docs.join(marks.filter("any_kept").select("doc_id"), "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id"])
-    return once.unionByName(again)
+    several = marks.filter("any_kept").select("doc_id")
+    stay = found.filter("kept").join(several, "doc_id", "left_semi").select("doc_id", F.col("text_sha256").alias("__sha256"))
+    again = docs.join(several, "doc_id", "left_semi").withColumn("__sha256", F.sha2(normalised(F.col("text")).cast("binary"), 256))
+    again = again.join(stay, ["doc_id", "__sha256"], "left_semi").dropDuplicates(["doc_id", "__sha256"])
+    return once.unionByName(again.select(*docs.columns))
 
 
 SQL = r"""

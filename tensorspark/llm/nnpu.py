@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import held_out, map_frames, texts_of
+from .base import held_out, map_frames, stored, texts_of
 
 _TOKEN = re.compile(r"[^\W\d_]+")
 BITS = 19
@@ -79,18 +79,15 @@ class PUClassifier:
         self.ids, self.weights, self.bias = ids[order], weights[order], bias
 
     @classmethod
-    def fit(cls, positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, keep: int = 2048, ratio: float = 3.0, epochs: int = 300, rate: float = 0.05, decay: float = 1e-3) -> PUClassifier:
-        n_p, n_u = max(len(positive), 1), max(len(unlabelled), 1)
-        df_p, df_u = (np.bincount(np.concatenate(rows) if rows else np.zeros(0, np.int64), minlength=SIZE) for rows in (positive, unlabelled))
-        # U holds the prior's share of positives, so a feature of positives alone has ratio 1 / prior.
-        lift = (df_p / n_p) / np.maximum(df_u / n_u, 0.5 / n_u)
-        least = max(2, 0.005 * n_p)
-        good = np.flatnonzero((df_p >= least) & (lift >= min(ratio, 0.6 / max(prior, 1e-6))))
-        good = good[good < SIZE - LENGTHS]
-        gain = (df_p / n_p - df_u / n_u)[good]
-        good = good[np.argsort(-gain, kind="stable")[:keep]]
+    def constant(cls) -> PUClassifier:
+        """Where nothing can be learned: one low score."""
+        return cls(np.zeros(0, np.int64), np.zeros(0), -2.0)
+
+    @classmethod
+    def fit(cls, positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, good: np.ndarray, epochs: int = 300, rate: float = 0.05, decay: float = 1e-3) -> PUClassifier:
+        """good: the features that are used, besides the length classes."""
         if not len(good) or not len(positive):
-            return cls(np.zeros(0, np.int64), np.zeros(0), -2.0)
+            return cls.constant()
         good = np.sort(np.concatenate([good, np.arange(SIZE - LENGTHS, SIZE)]))
         floor = np.where(good < SIZE - LENGTHS, 0.0, -np.inf)  # lengths may speak against
 
@@ -125,27 +122,78 @@ class PUClassifier:
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def train(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, max_unlabelled: int = 5000) -> PUClassifier:
+#: A feature counts if this share of the confirmed toxic texts has it, and two of them.
+LEAST = 0.005
+
+
+def frequencies(texts: DataFrame, only: np.ndarray | None = None) -> tuple[int, np.ndarray, np.ndarray]:
+    """How many texts there are, and the features with the number of texts that have them.
+
+    Every text counts, in one array of fixed size a task. Without `only` the rare
+    features are left out: the driver gets at most 1 / LEAST times a text's mean number of features.
+    """
+
+    def run(frames):
+        get, held, n = Features(only), np.zeros(SIZE, np.int64), 0
+        for pdf in frames:
+            for t in texts_of(pdf):
+                held[get(t)] += 1  # a text's features differ
+                n += 1
+        at = np.flatnonzero(held) if only is None else only[held[only] > 0]
+        yield pd.DataFrame({"id": np.append(at, -1), "n": np.append(held[at], n)})
+
+    sums = map_frames(texts.select("text"), run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    if only is None:
+        sums = stored(sums, "frequencies")
+        n = sums.filter("id = -1").agg(F.sum("n")).first()[0] or 0
+        sums = sums.filter((F.col("n") >= max(2, LEAST * n)) | (F.col("id") == -1))
+    got = {r["id"]: r["n"] for r in sums.collect()}
+    n = got.pop(-1, 0)
+    ids = np.array(sorted(got), np.int64)
+    return n, ids, np.array([got[i] for i in ids.tolist()], np.int64)
+
+
+def chosen_features(positive: tuple[int, np.ndarray, np.ndarray], unlabelled: tuple[int, np.ndarray, np.ndarray], prior: float, keep: int = 2048, ratio: float = 3.0) -> np.ndarray:
+    """Features much more frequent in P than in U, at most `keep` of the largest difference."""
+    (n_p, ids, df_p), (n_u, of_u, some_u) = positive, unlabelled
+    n_p, n_u = max(n_p, 1), max(n_u, 1)
+    df_u = np.zeros(len(ids), np.int64)
+    df_u[np.searchsorted(ids, of_u)] = some_u
+    # U holds the prior's share of positives, so a feature of positives alone has ratio 1 / prior.
+    lift = (df_p / n_p) / np.maximum(df_u / n_u, 0.5 / n_u)
+    good = np.flatnonzero((lift >= min(ratio, 0.6 / max(prior, 1e-6))) & (ids < SIZE - LENGTHS))
+    gain = (df_p / n_p - df_u / n_u)[good]
+    return ids[good[np.argsort(-gain, kind="stable")[:keep]]]
+
+
+def train(docs: DataFrame, labels: DataFrame, max_positive: int = 8000, max_unlabelled: int = 12000) -> PUClassifier:
     """Fits on at most max_positive confirmed toxic texts and max_unlabelled others.
 
-    The bounds are of the fit alone; rows are taken by the smallest hash of their
-    id, so the choice doesn't depend on partitions. Rows held out are never read
-    here. The class prior is the share of toxic rows among the labels not held out.
+    The bounds are of the fit alone: features are chosen by their frequencies in all
+    confirmed toxic texts and in all texts, and only chosen ones reach the driver.
+    Rows are taken by the smallest hash of their id, so the choice doesn't depend on
+    partitions. Rows held out are never read here. The class prior is the share of
+    toxic rows among the labels not held out.
     """
     known = labels.filter(~held_out(F.col("doc_id")) & F.col("toxic").isNotNull() & F.col("doc_id").isNotNull())
     known = known.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").alias("toxic"))
     n, prior = known.agg(F.count("*"), F.avg("toxic")).first()
     if not n:
-        return PUClassifier(np.zeros(0, np.int64), np.zeros(0), -2.0)
+        return PUClassifier.constant()
     rank = F.xxhash64("doc_id")
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter(F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
+    toxic = known.filter("toxic = 1").select("doc_id")
+    often = frequencies(own.join(toxic, "doc_id", "left_semi"))
+    good = chosen_features(often, frequencies(own, often[1]), float(prior)) if len(often[1]) else often[1]
+    if not len(good):
+        return PUClassifier.constant()
     # ids first: texts are only read for the bounded choice
-    pos_ids = known.filter("toxic = 1").select("doc_id").orderBy(rank, "doc_id").limit(max_positive)
+    pos_ids = toxic.orderBy(rank, "doc_id").limit(max_positive)
     any_ids = own.select("doc_id").filter("doc_id is not null").orderBy(rank, "doc_id").limit(max_unlabelled)
     chosen = pos_ids.withColumn("pos", F.lit(1)).unionByName(any_ids.withColumn("pos", F.lit(0)))
 
     def featured(frames):
-        get = Features()
+        get = Features(only=good)
         for pdf in frames:
             yield pd.DataFrame({"pos": pdf["pos"], "x": [get(t).astype("<i4").tobytes() for t in texts_of(pdf)]})
 
@@ -153,7 +201,7 @@ def train(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, max_unla
     got = map_frames(own.join(F.broadcast(chosen), "doc_id"), featured, "pos int, x binary").toPandas()
     pos = [np.frombuffer(x, "<i4") for x in got.loc[got["pos"] == 1, "x"]]
     other = [np.frombuffer(x, "<i4") for x in got.loc[got["pos"] == 0, "x"]]
-    return PUClassifier.fit(pos, other, float(prior))
+    return PUClassifier.fit(pos, other, float(prior), good)
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, model: PUClassifier | None = None) -> DataFrame:

@@ -77,6 +77,12 @@ def test_op2_odd_rows(odd, empty):
     assert sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 1, 3, 4, 7]
 
 
+def test_op2_different_texts_under_one_id_stay(spark):
+    rows = [(5, "one text", "p"), (5, "another", "q"), (5, "one  text", "r"), (6, "another", "s"), (6, "third", "t"), (7, "one text", "u")]
+    kept = content_sort.drop_exact_duplicates(spark.createDataFrame(rows, "doc_id long, text string, text_sha256 string"))
+    assert sorted((r["doc_id"], r["text"].replace("  ", " ")) for r in kept.collect()) == [(5, "another"), (5, "one text"), (6, "third")]
+
+
 def test_op2_one_group_over_many_partitions(spark):
     df = spark.range(3000).selectExpr("id as doc_id", "if(id % 3 = 0, 'copy', concat('t', id)) as text")
     got = content_sort.exact_duplicates(df, 16).toPandas()
@@ -97,6 +103,24 @@ def test_op3_finds_planted_words_and_risk_is_reversed(spark, odd, empty):
     assert nnpu.toxicity(odd, labels.limit(0)).count() == len(ODD) and nnpu.toxicity(empty, labels).count() == 0
 
 
+def test_op3_features_are_chosen_by_all_texts(spark, docs, texts):
+    labels = {r["doc_id"]: r["toxic"] for r in table(spark, SF, "labels").collect()}
+    learn = {k: t for k, t in texts.items() if t is not None and zlib.crc32(str(k).encode()) % 3 != 1}
+    get = nnpu.Features()
+    of = {k: get(t) for k, t in learn.items()}
+    count = lambda keys: np.bincount(np.concatenate([of[k] for k in keys]), minlength=nnpu.SIZE)
+    toxic = [k for k in learn if labels.get(k) == 1]
+    df = docs.filter(F.col("doc_id").isin(list(learn)))
+    n, ids, n_p = nnpu.frequencies(df.filter(F.col("doc_id").isin(toxic)))
+    want = count(toxic)
+    assert n == len(toxic) > 1 and ids.tolist() == np.flatnonzero(want >= max(2, nnpu.LEAST * n)).tolist() and (want[ids] == n_p).all()
+    m, some, n_u = nnpu.frequencies(df, ids)
+    assert m == len(learn) and some.tolist() == ids.tolist() and (count(learn)[some] == n_u).all()
+    good = nnpu.chosen_features((n, ids, n_p), (m, some, n_u), 0.1)
+    lift = {i: (want[i] / n) / (count(learn)[i] / m) for i in ids.tolist()[:2000]}
+    assert all((i in set(good.tolist())) == (lift[i] >= 3) for i in lift if i < nnpu.SIZE - nnpu.LENGTHS) or len(good) == 2048
+
+
 def test_op4_replays_and_signs(spark, tmp_path):
     rows = [(1, "a b c", "s1", "en"), (2, "d e", "s1", "en"), (3, None, None, "fr")]
     c = rollups.counted(spark.createDataFrame(rows, "doc_id long, text string, source string, lang string"), lambda ts: [len(t.split()) for t in ts], "v1")
