@@ -236,3 +236,30 @@ def test_part_of_a_placed_store_and_the_coordinate_source(spark, tmp_path):
     (tmp_path / "c.csv").write_text("0,1,2.5\n1,x,3\n")
     good, bad = coo.read_coo_csv(spark, str(tmp_path / "c.csv"), 2)
     assert [tuple(r) for r in good.nz.collect()] == [(0, 1, 2.5)] and [r["bad"] for r in bad.collect()] == ["1,x,3"]
+
+
+def test_a_start_over_the_limits_is_fitted_and_tiers_cut_less(spark):
+    """Two modes of skewed slices, as words in texts: single, some, and in every text."""
+    rng = np.random.default_rng(3)
+    texts, cells = 60, set()
+    for c in range(texts):
+        cells |= {(c, w) for w in range(24)}  # in every text
+        cells |= {(c, 100 + int(w)) for w in rng.integers(0, 400, 20)}
+        cells |= {(c, 10_000 + 100 * c + k) for k in range(16)}  # in this text alone
+    t = T.SparseTensor(spark.createDataFrame([(*c, 1.0) for c in sorted(cells)], "i1 long, i2 long, x double").cache(), 2, (texts, 20_000))
+    parts = 48
+    single = [H.block_cut(t, H._nonzeros(t, H._start(t, m, parts))) for m in t.modes]
+    assert H.block_cut(t, H._nonzeros(t, H._tiered_start(t, parts))) < 0.9 * min(single)
+    h = H.fine_hypergraph(t, rows=False)
+    vertices = H.weighted(h)
+    heavy = vertices.select("vid", F.when(F.xxhash64("vid") % 4 == 0, 0).otherwise(F.pmod(F.xxhash64("vid"), F.lit(parts))).cast("int").alias("part")).cache()
+    most = H.limits(vertices, parts, 0.05)
+    assert max(H.loads_of(vertices, heavy).values()) > most[0]
+    import tensorspark.operators.hypergraph as module
+
+    kept, module.CLUSTERS = module.CLUSTERS, 0  # given starts alone
+    try:
+        got = H.partition_hypergraph(h, parts, 0.05, 0, [heavy])
+    finally:
+        module.CLUSTERS = kept
+    assert max(H.loads_of(vertices, got).values()) <= most[0] and got.count() == len(cells)
