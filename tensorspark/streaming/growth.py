@@ -102,10 +102,23 @@ class GrowingDictionary:
 
 
 def drain(stream: DataFrame, name: str, checkpoint: str, mode: str = "complete") -> DataFrame:
-    """All that is there now, into a memory table."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    """All that is there now, as a table in the shared folder: no row passes the driver.
+
+    A batch has a folder by its id, so one that comes again replaces its own rows.
+    complete: the last batch's rows; append and update: those of all batches.
+    """
+    spark, path, schema = stream.sparkSession, f"{Cut(stream.sparkSession).root}/{name}-{uuid.uuid4().hex}", stream.schema
+    last: list[int] = []
+
+    def keep(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        last[:] = [batch_id]
+
+    q = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    if not last:
+        return spark.createDataFrame([], schema)
+    return spark.read.schema(schema).parquet(f"{path}/batch={last[0] if mode == 'complete' else '*'}")
 
 
 def drain_into(stream: DataFrame, target, checkpoint: str) -> None:

@@ -20,3 +20,11 @@ def test_a_replayed_batch_changes_nothing(spark):
     g(batch, 0)
     g(batch, 0)
     assert sorted(map(tuple, g.t.nz.collect())) == [(0, 1, 2, 5.0), (1, 2, 0, 1.0), (2, 0, 1, 1.0), (2, 2, 2, 1.0)]
+
+
+def test_drained_rows_do_not_pass_the_driver(spark, tmp_path):
+    got = G.drain(G.deduplicated(G.stream_events(spark, SF)).select("event_id", "user_id"), "dedup_rows", str(tmp_path / "c"), "append")
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "LocalRelation" not in plan and "Memory" not in plan and "parquet" in plan
+    want = spark.read.parquet(f"{SF}/events.parquet").select("event_id", "user_id").distinct()
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
