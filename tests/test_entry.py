@@ -11,3 +11,14 @@ def test_queries_without_the_training_data_subpackage(monkeypatch):
     assert names and not any(n.startswith("op") for n in names) and "pipeline" not in names
     assert set(entry.oracle_sql()) <= names
     sys.modules.pop("__spark_entry__", None)
+
+
+def test_sketches_stand_apart_from_distinct_counts(spark):
+    """No key of a distinct count carries a sketch: the sketches' aggregates have no keys."""
+    from tensorspark.plans import relational
+
+    df = relational.QUERIES["r25_agg_approx_distinct"](spark, "/root/testdata/sf0.001")
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    aggregates = [line for line in plan.splitlines() if "Aggregate [" in line and "approx_count_distinct" in line]
+    assert aggregates and all("Aggregate [approx_count_distinct" in line for line in aggregates) and "Expand" not in plan
+    assert df.first() == (True, True)
