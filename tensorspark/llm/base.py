@@ -58,6 +58,21 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
+def maybe_among(df: DataFrame, key: Column, ids: DataFrame, bits: int = 24) -> DataFrame:
+    """The rows of df whose key may be in ids (one column, long): all that are, and a few that aren't, without moving df.
+
+    ids become a bitmap of 2 ** bits places by hash, at most 2 ** (bits - 6) rows of
+    64 places, which are broadcast however many ids there are. Joins that need
+    exactness follow on what is left.
+    """
+    at = lambda c: F.pmod(F.xxhash64(c.cast("long")), F.lit(1 << bits))
+    word, bit = F.shiftright("_at", 6).cast("int").alias("_word"), F.expr("shiftleft(1L, cast(_at & 63 as int))")
+    places = ids.select(F.col(ids.columns[0]).alias("_id")).filter("_id is not null").select(at(F.col("_id")).alias("_at"))
+    words = stored(places.groupBy(word).agg(F.bit_or(bit).alias("_bits")), "places")
+    marked = df.filter(key.isNotNull()).withColumn("_at", at(key)).select("*", word)
+    return marked.join(F.broadcast(words), "_word").filter(F.col("_bits").bitwiseAND(bit) != 0).select(*df.columns)
+
+
 def crc_of_ids(ids) -> int:
     return zlib.crc32(ids.astype("<u4").tobytes())
 
