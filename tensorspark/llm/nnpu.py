@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import held_out, map_frames, stored, texts_of
+from .base import held_out, map_frames, maybe_among, stored, texts_of
 
 _TOKEN = re.compile(r"[^\W\d_]+")
 BITS = 19
@@ -183,7 +183,8 @@ def train(docs: DataFrame, labels: DataFrame, max_positive: int = 8000, max_unla
     rank = F.xxhash64("doc_id")
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter(F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     toxic = known.filter("toxic = 1").select("doc_id")
-    often = frequencies(own.join(toxic, "doc_id", "left_semi"))
+    # only texts that may be toxic are moved to meet the labels
+    often = frequencies(maybe_among(own, F.col("doc_id"), toxic).join(toxic, "doc_id", "left_semi"))
     good = chosen_features(often, frequencies(own, often[1]), float(prior)) if len(often[1]) else often[1]
     if not len(good):
         return PUClassifier.constant()
