@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import WORD, map_frames, stored, texts_of
+from .base import WORD, map_frames, maybe_among, stored, texts_of
 
 _ODD = np.random.Generator(np.random.PCG64(20)).integers(1, 2**63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -288,7 +288,8 @@ def level(docs: DataFrame, reps: DataFrame, forest: Forest, depth: int) -> DataF
     candidates = tiled(met.join(reps.select("rep", "size", "signature"), "rep"))
     needed = stored(candidates.mapInArrow(lambda it: _needed(it, forest, depth), candidates.schema), "tiles")
     wanted = needed.select(F.col("rep").alias("doc_id")).distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    texts = maybe_among(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), F.col("doc_id"), wanted)
+    texts = texts.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
     payload = tiled(needed.join(texts.withColumnRenamed("doc_id", "rep"), "rep"))
     return stored(payload.mapInArrow(lambda it: _verified(it, forest, depth), "rep long, root long, classes long, documents long"), "links")
 
