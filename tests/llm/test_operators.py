@@ -12,7 +12,7 @@ import pytest
 
 from pyspark.sql import functions as F
 
-from tensorspark.llm import content_sort, forest, hdlang, nnpu, packing, pii, quality, repeats, rollups, wfst
+from tensorspark.llm import base, content_sort, forest, hdlang, nnpu, packing, pii, quality, repeats, rollups, wfst
 from tensorspark.llm.base import table
 
 SF = "/root/testdata/sf0.001"
@@ -454,3 +454,35 @@ def test_cut_words_give_the_ids_of_the_library():
     for i in range(0, len(texts), 200):
         want = library.encode_batch_fast(texts[i : i + 200], add_special_tokens=False)
         assert [g.tolist() for g in ours.encode(texts[i : i + 200])] == [w.ids for w in want]
+
+
+def test_rows_that_may_be_among_ids_are_not_moved(spark):
+    """All that are among the ids, few others, and no exchange of the rows with their texts."""
+    df = spark.range(5000).selectExpr("case when id = 7 then null else id end as doc_id", "repeat('x', 50) as text")
+    ids = spark.range(0, 5000, 10).withColumnRenamed("id", "doc_id")
+    got = base.maybe_among(df, F.col("doc_id"), ids)
+    kept = [r["doc_id"] for r in got.collect()]
+    assert set(range(0, 5000, 10)) <= set(kept) and 500 <= len(kept) < 520 and got.columns == df.columns
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" not in plan and "hashpartitioning" not in plan
+
+
+def test_op3_and_op4_move_no_texts_to_the_labels(spark, docs, tmp_path, monkeypatch):
+    """Without broadcasts of tables by their size, the rows that meet the labels are those of a bitmap."""
+    seen = []
+    real = base.maybe_among
+    for module in (nnpu, rollups):
+        monkeypatch.setattr(module, "maybe_among", lambda df, key, ids: seen.append(df.columns) or real(df, key, ids))
+    labels = spark.read.parquet("/root/testdata/sf0.001/labels.parquet")
+    nnpu.train(docs, labels)
+    rollups.maintained(docs, labels, lambda texts: [len(t) for t in texts], "v", rollups.TokenLedger(spark, str(tmp_path / "l"))).collect()
+    assert len(seen) == 2 and all("text" in c for c in seen)
+
+
+def test_op7_counts_runs_of_letters_and_symbols(spark):
+    """Letters, capitals and symbols are counted singly, though runs of them are matched at once."""
+    df = spark.createDataFrame([(1, "ABC déf GHi ##$ 12 x*y Ωmega")], "doc_id long, text string")
+    out = quality.ledger(df)
+    assert out.select("n_letters", "n_upper", "n_symbols").first() == (16, 6, 4)
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert r"\p{L}+" in plan and r"\p{Lu}+" in plan
