@@ -63,7 +63,8 @@ def maybe_among(df: DataFrame, key: Column, ids: DataFrame, bits: int = 24) -> D
 
     ids become a bitmap of 2 ** bits places by hash, at most 2 ** (bits - 6) rows of
     64 places, which are broadcast however many ids there are. Joins that need
-    exactness follow on what is left.
+    exactness follow on what is left; they are inner joins with distinct ids, as Spark
+    moves a semi join below this one, and then all of df.
     """
     at = lambda c: F.pmod(F.xxhash64(c.cast("long")), F.lit(1 << bits))
     word, bit = F.shiftright("_at", 6).cast("int").alias("_word"), F.expr("shiftleft(1L, cast(_at & 63 as int))")

@@ -10,14 +10,17 @@ each similarity the level's depth must have missed; the forest stops at the firs
 depth whose estimated recall reaches the target.
 
 A level looks only at nodes that have several children, as pairs under one child
-were seen before. Large nodes are cut into blocks, by documents and by shingles,
-and pairs of blocks (tiles) of bounded size; a pair is looked at in its deepest
-level and the first tree there that has both under one node, and only there. Tiles
-give link counts and a spanning forest, never the pairs of a group.
+were seen before. The documents of such nodes are tied into groups across all
+trees, and each document is sent once, to its group's task, which goes through the
+group by blocks bounded in documents and in shingles; a pair is looked at in its
+deepest level, and only there. Groups give link counts and a spanning forest, never
+pairs: rows grow with the documents, and only the comparing within a task with pairs.
 """
 
 from __future__ import annotations
 
+import os
+import tempfile
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import reduce
@@ -26,10 +29,10 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import WORD, map_frames, maybe_among, stored, texts_of
+from .base import WORD, map_frames, maybe_among, slices, stored, texts_of
 
 _ODD = np.random.Generator(np.random.PCG64(20)).integers(1, 2**63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -138,159 +141,224 @@ def sketches(docs: DataFrame, forest: Forest) -> DataFrame:
     return map_frames(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, digest binary, n int, signature binary")
 
 
-def _tiles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
-    """Whole tiles from rows sorted by tile; what is held is one batch and an unfinished tile."""
-    held: list[pa.RecordBatch] = []
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        tile = batch.column("tile").to_numpy()
-        cuts = np.flatnonzero(tile[1:] != tile[:-1]) + 1
-        if held and held[-1].column("tile")[0].as_py() == tile[0]:
-            if not len(cuts):
-                held.append(batch)
-                continue
-            yield pa.Table.from_batches([*held, batch.slice(0, int(cuts[0]))]).combine_chunks()
-            first = int(cuts[0])
-        else:
-            if held:
-                yield pa.Table.from_batches(held).combine_chunks()
-            first = 0
-        last = int(cuts[-1]) if len(cuts) else 0
-        if last > first:
-            yield pa.Table.from_batches([batch.slice(first, last - first)])
-        held = [batch.slice(last)]
-    if held:
-        yield pa.Table.from_batches(held).combine_chunks()
-
-
-def _columns(t: pa.Table, forest: Forest, depth: int) -> tuple[np.ndarray, np.ndarray | None, list[tuple[int, int]]]:
-    """Node numbers at the depth and one below (None: there is none), and the tiles' rows."""
-    values = np.frombuffer(b"".join(t.column("signature").to_pylist()), "<u2").reshape(-1, forest.trees, forest.longest)
-    tile = t.column("tile").to_numpy()
-    cuts = [0, *(np.flatnonzero(tile[1:] != tile[:-1]) + 1).tolist(), len(tile)]
-    return node_keys(values, depth), node_keys(values, depth + 1) if depth < forest.longest else None, list(zip(cuts, cuts[1:]))
-
-
-def _first_here(here: np.ndarray, deeper: np.ndarray | None, block: np.ndarray, cross: bool, tree: int) -> np.ndarray:
-    """Pairs (upper triangle) that belong to this tile, met in no tree before this one, and in none a level deeper."""
-    n = len(here)
-    new = np.triu(np.ones((n, n), bool), 1)
-    if cross:
-        new &= block[:, None] != block[None, :]
-    new &= here[:, tree, None] == here[None, :, tree]
-    for t in range(tree):
-        new &= here[:, t, None] != here[None, :, t]
-    if deeper is not None:
-        for t in range(deeper.shape[1]):
-            new &= deeper[:, t, None] != deeper[None, :, t]
-    return new
+class _Sets:
+    """Shingle sets in order of arrival: in memory up to a bound, then in a file of this task alone."""
+
+    def __init__(self, most: int):
+        self.most, self.kept, self.bytes, self.ends, self.file = most, [], 0, [0], None
+
+    def add(self, h: np.ndarray) -> None:
+        self.ends.append(self.ends[-1] + h.nbytes)
+        self.kept.append(h)
+        self.bytes += h.nbytes
+        if self.bytes > self.most:
+            self.file = self.file or tempfile.TemporaryFile()
+            self.file.write(b"".join(x.tobytes() for x in self.kept))
+            self.kept, self.bytes = [], 0
+
+    def take(self, which: list[int]) -> list[np.ndarray]:
+        first = len(self.ends) - 1 - len(self.kept)
+        if first and which and min(which) < first:
+            self.file.flush()
+        read = lambda i: np.frombuffer(os.pread(self.file.fileno(), self.ends[i + 1] - self.ends[i], self.ends[i]), np.uint64)
+        return [self.kept[i - first] if i >= first else read(i) for i in which]
+
+
+@dataclass
+class _Group:
+    """Rows of one group: what is held of a text is its shingle set."""
+
+    id: int
+    rows: list[pa.RecordBatch]
+    sets: _Sets
+
+    def column(self, name: str) -> np.ndarray:
+        return np.concatenate([b.column(name).to_numpy() for b in self.rows])
+
+    def node_keys(self, forest: Forest, depth: int) -> tuple[np.ndarray, np.ndarray | None]:
+        """Node numbers at the depth and one below (None: there is none)."""
+        values = np.frombuffer(b"".join(x for b in self.rows for x in b.column("signature").to_pylist()), "<u2").reshape(-1, forest.trees, forest.longest)
+        return node_keys(values, depth), node_keys(values, depth + 1) if depth < forest.longest else None
+
+
+def _groups(batches: Iterator[pa.RecordBatch], get: Shingles | None = None, most: int = 192 << 20) -> Iterator[_Group]:
+    """Whole groups from rows sorted by group; with get, each row's text becomes its shingle set at once."""
+    at = None
+    for batch in slices(batches):
+        group = batch.column("group").to_numpy()
+        cuts = [0, *(np.flatnonzero(group[1:] != group[:-1]) + 1).tolist(), len(group)]
+        texts = batch.column("text").to_pylist() if get else ()
+        rows = batch.select([c for c in batch.schema.names if c != "text"])
+        for a, b in zip(cuts, cuts[1:]):
+            if at is None or at.id != group[a]:
+                if at is not None:
+                    yield at
+                at = _Group(int(group[a]), [], _Sets(most))
+            at.rows.append(rows.slice(a, b - a))
+            for t in texts[a:b]:
+                at.sets.add(get(t or ""))
+    if at is not None:
+        yield at
+
+
+def _blocks(n: np.ndarray, forest: Forest) -> list[tuple[int, int]]:
+    """Runs of rows, bounded in rows and in shingles (one row at least)."""
+    total, at, out = np.concatenate([[0], n.cumsum()]), 0, []
+    while at < len(n):
+        to = int(np.searchsorted(total, total[at] + forest.weight, "right")) - 1
+        to = min(max(to, at + 1), at + forest.block, len(n))
+        out.append((at, to))
+        at = to
+    return out
+
+
+def _share(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Which rows of a and b have a node in common, in any tree."""
+    if len(a) * len(b) <= 4096:
+        return (a[:, None, :] == b[None, :, :]).any(2)
+    out = np.zeros((len(a), len(b)), bool)
+    for t in range(a.shape[1]):
+        out |= a[:, t, None] == b[None, :, t]
+    return out
+
+
+def _new_pairs(here: np.ndarray, deeper: np.ndarray | None, n: np.ndarray, forest: Forest) -> Iterator[tuple[int, int, np.ndarray]]:
+    """Blocks of the pairs whose deepest common node, over all trees, is at this depth: first rows and which pairs."""
+    blocks = _blocks(n, forest)
+    for i, (a, b) in enumerate(blocks):
+        for c, d in blocks[i:]:
+            new = _share(here[a:b], here[c:d])
+            if deeper is not None and new.any():
+                new &= ~_share(deeper[a:b], deeper[c:d])
+            if a == c:
+                new = np.triu(new, 1)
+            if new.any():
+                yield a, c, new
 
 
 def _needed(batches, forest: Forest, depth: int):
-    """The tile rows that have a pair of their own: the only ones whose texts are sent."""
-    for t in _tiles(batches):
-        here, deeper, spans = _columns(t, forest, depth)
-        tree, block, cross = t.column("tree").to_numpy(), t.column("block").to_numpy(), t.column("cross").to_pylist()
+    """The rows that have a pair of their own: the only ones whose texts are sent."""
+    for g in _groups(batches):
+        here, deeper = g.node_keys(forest, depth)
         keep = np.zeros(len(here), bool)
-        for a, b in spans:
-            at = int(tree[a])
-            if b - a == 2:
-                same = here[a] == here[a + 1]
-                keep[a:b] = cross[a] == (block[a] != block[a + 1]) and same[at] and not same[:at].any() and (deeper is None or not (deeper[a] == deeper[a + 1]).any())
-            elif b - a > 2:
-                new = _first_here(here[a:b], None if deeper is None else deeper[a:b], block[a:b], cross[a], at)
-                keep[a:b] = new.any(0) | new.any(1)
-        out = t.filter(pa.array(keep))
-        yield from out.combine_chunks().to_batches()
-
-
-def _common(sets: list[np.ndarray]) -> np.ndarray:
-    """How many shingles each two sets share."""
-    n = len(sets)
-    flat, owner = np.concatenate(sets), np.repeat(np.arange(n), [len(s) for s in sets])
+        for a, c, new in _new_pairs(here, deeper, g.column("n"), forest):
+            keep[a : a + new.shape[0]] |= new.any(1)
+            keep[c : c + new.shape[1]] |= new.any(0)
+        at = 0
+        for b in g.rows:
+            if keep[at : at + len(b)].any():
+                yield b.filter(pa.array(keep[at : at + len(b)]))
+            at += len(b)
+
+
+def _common(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many shingles each set on the left shares with each on the right."""
+    if len(left) == len(right) == 1:
+        return np.array([[len(np.intersect1d(left[0], right[0], assume_unique=True))]])
+    sets, m = [*left, *right], len(left)
+    flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), [len(s) for s in sets])
     order = np.argsort(flat, kind="stable")
     flat, owner = flat[order], owner[order]
-    new = np.concatenate([[True], flat[1:] != flat[:-1]])
+    new = np.concatenate([[True], flat[1:] != flat[:-1]])[: len(flat)]
     at = np.cumsum(new) - 1
-    shared = np.bincount(at)[at] > 1
+    shared = np.bincount(at)[at] > 1 if len(at) else new
     _, col = np.unique(at[shared], return_inverse=True)
     row = owner[shared]
-    out = np.zeros((n, n), np.float32)
+    out = np.zeros((m, len(right)), np.float32)
     width = int(col.max()) + 1 if len(col) else 0
-    step = max(256, 4_000_000 // n)
+    step = max(256, 4_000_000 // len(sets))
     for c in range(0, width, step):
-        x = np.zeros((n, min(step, width - c)), np.float32)
+        x = np.zeros((len(sets), min(step, width - c)), np.float32)
         now = (col >= c) & (col < c + step)
         x[row[now], col[now] - c] = 1
-        out += x @ x.T
+        out += x[:m] @ x[m:].T
     return out
 
 
 def _verified(batches, forest: Forest, depth: int):
-    """For each linked row of a tile: its links here and the least document of its part of the tile; and links by class of similarity, in rows without rep."""
-    get = Shingles(forest.shingle)
+    """For each linked row of a group: its links and the least document that they lead to; and links by class of similarity, in rows without rep."""
     schema = pa.schema([("rep", pa.int64()), ("root", pa.int64()), ("classes", pa.int64()), ("documents", pa.int64())])
-    for t in _tiles(batches):
-        here, deeper, spans = _columns(t, forest, depth)
-        tree, block, rep, size = (t.column(c).to_numpy() for c in ("tree", "block", "rep", "size"))
-        text, cross = t.column("text"), t.column("cross").to_pylist()
-        out: list[tuple[int | None, int, int, int]] = []
-        links = np.zeros(BINS + 1, np.int64)
-        for a, b in spans:
-            n = b - a
-            if n < 2:
-                continue
-            sets = [get(text[i].as_py() or "") for i in range(a, b)]
-            count = np.array([len(s) for s in sets])
-            new = _first_here(here[a:b], None if deeper is None else deeper[a:b], block[a:b], cross[a], int(tree[a]))
-            if n == 2:
-                common = np.full((2, 2), len(np.intersect1d(*sets, assume_unique=True)))
-            else:
-                common = _common(sets)
-            union = count[:, None] + count[None, :] - common
-            link = new & (common >= forest.threshold * union - 1e-9)
+    batch = lambda rows: pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], schema=schema)
+    links = np.zeros(BINS + 1, np.int64)
+    out: list[tuple[int | None, int, int, int]] = []
+    for g in _groups(batches, Shingles(forest.shingle)):
+        here, deeper = g.node_keys(forest, depth)
+        rep, size, count = g.column("rep"), g.column("size"), np.diff(g.sets.ends) // 8
+        degree, docs, root = np.zeros(len(rep), np.int64), np.zeros(len(rep), np.int64), list(range(len(rep)))
+
+        def top(i: int) -> int:
+            while root[i] != i:
+                root[i] = i = root[root[i]]
+            return i
+
+        for a, c, new in _new_pairs(here, deeper, count, forest):
+            i, j = np.flatnonzero(new.any(1)), np.flatnonzero(new.any(0))
+            common = _common(g.sets.take((a + i).tolist()), g.sets.take((c + j).tolist()))
+            i, j = a + i, c + j
+            union = count[i][:, None] + count[j][None, :] - common
+            link = new[np.ix_(i - a, j - c)] & (common >= forest.threshold * union - 1e-9)
             if not link.any():
                 continue
             similar = common[link] / union[link]
             links += np.bincount(np.clip((similar - forest.threshold) / (1 - forest.threshold) * BINS + 1e-9, 0, BINS).astype(int), minlength=BINS + 1)
-            link |= link.T
-            degree = link.sum(1)
-            ids, sizes = rep[a:b], size[a:b]
-            root = ids.copy()
-            while True:  # least id over links, until nothing changes
-                low = np.minimum(root, np.where(link, root[None, :], np.iinfo(np.int64).max).min(1))
-                if (low == root).all():
-                    break
-                root = low
-            docs = link @ sizes
-            out += [(int(ids[i]), int(root[i]), int(degree[i]), int(docs[i])) for i in np.flatnonzero(degree)]
-        if out:
-            out += [(None, int(k), int(links[k]), 0) for k in np.flatnonzero(links)]
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], schema=schema)
+            degree[i] += link.sum(1)
+            degree[j] += link.sum(0)
+            docs[i] += link @ size[j]
+            docs[j] += size[i] @ link
+            for x, y in _spanning(i, j, link):
+                x, y = top(x), top(y)
+                if x != y:
+                    root[max(x, y, key=rep.__getitem__)] = min(x, y, key=rep.__getitem__)
+        out += [(int(rep[k]), int(rep[top(k)]), int(degree[k]), int(docs[k])) for k in np.flatnonzero(degree).tolist()]
+        if len(out) >= 10_000:
+            yield batch(out)
+            out = []
+    out += [(None, int(k), int(links[k]), 0) for k in np.flatnonzero(links)]
+    if out:
+        yield batch(out)
+
+
+def _spanning(i: np.ndarray, j: np.ndarray, link: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Pairs that connect what the links of a block connect, at most two for each row and column of it."""
+    left, right = np.arange(len(i)), np.full(len(j), len(i))
+    while True:  # least row over links, until nothing changes
+        low = np.where(link, left[:, None], len(i)).min(0)
+        back = np.minimum(left, np.where(link, low[None, :], len(i)).min(1))
+        if (low == right).all() and (back == left).all():
+            break
+        left, right = back, low
+    of = i[left]
+    yield from zip(i[left != np.arange(len(i))].tolist(), of[left != np.arange(len(i))].tolist())
+    yield from ((int(j[k]), int(of[right[k]])) for k in np.flatnonzero(right < len(i)))
 
 
 def level(docs: DataFrame, reps: DataFrame, forest: Forest, depth: int) -> DataFrame:
-    """The links of pairs whose deepest common node, over all trees, has this depth."""
+    """The links of pairs whose deepest common node, over all trees, has this depth.
+
+    The documents of each node are tied to its least one, and what is tied together
+    is a group: a document is in one group, so it is sent once, however large its nodes are.
+    """
     parts = int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     width = 2 * forest.longest
     prefix = lambda d: f"substring(signature, tree * {width} + 1, {2 * d})"
-    nodes = reps.select("rep", "n", "signature", F.explode(F.sequence(F.lit(0), F.lit(forest.trees - 1))).alias("tree"))
+    nodes = reps.select("rep", "signature", F.explode(F.sequence(F.lit(0), F.lit(forest.trees - 1))).alias("tree"))
     deeper = [F.expr(f"xxhash64({prefix(depth + 1)}) as child")] if depth < forest.longest else []
-    nodes = nodes.select("rep", "n", "tree", F.expr(f"xxhash64(tree, {prefix(depth)}) as key"), *deeper)
-    full = nodes.groupBy("key").agg(F.count("*").alias("m"), F.sum("n").alias("weight"), *([F.min("child").alias("lo"), F.max("child").alias("hi")] if deeper else []))
-    full = full.filter("m > 1 and lo <> hi" if deeper else "m > 1")
-    blocks = F.greatest(F.ceil(F.col("m") / forest.block), F.ceil(F.col("weight") / forest.weight)).cast("int").alias("blocks")
-    met = nodes.join(full.select("key", blocks), "key").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    met = met.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    met = met.select("rep", "tree", "block", (F.col("block") != F.col("other")).alias("cross"), F.xxhash64("key", F.least("block", "other"), F.greatest("block", "other")).alias("tile"))
-    tiled = lambda df: df.repartition(parts, "tile").sortWithinPartitions("tile")
-    candidates = tiled(met.join(reps.select("rep", "size", "signature"), "rep"))
-    needed = stored(candidates.mapInArrow(lambda it: _needed(it, forest, depth), candidates.schema), "tiles")
+    nodes = nodes.select("rep", F.expr(f"xxhash64(tree, {prefix(depth)}) as key"), *deeper)
+    node = Window.partitionBy("key")
+    several = [F.min("child").over(node).alias("lo"), F.max("child").over(node).alias("hi")] if deeper else []
+    ties = nodes.select("rep", F.min("rep").over(node).alias("low"), *several)
+    if deeper:
+        ties = ties.filter("lo <> hi")
+    groups = stored(components(ties.filter("rep <> low").select(F.col("rep").alias("a"), F.col("low").alias("b")).distinct()).select(F.col("node").alias("rep"), F.col("root").alias("group")), "ties")
+    # merge joins of what may be needed: the same plan, and disk in proportion, at every size
+    by_group = lambda df: df.repartition(parts, "group").sortWithinPartitions("group")
+    ids = groups.select("rep")
+    members = by_group(maybe_among(reps.select("rep", "n", "size", "signature"), F.col("rep"), ids).join(groups.hint("merge"), "rep"))
+    needed = stored(members.mapInArrow(lambda it: _needed(it, forest, depth), members.schema), "needed")
     wanted = needed.select(F.col("rep").alias("doc_id")).distinct()
     texts = maybe_among(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), F.col("doc_id"), wanted)
-    texts = texts.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    payload = tiled(needed.join(texts.withColumnRenamed("doc_id", "rep"), "rep"))
+    texts = texts.join(wanted.hint("merge"), "doc_id").dropDuplicates(["doc_id"])
+    payload = by_group(needed.join(texts.withColumnRenamed("doc_id", "rep").hint("merge"), "rep"))
     return stored(payload.mapInArrow(lambda it: _verified(it, forest, depth), "rep long, root long, classes long, documents long"), "links")
 
 
@@ -372,5 +440,5 @@ def jaccard_join(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
 
 def keep_one_of_each(docs: DataFrame, forest: Forest = Forest()) -> DataFrame:
     """Documents that are the first of their class; all their columns. Rows without doc_id stay."""
-    gone = jaccard_join(docs, forest).filter("class_id <> doc_id").select("doc_id").distinct()
+    gone = stored(jaccard_join(docs, forest).filter("class_id <> doc_id").select("doc_id").distinct(), "gone")
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)

@@ -486,3 +486,26 @@ def test_op7_counts_runs_of_letters_and_symbols(spark):
     assert out.select("n_letters", "n_upper", "n_symbols").first() == (16, 6, 4)
     plan = out._jdf.queryExecution().optimizedPlan().toString()
     assert r"\p{L}+" in plan and r"\p{Lu}+" in plan
+
+
+def test_op8_sends_each_document_of_a_large_group_once(spark, monkeypatch):
+    sent, kept = [], forest.stored
+
+    def stored(df, name):
+        out = kept(df, name)
+        if name in ("tiles", "needed"):
+            sent.append(out.count())
+        return out
+
+    monkeypatch.setattr(forest, "stored", stored)
+    rows = [(k, " ".join(f"x{k}" if i == k % 120 else f"w{i}" for i in range(120))) for k in range(130)]
+    got = forest.jaccard_join(spark.createDataFrame(rows, "doc_id long, text string"), forest.Forest(block=16)).collect()
+    assert {r["class_id"] for r in got} == {0} and {r["n_links"] for r in got} == {129}
+    assert sent and max(sent) <= len(rows)
+
+
+def test_op8_sets_in_a_file_are_read_back():
+    sets, some = forest._Sets(64), [np.arange(k, dtype=np.uint64) for k in (3, 0, 9, 5, 1, 2)]
+    for h in some:
+        sets.add(h)
+    assert sets.file and all((a == b).all() for a, b in zip(sets.take([5, 0, 2, 1, 4, 3]), [some[k] for k in (5, 0, 2, 1, 4, 3)]))
