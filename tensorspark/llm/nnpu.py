@@ -184,7 +184,7 @@ def train(docs: DataFrame, labels: DataFrame, max_positive: int = 8000, max_unla
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter(F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     toxic = known.filter("toxic = 1").select("doc_id")
     # only texts that may be toxic are moved to meet the labels
-    often = frequencies(maybe_among(own, F.col("doc_id"), toxic).join(toxic, "doc_id", "left_semi"))
+    often = frequencies(maybe_among(own, F.col("doc_id"), toxic).join(toxic, "doc_id"))
     good = chosen_features(often, frequencies(own, often[1]), float(prior)) if len(often[1]) else often[1]
     if not len(good):
         return PUClassifier.constant()

@@ -509,3 +509,11 @@ def test_op8_sets_in_a_file_are_read_back():
     for h in some:
         sets.add(h)
     assert sets.file and all((a == b).all() for a, b in zip(sets.take([5, 0, 2, 1, 4, 3]), [some[k] for k in (5, 0, 2, 1, 4, 3)]))
+
+
+def test_op3_no_semi_join_is_moved_below_the_bitmap(spark, monkeypatch):
+    rows = [(k, f"text {k}") for k in range(60)]
+    plans, kept = [], nnpu.frequencies
+    monkeypatch.setattr(nnpu, "frequencies", lambda texts, *more: plans.append(texts._jdf.queryExecution().optimizedPlan().toString()) or kept(texts, *more))
+    nnpu.train(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(k, k % 2) for k, _ in rows], "doc_id long, toxic int"))
+    assert "_bits" in plans[0] and "LeftSemi" not in plans[0]
