@@ -82,16 +82,26 @@ class WordTokenizer:
 
     def _cut(self, words: list[str]) -> list[str]:
         """Learns the words that can be cut into parts and returns the others."""
-        rest, cut = [], []
+        rest, cut, alone, ended = [], [], [], []
         for w in words:
-            if (w.isascii() or max(w) < "\u0100") and not ("<" in w and any(m in w for m in self.marks)):
-                cut.append((w, _PARTS.findall(w.lower())))
-            else:
+            if not (w.isascii() or max(w) < "\u0100"):
+                rest.append(w)
+            elif w.isalpha():  # most words: one part
+                alone.append(w)
+            elif w[-1] in ".,;:!?" and w[:-1].isalpha():
+                ended.append(w)
+            elif "<" in w and any(m in w for m in self.marks):
                 rest.append(w)
+            else:
+                cut.append((w, _PARTS.findall(w.lower())))
         if len(self.of_part) > self.memo:
             self.of_part = {}
-        self._learn_parts(list(set(chain.from_iterable(p for _, p in cut)).difference(self.of_part)))
+        single, body = [w.lower() for w in alone], [w[:-1].lower() for w in ended]
+        self._learn_parts(list({*single, *body, *(w[-1] for w in ended), *chain.from_iterable(p for _, p in cut)}.difference(self.of_part)))
         part = self.of_part.__getitem__
+        self.of.update(zip(alone, map(part, single)))
+        for w, p in zip(ended, body):
+            self.of[w] = part(p) + part(w[-1])
         for w, parts in cut:
             self.of[w] = part(parts[0]) if len(parts) == 1 else b"".join(map(part, parts))
         return rest

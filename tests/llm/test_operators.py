@@ -517,3 +517,20 @@ def test_op3_no_semi_join_is_moved_below_the_bitmap(spark, monkeypatch):
     monkeypatch.setattr(nnpu, "frequencies", lambda texts, *more: plans.append(texts._jdf.queryExecution().optimizedPlan().toString()) or kept(texts, *more))
     nnpu.train(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(k, k % 2) for k, _ in rows], "doc_id long, toxic int"))
     assert "_bits" in plans[0] and "LeftSemi" not in plans[0]
+
+
+def test_op6_plain_words_are_not_searched_for_parts(monkeypatch):
+    class Spy:
+        def findall(self, w, kept=packing._PARTS):
+            seen.append(w)
+            return kept.findall(w)
+
+    seen = []
+    monkeypatch.setattr(packing, "_PARTS", Spy())
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    text = "Plain Words, straße ÉTÉ. µ ª? x² d'été it's a<b end! !! ,"
+    from tokenizers import Tokenizer
+
+    want = Tokenizer.from_file(path).encode(text, add_special_tokens=False).ids
+    assert packing.WordTokenizer(path).encode([text])[0].tolist() == want
+    assert sorted(set(seen)) == sorted(["x²", "d'été", "it's", "a<b", "!!", ","])
