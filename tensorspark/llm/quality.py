@@ -89,9 +89,9 @@ def _measures(text: Column) -> list[list[tuple[str, Column]]]:
     # runs, not single characters, are taken out: a match for each word is enough
     count = lambda pattern: (F.length(clean) - F.length(F.regexp_replace(clean, pattern, ""))).cast("long")
     return [
-        [("words", words), ("lines", lines), ("n_symbols", count(r"[#*$%&|<>]+")), ("n_letters", count(r"\p{L}+")), ("n_upper", count(r"\p{Lu}+")), ("word_chars", F.length(F.regexp_replace(clean, r"[\x20\x09-\x0D]+", "")).cast("long"))],
-        [("n_words", F.size("words").cast("long")), ("n_lines", F.size("lines").cast("long")), ("n_dup_lines", (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long")), ("sorted", F.array_sort(windows))],
-        [("starts", F.array_sort(twice))],
+        [("words", words), ("lines", lines), ("n_symbols", count(r"[#*$%&|<>]+")), ("n_letters", count(r"\p{L}+")), ("n_upper", count(r"\p{Lu}+"))],
+        [("n_words", F.size("words").cast("long")), ("word_chars", F.length(F.array_join("words", "")).cast("long")), ("n_lines", F.size("lines").cast("long")), ("n_dup_lines", (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long")), ("sorted", F.sort_array(windows))],
+        [("starts", F.sort_array(twice))],
         [("n_repeat_words", covered)],
     ]
 

@@ -534,3 +534,8 @@ def test_op6_plain_words_are_not_searched_for_parts(monkeypatch):
     want = Tokenizer.from_file(path).encode(text, add_special_tokens=False).ids
     assert packing.WordTokenizer(path).encode([text])[0].tolist() == want
     assert sorted(set(seen)) == sorted(["x²", "d'été", "it's", "a<b", "!!", ","])
+
+
+def test_op7_sorts_without_a_comparing_lambda(docs):
+    plan = quality.ledger(docs)._jdf.queryExecution().optimizedPlan().toString()
+    assert "sort_array" in plan and "array_sort" not in plan and plan.count("regexp_replace") <= 3
