@@ -263,3 +263,37 @@ def test_a_start_over_the_limits_is_fitted_and_tiers_cut_less(spark):
     finally:
         module.CLUSTERS = kept
     assert max(H.loads_of(vertices, got).values()) <= most[0] and got.count() == len(cells)
+
+
+def test_wide_models_count_what_their_pins_count(spark, tmp_path):
+    """Cuts from the nonzeros equal those of the stored hypergraphs, each move alone lowers the cut, and what is superseded is deleted."""
+    rng = np.random.default_rng(5)
+    cells = sorted({tuple(map(int, rng.integers(0, 14, 3))) for _ in range(160)})
+    t = T.SparseTensor(spark.createDataFrame([(*c, 1.0) for c in cells], "i1 long, i2 long, i3 long, x double").cache(), 3, (14, 14, 14))
+    fine, coarse, parts = H.fine_hypergraph(t, rows=False), H.coarse_hypergraph(t), 4
+    state = t.nz.select(*t.ids, F.pmod(F.xxhash64(*t.ids), F.lit(parts)).cast("int").alias("part")).cache()
+    counts = H.tally(t, state).cache()
+    now = counts.count() - counts.select("net").distinct().count()
+    assert now == H.block_cut(t, state) == H.cut_of(fine, state.select(H.nz_id(t).alias("vid"), "part"))
+    moves = H.move_nonzeros(t, counts, {}, parts, 100, 0).collect()
+    assert moves
+    for r in moves[:2]:
+        one = (F.col("i1") == r["i1"]) & (F.col("i2") == r["i2"]) & (F.col("i3") == r["i3"])
+        assert H.block_cut(t, state.withColumn("part", F.when(one, r["moved"]).otherwise(F.col("part")))) < now
+    name = lambda c: F.concat_ws(":", F.floor(F.col(c) / 14) + 1, F.col(c) % 14)
+    owner = spark.range(42).select(F.col("id").alias("vid"), F.pmod(F.xxhash64("id"), F.lit(parts)).cast("int").alias("part")).cache()
+    counts = H.touching(t, t.nz, owner).cache()
+    now = counts.count() - 42
+    cut = lambda df: H.cut_of(coarse, df.select(name("vid").alias("vid"), "part"))
+    assert now == cut(owner)
+    vertices = owner.select("vid", F.lit(0).alias("kind"), F.lit(1).cast("long").alias("w"))
+    for r in H.move_indices(t, t.nz, vertices, owner, counts, parts, {0: 42}, 0, lambda df: df.cache()).collect()[:2]:
+        assert cut(owner.withColumn("part", F.when(F.col("vid") == r["vid"], r["moved"]).otherwise(F.col("part")))) < now
+    import os
+
+    from tensorspark.sources import store
+
+    old = store.Cut(spark).table(state)
+    assert os.path.isdir(old.stored_at)
+    store.let_go(spark, old)
+    assert not os.path.isdir(old.stored_at)
