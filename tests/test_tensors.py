@@ -297,3 +297,29 @@ def test_wide_models_count_what_their_pins_count(spark, tmp_path):
     assert os.path.isdir(old.stored_at)
     store.let_go(spark, old)
     assert not os.path.isdir(old.stored_at)
+
+
+@pytest.mark.parametrize("stretch", [1, 1 << 28])
+def test_moves_store_neither_the_nonzeros_nor_the_whole_tally_again(spark, monkeypatch, stretch):
+    """With ids that fit into one number and with ids that don't: the tally after moves is that of the nonzeros, and only what moves is stored."""
+    rng = np.random.default_rng(5)
+    cells = sorted({tuple(map(int, rng.integers(0, 14, 3) * stretch)) for _ in range(160)})
+    n = 13 * stretch + 1
+    t = T.SparseTensor(spark.createDataFrame([(*c, 1.0) for c in cells], "i1 long, i2 long, i3 long, x double").cache(), 3, (n, n, n))
+    assert H.packs(t) == (stretch == 1)
+    start = t.nz.select(*t.ids, F.pmod(F.xxhash64(*t.ids), F.lit(4)).cast("int").alias("part")).cache()
+    monkeypatch.setattr(H, "best_start", lambda *a: start)
+    monkeypatch.setattr(H, "cluster_start", lambda *a: None)
+    from tensorspark.sources.store import Cut
+
+    stored, table = [], Cut(spark).table
+
+    def cut(df):
+        stored.append({*df.columns})
+        return table(df)
+
+    nz, counts = H.partition_nonzeros(t, 4, 0.5, 1, cut)
+    assert H.block_cut(t, nz) < H.block_cut(t, start) and nz.count() == len(cells)
+    rows = lambda df: sorted(map(tuple, df.select("net", "part", "n").collect()))
+    assert rows(counts) == rows(H.tally(t, nz))
+    assert not any({"i1", "part"} <= c for c in stored)
