@@ -323,3 +323,29 @@ def test_moves_store_neither_the_nonzeros_nor_the_whole_tally_again(spark, monke
     rows = lambda df: sorted(map(tuple, df.select("net", "part", "n").collect()))
     assert rows(counts) == rows(H.tally(t, nz))
     assert not any({"i1", "part"} <= c for c in stored)
+
+
+@pytest.mark.parametrize("near", [0, 32 << 20])
+def test_values_of_long_modes_are_broadcast_in_runs(spark, monkeypatch, near):
+    """Joined or broadcast, values of indices and routes are those of brute force, and a mode of 3,000 indices is broadcast in three rows."""
+    rng = np.random.default_rng(7)
+    cells = sorted({(int(a), int(b), int(c)) for a, b, c in zip(rng.integers(0, 3000, 60), rng.integers(0, 5, 60), rng.integers(0, 2500, 60))})
+    t = T.SparseTensor(spark.createDataFrame([(*c, 1.0) for c in cells], "i1 long, i2 long, i3 long, x double").cache(), 3, (3000, 5, 2500))
+    monkeypatch.setattr(P, "NEAR_BYTES", near, raising=False)
+    sent, broadcast = [], F.broadcast
+    monkeypatch.setattr(F, "broadcast", lambda df: sent.append(df.count()) or broadcast(df))
+    owner = {(m + 1, c[m]): (7 * c[m] + m) % 4 for c in cells for m in range(3)}
+    first = {1: 0, 2: 3000, 3: 3005}
+    part = spark.createDataFrame([(first[m] + i, o) for (m, i), o in owner.items()], "vid long, part int").cache()
+    pins = {(first[m] + c[m - 1], first[k] + c[k - 1], c) for c in cells for m in (1, 2, 3) for k in (1, 2, 3) if k != m} | {(first[m] + i, first[m] + i, None) for m, i in owner}
+    at = {first[m] + i: o for (m, i), o in owner.items()}
+    want = {}
+    for net, vid, _ in pins:
+        want.setdefault((net, at[vid]), []).append(vid)
+    assert {(r["net"], r["part"]): (r["n"], r["lo"], r["hi"]) for r in H.touching(t, t.nz, part).collect()} == {k: (len(v), min(v), max(v)) for k, v in want.items()}
+    p = P.Placement(4, "coarse", spark.createDataFrame([(m, i, o) for (m, i), o in owner.items()], "mode int, idx long, owner int").cache(), None, "coarse_some")
+    met = {(m, c[m - 1], owner[m, c[m - 1]], owner[k, c[k - 1]]) for c in cells for m in (1, 2, 3) for k in (1, 2, 3) if k != m}
+    assert sorted(map(tuple, P.routes(t, p).collect())) == sorted(x for x in met if x[2] != x[3])
+    some = P.attached(t, t.nz, part.filter("vid <> 3001"), "v", [2]).collect()
+    assert len(some) == len(cells) and all(r["v2"] == (None if r["i2"] == 1 else owner[2, r["i2"]]) for r in some)
+    assert max(sent, default=0) <= 6 and bool(sent) == bool(near)
