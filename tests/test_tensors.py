@@ -325,6 +325,24 @@ def test_moves_store_neither_the_nonzeros_nor_the_whole_tally_again(spark, monke
     assert not any({"i1", "part"} <= c for c in stored)
 
 
+def test_the_order_of_methods_places_one_tensor(spark, monkeypatch):
+    from tensorspark.plans import experiments as E
+
+    made, build = [], E.tensor
+
+    def tensor(*a, **b):
+        made.append(a)
+        return build(*a, **b)
+
+    monkeypatch.setattr(E, "tensor", tensor)
+    monkeypatch.setattr(E, "_MADE", {})
+    monkeypatch.setattr(H, "place_coarse_hyper", lambda t, parts, **_: P.place_block(t, parts))
+    monkeypatch.setattr(H, "place_fine_hyper", lambda t, parts, **_: P.place_random(t, parts))
+    got = E._order("market3")(spark, "/root/testdata/sf0.001").collect()
+    assert [r["method"] for r in got] == ["fine_random", "coarse_block", "coarse_hyper", "fine_hyper"]
+    assert len(made) == 1
+
+
 @pytest.mark.parametrize("near", [0, 32 << 20])
 def test_values_of_long_modes_are_broadcast_in_runs(spark, monkeypatch, near):
     """Joined or broadcast, values of indices and routes are those of brute force, and a mode of 3,000 indices is broadcast in three rows."""
